@@ -61,58 +61,66 @@ def _count_grams(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 class Model:
-    """Log frequencies of words and n-grams as rows of one matrix; rows are found by word."""
+    """Log frequencies of words and n-grams as rows of matrices; n-grams are found by size."""
 
     def __init__(self, langs: list[str], words: dict[str, int], word_rows: np.ndarray, grams: list[dict[str, int]], gram_rows: np.ndarray):
         self.langs, self.words, self.word_rows, self.grams, self.gram_rows = langs, words, word_rows, grams, gram_rows
-        self.seen: dict[str, np.ndarray] = {}
 
-    def evidence(self, word: str) -> np.ndarray:
-        """Log frequency of a word in each language."""
-        row = self.words.get(word)
-        if row is not None:
-            return self.word_rows[row]
-        got = self.seen.get(word)
-        if got is None:
-            if len(self.seen) > 200_000:
-                self.seen.clear()
-            got = self.seen[word] = self._backoff(word)
-        return got
-
-    def _backoff(self, word: str) -> np.ndarray:
+    def backoff(self, word: str) -> np.ndarray:
+        """Evidence of an unseen word: the longest known n-gram at each place, at most as much as three of them."""
         marked = f"<{word}>"
-        total, used = np.zeros(len(self.langs)), 0
-        for i in range(len(marked)):
-            for k in range(min(MAX_GRAM, len(marked) - i), 0, -1):
-                row = self.grams[k].get(marked[i : i + k])
+        n, grams, rows = len(marked), self.grams, []
+        for i in range(n):
+            for k in range(min(MAX_GRAM, n - i), 0, -1):
+                row = grams[k].get(marked[i : i + k])
                 if row is not None:
-                    total += self.gram_rows[row]
-                    used += 1
+                    rows.append(row)
                     break
-        return total * min(1.0, 3.0 / used) if used else total
+        if not rows:
+            return np.zeros(len(self.langs))
+        return self.gram_rows[rows].sum(0) * min(1.0, 3.0 / len(rows))
+
+
+class Reader(dict):
+    """A model at work: maps words to rows of ``rows``. Known words come first; unseen ones are added as they are
+    met, and forgotten together when ``LIMIT`` of them are held."""
+
+    LIMIT = 250_000
+
+    def __init__(self, model: Model):
+        super().__init__(model.words)
+        self.model, self.known = model, len(model.words)
+        self.rows = np.zeros((self.known + 4096, len(model.langs)))
+        self.rows[: self.known] = model.word_rows
+        self.used = self.known
+
+    def __missing__(self, word: str) -> int:
+        if self.used == len(self.rows):
+            self.rows = np.concatenate([self.rows, np.zeros((min(len(self.rows), self.LIMIT), self.rows.shape[1]))])
+        at = self.used
+        self.rows[at] = self.model.backoff(word)
+        self.used += 1
+        if len(word) <= 64:
+            self[word] = at
+        return at
+
+    def evidence(self, word: str) -> np.ndarray:
+        """Log frequency of a word in each language."""
+        return self.rows[self[word]]
 
     def predict(self, text: str | None) -> tuple[str, float]:
         words = _LETTERS(text.lower()) if text else []
-        if not words or not self.langs:
+        if not words or not self.model.langs:
             return "und", 0.0
-        total = np.zeros(len(self.langs))
-        for word, n in Counter(words).items():
-            total += n * self.evidence(word)
-        total -= total.max()
-        p = np.exp(total)
+        if self.used - self.known > self.LIMIT:
+            self.clear()
+            self.update(self.model.words)
+            self.used = self.known
+        at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
+        total = self.rows[at].sum(0)
+        p = np.exp(total - total.max())
         best = int(p.argmax())
-        return self.langs[best], float(p[best] / p.sum())
-
-
-def _rows(table, floor: float) -> tuple[list[str], list[str], np.ndarray]:
-    """Languages, keys and smoothed log10-free frequencies from (lang, gram, n) rows on the driver."""
-    langs = sorted(set(table["lang"]))
-    at = {x: i for i, x in enumerate(langs)}
-    keys = sorted(set(table["gram"]))
-    of = {k: i for i, k in enumerate(keys)}
-    counts = np.zeros((len(keys), len(langs)))
-    np.add.at(counts, (table["gram"].map(of).to_numpy(), table["lang"].map(at).to_numpy()), table["n"].to_numpy())
-    return langs, keys, counts
+        return self.model.langs[best], float(p[best] / p.sum())
 
 
 def train(labelled: DataFrame, sample_docs: int = 8000, max_words: int = 120_000, max_grams: int = 150_000) -> Model:
@@ -155,7 +163,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     sent = spark.sparkContext.broadcast(model)
 
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = sent.value
+        m = Reader(sent.value)
         for batch in source:
             for at in range(0, max(1, len(batch)), 1000):
                 part = batch.slice(at, 1000)

@@ -24,5 +24,21 @@ def test_edges(messy, nothing, docs):
 def test_backoff(docs):
     m = langid.train(docs)
     word = next(iter(m.words))
-    assert (m.evidence(word) == m.word_rows[m.words[word]]).all()
-    assert len(m.evidence("zzqqxx")) == len(m.langs) and m.evidence("zzqqxx").max() < 0
+    r = langid.Reader(m)
+    assert (r.evidence(word) == m.word_rows[m.words[word]]).all()
+    assert (r.evidence("zzqqxx") == m.backoff("zzqqxx")).all() and m.backoff("zzqqxx").max() < 0
+    grams = ["<zzqq", "zzqqx", "zqqxx", "qqxx>", "qxx>", "xx>", "x>", ">"]
+    rows = []
+    for i, g in enumerate(grams):
+        rows.append(next((m.grams[k][g[:k]] for k in range(len(g), 0, -1) if g[:k] in m.grams[k]), None))
+    rows = [x for x in rows if x is not None]
+    assert abs(m.backoff("zzqqxx") - m.gram_rows[rows].sum(0) * min(1, 3 / len(rows))).max() < 1e-9
+
+
+def test_forgetting(docs, monkeypatch):
+    m = langid.train(docs)
+    texts = [r.text for r in docs.collect()]
+    whole = langid.Reader(m)
+    monkeypatch.setattr(langid.Reader, "LIMIT", 10)
+    small = langid.Reader(m)
+    assert [whole.predict(t) for t in texts] == [small.predict(t) for t in texts]
