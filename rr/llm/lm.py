@@ -8,7 +8,7 @@ others, the end, and the begin as context only. N-grams of up to ``order`` symbo
 more than 1 / share n-grams can reach them. An n-gram is counted only if its parts reached the share, so levels
 are exact. Probabilities are discounted relative frequencies; a state's failure arc leads to its longest suffix
 and carries the weight that makes every state's arcs sum to one. A text is scored in one left-to-right walk that
-carries the state. A word of the class of others adds its share within that class.
+carries the state; many texts are walked at once. A word of the class of others adds its share within that class.
 
 Nulls: a null text is empty and scores its end alone; a null doc_id is a training row. Rows that repeat are each
 scored. Tokens are whole texts' words; without training rows all counts are zero.
@@ -216,6 +216,31 @@ class Automaton:
         return total
 
 
+def _walk_many(m: Automaton, sym: np.ndarray) -> np.ndarray:
+    """log10 probability of every symbol of many texts, each opened by the begin symbol (which itself gets 0).
+
+    What ``walk`` does symbol by symbol: the state before a symbol is the longest kept n-gram that ends there, so
+    all states are known at once, and failure arcs are followed level by level by the symbols still without an arc.
+    """
+    n, size = len(sym), m.size
+    contexts = [np.concatenate([[-1], sym[:-1]])]  # by length: the context before each symbol, -1 where there is none
+    for keys in m.keys[:-1]:
+        ends = np.where(contexts[-1] >= 0, _find(keys, contexts[-1] * size + sym), -1)
+        ends[sym == m.begin] = -1
+        contexts.append(np.concatenate([[-1], ends[:-1]]))
+    out = np.zeros(n)
+    waiting = np.flatnonzero(sym != m.begin)
+    for keys, arc, weight, ctx in zip(m.keys[::-1], m.arc[::-1], m.weight[::-1], contexts[: m.depth][::-1]):
+        here = waiting[ctx[waiting] >= 0]
+        at = _find(keys, ctx[here] * size + sym[here])
+        out[here] += np.where(at >= 0, arc[np.maximum(at, 0)] if len(arc) else 0.0, weight[ctx[here]])
+        done = np.zeros(n, bool)
+        done[here[at >= 0]] = True
+        waiting = waiting[~done[waiting]]
+    out[waiting] += m.root[sym[waiting]]
+    return out
+
+
 def _gram_keys(vocabulary: Vocabulary, levels: list[np.ndarray]):
     """Keys of the n-grams one longer than ``levels`` whose two parts were kept; see Automaton for their form."""
 
@@ -285,8 +310,8 @@ def score_texts(docs: DataFrame, held_out, order: int = 3, table_share: float =
                 inside = at >= 0
                 known_log = np.where(inside, logs[np.maximum(at, 0)], 0.0) if len(logs) else np.zeros(len(at))
                 each = [np.add.reduceat(x, offsets[:-1]) for x in (known_log, np.where(sym == v.other, known_log, 0.0), inside.astype(np.int64), (sym == v.other).astype(np.int64))]
-                listed = sym.tolist()
-                walked = [m.walk(listed[offsets[i] : offsets[i + 1]]) for i in range(b - a)]
+                begins = offsets[:-1] + np.arange(b - a)
+                walked = np.add.reduceat(_walk_many(m, v.with_begin(sym, offsets)), begins)
                 rare, ends = [], [0]
                 tf = []
                 for i in range(b - a):

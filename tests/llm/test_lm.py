@@ -81,6 +81,15 @@ def test_walk_is_the_longest_context():
     assert walked > m.walk([2, 1, 0, 2, 4])
 
 
+def test_many_walks_are_single_walks():
+    m, size, begin = toy()
+    r = np.random.default_rng(2)
+    texts = [[*r.integers(0, 4, r.integers(0, 9)).tolist(), 4] for _ in range(300)]
+    flat = np.array([s for t in texts for s in [begin, *t]])
+    starts = np.cumsum([0] + [len(t) + 1 for t in texts[:-1]])
+    assert np.add.reduceat(lm._walk_many(m, flat), starts) == pytest.approx([m.walk(t) for t in texts])
+
+
 def test_model_beats_unigrams(spark):
     df = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     out = lm.score_texts(df, lambda i: langid.held_out(i, 10, 0)).where("held_out")
