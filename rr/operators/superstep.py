@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from rr.plans.graph import TRACE, Graph
 from rr.plans.lineage import cut, release
 
-CUT = 6
+CUT = 1  # steps between cuts; plans of persisted steps nest, and more than a few are slow to plan
 SWEEP_SHARE = 0.2
 
 
