@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import IntegerType
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructType
 
 
 def register_functions(spark: SparkSession) -> None:
@@ -30,19 +30,19 @@ def smallest_free(used: pd.Series) -> pd.Series:
     return used.map(one)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def combine_min(messages: pd.Series) -> float:
     """A user combine as a grouped aggregate."""
     return float(messages.min())
 
 
-@F.udf("double", useArrow=True)
+@F.udf(DoubleType(), useArrow=True)
 def gather_sum(v, w):
     """A user gather, one row at a time; slow, for programs no column expression can state."""
     return None if v is None or w is None else v + w
 
 
-@F.udtf(returnType="src bigint, dst bigint, w double")
+@F.udtf(returnType=StructType().add("src", LongType()).add("dst", LongType()).add("w", DoubleType()))
 class ParseEdges:
     """Edges of a line 'src dst [w]', fields parted by white space; comment and broken lines give none."""
 
@@ -55,7 +55,7 @@ class ParseEdges:
                 return
 
 
-@F.udtf(returnType="id bigint, neighbor bigint")
+@F.udtf(returnType=StructType().add("id", LongType()).add("neighbor", LongType()))
 class ExpandNeighbors:
     """A row for each of the first k neighbours in an array."""
 

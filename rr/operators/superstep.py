@@ -12,13 +12,12 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from rr.plans.graph import TRACE, Graph
 from rr.plans.lineage import cut, release
 
-CUT = 1  # steps between cuts; plans of persisted steps nest, and more than a few are slow to plan
 SWEEP_SHARE = 0.2
 
 
@@ -127,7 +126,7 @@ def run_program(graph: Graph, program, *, max_iter: int | None = None, init: Dat
         state = state.join(init.select("id", F.col("val").alias("given")), "id", "left").withColumn("val", F.coalesce("given", "val")).drop("given")
     state = cut(state.select("id", "val", F.lit(False).alias("moved"), F.lit(0).cast("long").alias("read"), *program.carried), "state")
     queue = None if mode == "sweep" else seeds if seeds is not None else program.first_queue(graph)
-    held, trace, cuts = [], [], [state]
+    trace = []
     updated = p.n
     seen: list[int] = []
     sweeping = mode == "sweep" or program.sweep_only
@@ -136,43 +135,32 @@ def run_program(graph: Graph, program, *, max_iter: int | None = None, init: Dat
         first = step == 1
         use = None if sweeping else (queue if first else None if program.push else _out_of(p, state) if updated <= SWEEP_SHARE * p.n else None)
         new = _advance(p, state, use, first)
-        if step % CUT == 0:
-            new = cut(new, "state")
-            cuts.append(new)
-        else:
-            new = new.persist()
-            held.append(new)
-        facts = [F.sum(F.col("moved").cast("long")), F.sum("read"), F.sum(F.col("read").cast("boolean").cast("long")), F.max("delta")]
+        facts = [F.sum(F.col("moved").cast("long")).alias("updated"), F.sum("read").alias("read"), F.sum(F.col("read").cast("boolean").cast("long")).alias("frontier"), F.max("delta").alias("delta")]
         if program.cyclic:
-            facts.append(F.sum(F.xxhash64("id", "val").cast("decimal(38,0)")))
-        row = new.agg(*facts).first()
-        updated = row[0] or 0
-        trace.append({"step": step, "frontier": row[2] or 0, "updated": updated, "edges_read": row[1] or 0, "ms": int((time.time() - began) * 1000), "delta": row[3] or 0.0})
+            facts.append(F.sum(F.xxhash64("id", "val").cast("decimal(38,0)")).alias("mark"))
+        seen_now = Observation()
+        new = cut(new.observe(seen_now, *facts), "state")
+        row = seen_now.get
+        updated = row["updated"] or 0
+        trace.append({"step": step, "frontier": row["frontier"] or 0, "updated": updated, "edges_read": row["read"] or 0, "ms": int((time.time() - began) * 1000), "delta": row["delta"] or 0.0})
+        release(state)
         state = new
-        if step % CUT == 0:
-            for h in held:
-                h.unpersist()
-            held = []
-            release(*cuts[:-1])
-            cuts = cuts[-1:]
         if updated == 0:
             if program.final_sweep and not sweeping:
                 sweeping = True  # changes under the tolerance were not passed on: end with full sweeps
                 continue
             break
         if program.cyclic:
-            if row[4] in seen[-2:-1]:
+            if row["mark"] in seen[-2:-1]:
                 break
-            seen.append(row[4])
+            seen.append(row["mark"])
         if stop.updated_share is not None and updated < stop.updated_share * p.n:
             break
-        if stop.delta is not None and (row[3] or 0) < stop.delta:
+        if stop.delta is not None and (row["delta"] or 0) < stop.delta:
             break
     values = cut(state.select("id", "val"), "values")
     pending = cut(_out_of(p, state), "pending") if updated else None
-    for h in held:
-        h.unpersist()
-    release(*cuts)
+    release(state)
     if prepared is None:
         p.close()
     return RunResult(values, trace, pending)

@@ -67,7 +67,7 @@ query("deg_all", sql.with_graph("word_adjacency", " SELECT v.id, coalesce(i.n, 0
 query("deg_histogram", sql.with_graph("supply_loop", " SELECT ind::BIGINT ind, outd::BIGINT outd, count(*) n FROM deg GROUP BY ind, outd"))(lambda s, d: G.degree_histogram(_g(s, d, "supply_loop")).selectExpr("cast(ind as bigint) ind", "cast(outd as bigint) outd", "n"))
 query("deg_auto_threshold", sql.with_graph("supply_loop", " SELECT floor(quantile_cont(ind, 0.99))::BIGINT threshold FROM deg"))(lambda s, d: s.createDataFrame([(G.degree_threshold(_g(s, d, "supply_loop")),)], "threshold long"))
 query("top_hubs", sql.with_graph("supply_loop", " SELECT id, ind::BIGINT ind FROM deg ORDER BY ind DESC, id LIMIT 10"))(lambda s, d: G.degrees(_g(s, d, "supply_loop")).orderBy(F.desc("ind"), "id").limit(10).selectExpr("id", "cast(ind as bigint) ind"))
-query("deg_classes", sql.with_graph("nation_flow", " SELECT id, ntile(4) OVER w::INT quarter, rank() OVER w::INT rnk, dense_rank() OVER (ORDER BY ind)::INT dense, round(percent_rank() OVER w, 6) pct, round(cume_dist() OVER w, 6) cume FROM deg WINDOW w AS (ORDER BY ind, id)"))(
+query("deg_classes", sql.with_graph("nation_flow", " SELECT id, (ntile(4) OVER w)::INT AS quarter, (rank() OVER w)::INT rnk, (dense_rank() OVER (ORDER BY ind))::INT dense, round(percent_rank() OVER w, 6) pct, round(cume_dist() OVER w, 6) cume FROM deg WINDOW w AS (ORDER BY ind, id)"))(
     lambda s, d: (lambda w: G.degrees(_g(s, d, "nation_flow")).select("id", F.ntile(4).over(w).alias("quarter"), F.rank().over(w).alias("rnk"), F.dense_rank().over(Window.orderBy("ind")).alias("dense"), F.round(F.percent_rank().over(w), 6).alias("pct"), F.round(F.cume_dist().over(w), 6).alias("cume")))(Window.orderBy("ind", "id")))
 
 # Preconditions of the rules.
@@ -86,10 +86,10 @@ _RELAY = """, r AS MATERIALIZED (SELECT id, md5('42:' || id) || ':' || id AS p F
 _BYPASS = "SELECT src, dst, min(w) w FROM (SELECT src, dst, w FROM e WHERE src NOT IN (SELECT id FROM win) AND dst NOT IN (SELECT id FROM win) UNION ALL SELECT a.src, b.dst, a.w + b.w FROM e a JOIN win ON a.dst = win.id JOIN e b ON b.src = win.id WHERE a.src <> b.dst) GROUP BY src, dst"
 query("t3_reduced", sql.with_graph("event_chain", f"{_RELAY} {_BYPASS}"))(lambda s, d: reduce_graph(_g(s, d, "event_chain"), rules=(3,), rounds=1, policy=W.add).edges.select("src", "dst", "w"))
 query("t3_winners_round1", sql.with_graph("word_adjacency", f"{_RELAY} SELECT id FROM win"))(lambda s, d: (lambda g: (lambda p: p.edits.join(arbitrate(p, rounds=1), "prio", "left_semi").select(F.col("v").alias("id")))(rules.bypass_relay(g, rules.first_match(g, (3,), 1000))))(_g(s, d, "word_adjacency")))
-query("t3_chain_whole", sql.with_graph("event_chain", """, r AS MATERIALIZED (SELECT id FROM deg WHERE ind = 1 AND outd = 1), c(head, at, w, n) AS (
+query("t3_chain_whole", sql.with_graph("event_chain", """, r AS MATERIALIZED (SELECT id FROM deg WHERE ind = 1 AND outd = 1), c(head, pos, w, n) AS (
     SELECT src, dst, w, 1 FROM e WHERE src NOT IN (SELECT id FROM r) AND dst IN (SELECT id FROM r)
-    UNION ALL SELECT head, e.dst, c.w + e.w, n + 1 FROM c JOIN e ON e.src = c.at WHERE c.at IN (SELECT id FROM r))
-    SELECT head, at AS tail, w, (n - 1)::BIGINT n FROM c WHERE at NOT IN (SELECT id FROM r)""", True))(lambda s, d: rules.relay_chains(_g(s, d, "event_chain")).selectExpr("head", "tail", "w", "cast(n as bigint) n"))
+    UNION ALL SELECT head, e.dst, c.w + e.w, n + 1 FROM c JOIN e ON e.src = c.pos WHERE c.pos IN (SELECT id FROM r))
+    SELECT head, pos AS tail, w, (n - 1)::BIGINT n FROM c WHERE pos NOT IN (SELECT id FROM r)""", True))(lambda s, d: rules.relay_chains(_g(s, d, "event_chain")).selectExpr("head", "tail", "w", "cast(n as bigint) n"))
 _HUB = ", hub AS (SELECT id FROM deg ORDER BY ind DESC, id LIMIT 1), m AS MATERIALIZED (SELECT src id FROM e JOIN hub ON dst = hub.id)"
 _ABSORB = f"""{_HUB} SELECT src, dst, min(w) w FROM (
     SELECT src, dst, w FROM e WHERE src NOT IN (SELECT id FROM m) AND dst NOT IN (SELECT id FROM m)
@@ -227,7 +227,7 @@ query("pr_base", sql.pagerank("basket", 60))(lambda s, d: _round(run_program(_g(
 query("pr_two_phase", sql.pagerank("basket", 60))(lambda s, d: _round(two_phase(_g(s, d, "basket"), programs.pagerank(tol=1e-8), Budget.erp(50), rules=(4, 5, 6), hub_threshold=15).values))
 query("pr_carry", sql.pagerank("nation_flow", 60))(lambda s, d: _round(two_phase(_g(s, d, "nation_flow"), programs.pagerank(tol=1e-8), Budget.all(), rules=(4,), hub_threshold=5, map_rule="carry").values))
 query("pr_early_stop", sql.pagerank("nation_flow", 60))(lambda s, d: _round(two_phase(_g(s, d, "nation_flow"), programs.pagerank(tol=1e-8), Budget.erp(60), rules=(6,), hub_threshold=5, phase1_stop=Stop.delta_below(1e-2)).values))
-query("pr_printed_k3", sql.pagerank("near_vectors", 3, False))(lambda s, d: _round(run_program(_g(s, d, "near_vectors"), programs.pagerank(normalize=False, max_iter=3)).values))
+query("pr_printed_k3", sql.pagerank("near_vectors", 3, False, 8))(lambda s, d: _round(run_program(_g(s, d, "near_vectors"), programs.pagerank(normalize=False, max_iter=3)).values, 8))
 query("pr_delta", sql.pagerank("basket", 60))(lambda s, d: _round(programs.pagerank_delta(_g(s, d, "basket"), tol=1e-8)))
 
 

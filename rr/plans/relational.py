@@ -30,7 +30,7 @@ query("op_theta_pairs", "SELECT a.n_nationkey a, b.n_nationkey b FROM nation a J
 @query("op_range_join", "SELECT a.event_id a, b.event_id b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 60 SECOND")
 def _range(s, d):
     """Pairs of one user's events within a minute: equal keys on a minute bucket and the next one, then the bound."""
-    e = table(s, d, "events").select("event_id", "user_id", F.unix_micros("ts").alias("t"))
+    e = table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
     left = e.select(F.col("event_id").alias("a"), "user_id", F.col("t").alias("ta"), F.explode(F.array(F.floor(F.col("t") / 60_000_000), F.floor(F.col("t") / 60_000_000) + 1)).alias("k"))
     right = e.select(F.col("event_id").alias("b"), "user_id", F.col("t").alias("tb"), F.floor(F.col("t") / 60_000_000).alias("k"))
     return left.join(right, ["user_id", "k"]).where("tb > ta and tb <= ta + 60000000").select("a", "b")
@@ -70,13 +70,13 @@ def _classes(s, d):
 query("op_cube_edits", _wg("trade_loop", f"{_EDIT} SELECT rule, kind, count(*) n, grouping(rule)::INT gr, grouping(kind)::INT gk FROM x GROUP BY CUBE (rule, kind)"))(lambda s, d: _classes(s, d).cube("rule", "kind").agg(F.count("*").alias("n"), F.grouping("rule").cast("int").alias("gr"), F.grouping("kind").cast("int").alias("gk")))
 query("op_rollup", _wg("trade_loop", f"{_EDIT} SELECT rule, kind, count(*) n FROM x GROUP BY ROLLUP (rule, kind)"))(lambda s, d: _classes(s, d).rollup("rule", "kind").agg(F.count("*").alias("n")))
 query("op_grouping_sets", _wg("trade_loop", f"{_EDIT} SELECT rule, kind, count(*) n FROM x GROUP BY GROUPING SETS ((rule), (kind))"))(lambda s, d: _classes(s, d).groupingSets([[F.col("rule")], [F.col("kind")]], F.col("rule"), F.col("kind")).agg(F.count("*").alias("n")))
-query("op_pivot", "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS F, count(*) FILTER (l_linestatus = 'O') AS O FROM lineitem GROUP BY l_returnflag")(lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count("*")).fillna(0))
+query("op_pivot", "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS F, count(*) FILTER (l_linestatus = 'O') AS O FROM lineitem GROUP BY l_returnflag")(lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count(F.lit(1))).fillna(0))
 query("op_conditional", _wg("supply_loop", " SELECT count(*) FILTER (ind > 100) hubs, count(*) FILTER (outd = 0) ends, sum(CASE WHEN ind = outd THEN 1 ELSE 0 END)::BIGINT even FROM deg"))(lambda s, d: G.degrees(_g(s, d, "supply_loop")).agg(F.count_if(F.col("ind") > 100).alias("hubs"), F.count_if(F.col("outd") == 0).alias("ends"), F.sum(F.when(F.col("ind") == F.col("outd"), 1).otherwise(0)).alias("even")))
 query("op_salted", _wg("supply_loop", " SELECT dst id, sum(w)::DOUBLE total, count(*) n FROM e GROUP BY dst"))(lambda s, d: _g(s, d, "supply_loop").edges.groupBy("dst", F.pmod(F.xxhash64("src"), F.lit(8)).alias("salt")).agg(F.sum("w").alias("t"), F.count("*").alias("c")).groupBy(F.col("dst").alias("id")).agg(F.sum("t").alias("total"), F.sum("c").alias("n")))
 query("op_bool_aggs", _wg("nation_flow", " SELECT src, bool_and(w > 100) a, bool_or(w > 5000) o FROM e GROUP BY src"))(lambda s, d: _g(s, d, "nation_flow").edges.groupBy("src").agg(F.bool_and(F.col("w") > 100).alias("a"), F.bool_or(F.col("w") > 5000).alias("o")))
 query("op_lag", "SELECT event_id, lag(event_id) OVER w AS prev, lead(value, 2) OVER w AS nxt2 FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(lambda s, d: (lambda w: table(s, d, "events").select("event_id", F.lag("event_id").over(w).alias("prev"), F.lead("value", 2).over(w).alias("nxt2")))(Window.partitionBy("user_id").orderBy("ts", "event_id")))
 query("op_running_sum", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS run FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)), 2).alias("run")))
-query("op_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3_600_000_000, 0)).alias("last_hour")))
+query("op_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)).alias("last_hour")))
 query("op_first_last", "SELECT DISTINCT user_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")(
     lambda s, d: (lambda w: table(s, d, "events").select("user_id", F.first_value("event_id").over(w).alias("f"), F.last_value("event_id").over(w).alias("l"), F.nth_value("event_id", 2).over(w).alias("second")).distinct())(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
 query("op_sort", "SELECT o_orderkey, row_number() OVER (ORDER BY o_totalprice DESC, o_orderkey) AS place FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 100")(lambda s, d: table(s, d, "orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(100).select("o_orderkey", F.row_number().over(Window.orderBy(F.desc("o_totalprice"), "o_orderkey")).alias("place")))

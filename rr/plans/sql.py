@@ -21,7 +21,7 @@ _C, _S, _P, _O = _key("o_custkey", CUSTOMER), _key("l_suppkey", SUPPLIER), _key(
 _SOLD = "lineitem JOIN orders ON l_orderkey = o_orderkey"
 _SUPPLY = f"SELECT {_C} src, {_P} dst, l_quantity w FROM {_SOLD} UNION ALL SELECT {_P}, {_S}, l_quantity FROM {_SOLD} UNION ALL SELECT {_C}, {_S}, l_quantity FROM {_SOLD}"
 _BACK = f"SELECT {_key('s_suppkey', SUPPLIER)}, {_key('c_custkey', CUSTOMER)}, 1 FROM supplier JOIN customer ON s_nationkey = c_nationkey"
-_PAIRS = "SELECT t[i] a, t[i + 1] b FROM (SELECT t, unnest(range(1, len(t))) i FROM (SELECT list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), x -> x <> '') t FROM documents))"
+_PAIRS = "SELECT t[i] a, t[i + 1] b FROM (SELECT t, unnest(range(1, len(t))) i FROM (SELECT list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), lambda x: x <> '') t FROM documents))"
 _LINES = "SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents) WHERE length(line) >= 40"
 _TIES = f"SELECT l.doc_id d, m.low FROM ({_LINES}) l JOIN (SELECT line, min(doc_id) low FROM ({_LINES}) GROUP BY line HAVING count(*) > 1) m ON l.line = m.line WHERE l.doc_id <> m.low"
 _W100 = "greatest(1.0, round(value * 100))"
@@ -34,7 +34,7 @@ EDGES = {
     "supply_loop": _fold(f"{_SUPPLY} UNION ALL {_BACK}"),
     "trade_loop": _fold(f"SELECT {_S} src, {_O} dst, l_quantity w FROM lineitem UNION ALL SELECT {_key('o_orderkey', ORDER)}, {_key('o_custkey', CUSTOMER)}, 1 FROM orders UNION ALL SELECT {_key('c_custkey', CUSTOMER)}, {_key('c_nationkey', NATION)}, 1 FROM customer UNION ALL SELECT {_key('s_nationkey', NATION)}, {_key('s_suppkey', SUPPLIER)}, 1 FROM supplier"),
     "word_adjacency": f"SELECT {_wid('a')} src, {_wid('b')} dst, (1 + floor(100 / n))::DOUBLE w FROM (SELECT a, b, count(*) n FROM ({_PAIRS}) GROUP BY a, b) WHERE a <> b",
-    "near_vectors": "SELECT src, dst, w::DOUBLE w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w, dst) n FROM (SELECT a.vec_id src, b.vec_id dst, list_sum(list_transform(list_zip(a.x, b.x), p -> (p[1] - p[2]) * (p[1] - p[2])))::BIGINT w FROM (SELECT vec_id, list_transform(embedding, x -> floor(x::DOUBLE * 1000)::BIGINT) x FROM embeddings) a, (SELECT vec_id, list_transform(embedding, x -> floor(x::DOUBLE * 1000)::BIGINT) x FROM embeddings) b WHERE a.vec_id <> b.vec_id)) WHERE n <= 8",
+    "near_vectors": "SELECT src, dst, w::DOUBLE w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w, dst) n FROM (SELECT a.vec_id src, b.vec_id dst, list_sum(list_transform(list_zip(a.x, b.x), lambda p: (p[1] - p[2]) * (p[1] - p[2])))::BIGINT w FROM (SELECT vec_id, list_transform(embedding, lambda x: floor(x::DOUBLE * 1000)::BIGINT) x FROM embeddings) a, (SELECT vec_id, list_transform(embedding, lambda x: floor(x::DOUBLE * 1000)::BIGINT) x FROM embeddings) b WHERE a.vec_id <> b.vec_id)) WHERE n <= 8",
     "event_chain": f"SELECT event_id src, nxt dst, w::DOUBLE w FROM (SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) nxt, {_W100} w FROM events) WHERE nxt IS NOT NULL",
     "user_relay": _fold(f"SELECT user_id src, lead(user_id) OVER (ORDER BY ts, event_id) dst, {_W100} w FROM events"),
     "page_links": _fold(f"SELECT {_wid('u')} src, {_wid('h || lower(t)')} dst, 1 w FROM (SELECT {_URL} u, regexp_extract({_URL}, '^([a-z]+://[^/]+)', 1) h, unnest(regexp_extract_all(html, 'href=\"(/[^\"#?]*)', 1)) t FROM pages)"),
@@ -107,7 +107,7 @@ def coloring(name: str, k: int) -> str:
     return with_graph(name, f"""{_HIGHER}, r(k, id, val) AS (
         SELECT 0, id, 0 FROM v
         UNION ALL
-        SELECT (SELECT max(k) FROM r) + 1, t.id, coalesce(list_min(list_filter(range(0, len(g.s) + 1), x -> NOT list_contains(g.s, x::INT))), 0)::INT FROM v t
+        SELECT (SELECT max(k) FROM r) + 1, t.id, coalesce(list_min(list_filter(range(0, len(g.s) + 1), lambda x: NOT list_contains(g.s, x::INT))), 0)::INT FROM v t
           LEFT JOIN (SELECT hi.dst, list(DISTINCT r.val) s FROM r JOIN hi ON hi.src = r.id GROUP BY hi.dst) g ON g.dst = t.id
         WHERE (SELECT max(k) FROM r) < {k})
         SELECT id, val FROM r WHERE k = {k}""", True)

@@ -20,15 +20,15 @@ _name = lambda: "rr_" + uuid.uuid4().hex
 
 def _counts(s, d, kind, size, slide=None):
     out = streams.drain(streams.window_counts(streams.event_stream(s, d), kind, size, slide), _name(), "complete")
-    return out.select(F.unix_seconds("start").alias("start_s"), "event_type", "n")
+    return out.select(F.unix_seconds(F.col("start").cast("timestamp")).alias("start_s"), "event_type", "n")
 
 
 query("st_tumbling", "SELECT floor(epoch(ts) / 3600)::BIGINT * 3600 start_s, event_type, count(*) n FROM events GROUP BY 1, 2")(lambda s, d: _counts(s, d, "tumbling", "1 hour"))
 query("st_sliding", "SELECT start_s, event_type, count(*) n FROM (SELECT unnest([floor(epoch(ts) / 1800)::BIGINT * 1800, floor(epoch(ts) / 1800)::BIGINT * 1800 - 1800]) start_s, event_type FROM events) GROUP BY 1, 2")(lambda s, d: _counts(s, d, "sliding", "1 hour", "30 minutes"))
 query("st_session", "SELECT user_id, min(epoch_us(ts))::BIGINT start_us, count(*) n FROM (SELECT *, sum(CASE WHEN gap THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) g FROM (SELECT *, coalesce(ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE, false) gap FROM events)) GROUP BY user_id, g")(
-    lambda s, d: streams.drain(streams.window_counts(streams.event_stream(s, d), "session", "30 minutes"), _name(), "complete").select("user_id", F.unix_micros("start").alias("start_us"), "n"))
+    lambda s, d: streams.drain(streams.window_counts(streams.event_stream(s, d), "session", "30 minutes"), _name(), "complete").select("user_id", F.unix_micros(F.col("start").cast("timestamp")).alias("start_us"), "n"))
 query("st_late", "SELECT floor(epoch(ts) / 3600)::BIGINT * 3600 start_s, event_type, count(*) n FROM events WHERE floor(epoch(ts) / 3600)::BIGINT * 3600 + 3600 <= (SELECT floor(epoch(max(ts))) FROM events) GROUP BY 1, 2")(
-    lambda s, d: streams.drain(streams.window_counts(streams.event_stream(s, d), "tumbling", "1 hour"), _name(), "append").select(F.unix_seconds("start").alias("start_s"), "event_type", "n"))
+    lambda s, d: streams.drain(streams.window_counts(streams.event_stream(s, d), "tumbling", "1 hour"), _name(), "append").select(F.unix_seconds(F.col("start").cast("timestamp")).alias("start_s"), "event_type", "n"))
 query("st_successors", f"SELECT src, dst FROM ({sql.EDGES['event_chain']})")(lambda s, d: streams.drain(streams.successors(streams.event_stream(s, d)), _name()).select("src", "dst"))
 query("st_dedupe", "SELECT count(DISTINCT event_id) n FROM events")(lambda s, d: streams.drain(streams.deduplicated(streams.event_stream(s, d)), _name()).agg(F.count("*").alias("n")))
 query("st_join_static", "SELECT event_id, user_id % 7 AS grp FROM events")(lambda s, d: streams.drain(streams.join_static(streams.event_stream(s, d), s.range(10_000).select(F.col("id").alias("user_id"), (F.col("id") % 7).alias("grp"))), _name()).select("event_id", "grp"))
@@ -51,7 +51,7 @@ def _refresh(s, d):
 
 query("udf_scalar", sql.with_graph("basket", " SELECT src, dst, w + 1.0 AS v FROM e"))(lambda s, d: _g(s, d, "basket").edges.select("src", "dst", udf.gather_sum(F.lit(1.0), F.col("w")).alias("v")))
 query("udaf_pandas", sql.with_graph("basket", " SELECT dst id, min(w) m FROM e GROUP BY dst"))(lambda s, d: _g(s, d, "basket").edges.groupBy(F.col("dst").alias("id")).agg(udf.combine_min("w").alias("m")))
-query("udf_smallest_free", sql.with_graph("nation_flow", ", t AS (SELECT src id, list(dst % 5) u FROM e WHERE w > 1000 GROUP BY src) SELECT id, list_min(list_filter(range(0, len(u) + 1), x -> NOT list_contains(u, x)))::INT c FROM t"))(
+query("udf_smallest_free", sql.with_graph("nation_flow", ", t AS (SELECT src id, list(dst % 5) u FROM e WHERE w > 1000 GROUP BY src) SELECT id, list_min(list_filter(range(0, len(u) + 1), lambda x: NOT list_contains(u, x)))::INT c FROM t"))(
     lambda s, d: _g(s, d, "nation_flow").edges.where("w > 1000").groupBy(F.col("src").alias("id")).agg(F.collect_list(F.col("dst") % 5).alias("u")).select("id", udf.smallest_free("u").alias("c")))
 
 
