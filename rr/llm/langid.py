@@ -85,7 +85,7 @@ class Reader(dict):
     """A model at work: maps words to rows of ``rows``. Known words come first; unseen ones are added as they are
     met, and forgotten together when ``LIMIT`` of them are held."""
 
-    LIMIT = 250_000
+    LIMIT = 120_000
 
     def __init__(self, model: Model):
         super().__init__(model.words)
@@ -162,21 +162,21 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     spark = docs.sparkSession
     sent = spark.sparkContext.broadcast(model)
 
+    keep = [c for c in docs.columns if c not in ("lang_pred", "score")]
+    at_text = keep.index("text")
+
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = Reader(sent.value)
         for batch in source:
             for at in range(0, max(1, len(batch)), 1000):
                 part = batch.slice(at, 1000)
-                got = [m.predict(t) for t in part.column(part.num_columns - 1).to_pylist()]
-                names = part.schema.names[:-1]
-                cols = [part.column(i) for i in range(part.num_columns - 1)]
-                yield pa.RecordBatch.from_arrays([*cols, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], [*names, "lang_pred", "score"])
+                got = [m.predict(t) for t in part.column(at_text).to_pylist()]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], [*part.schema.names, "lang_pred", "score"])
 
     from pyspark.sql.types import DoubleType, StringType, StructType
 
-    keep = [c for c in docs.columns if c not in ("lang_pred", "score")]
-    schema = StructType([docs.schema[c] for c in keep]).add("lang_pred", StringType()).add("score", DoubleType())
-    return docs.select(*keep, F.col("text").cast("string").alias("__text")).mapInArrow(run, schema)
+    rows = docs.select(*(F.col(f"`{c}`").cast("string").alias(c) if c == "text" else F.col(f"`{c}`") for c in keep))
+    return rows.mapInArrow(run, StructType(list(rows.schema.fields)).add("lang_pred", StringType()).add("score", DoubleType()))
 
 
 def held_out(doc_id: Column, folds: int, fold: int) -> Column:
