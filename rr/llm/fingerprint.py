@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-BUCKET_ROWS = 20_000
+BUCKET_ROWS, MAX_BUCKETS = 4_000, 100_000
 
 
 def canonical(text: Column) -> Column:
@@ -77,7 +77,7 @@ def with_next(docs: DataFrame) -> DataFrame:
     """
     docs = docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     n = docs.where("doc_id is not null").count()
-    parts = -(-n // BUCKET_ROWS)
+    parts = min(-(-n // BUCKET_ROWS), MAX_BUCKETS)  # their bounds are all that the driver holds
     bounds: list[int] = []
     if parts > 1:
         shares = [i / parts for i in range(1, parts)]
