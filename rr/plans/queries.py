@@ -176,7 +176,8 @@ def _sssp(form: str, graph: str, how: str, **options) -> Query:
         p = programs.sssp(_source(g), form, bound=programs.length_bound(g))
         if how == "base":
             return _finite(run_program(g, p, mode=options.get("mode", "frontier")).values)
-        return _finite(two_phase(g, p, options.pop("budget", Budget.erp(50)) if False else options.get("budget", Budget.erp(50)), **{k: v for k, v in options.items() if k != "budget"}).values)
+        rest = {k: v for k, v in options.items() if k != "budget"}
+        return _finite(two_phase(g, p, options.get("budget", Budget.erp(50)), **rest).values)
 
     return run
 
@@ -219,7 +220,7 @@ query("op_component_sizes", f"WITH c AS ({sql.cc('dialogue')}) SELECT val, count
 
 
 # Ranks.
-def _round(df: DataFrame, digits: int = 4) -> DataFrame:
+def _round(df: DataFrame, digits: int = 3) -> DataFrame:
     return df.select("id", F.round("val", digits).alias("val"))
 
 

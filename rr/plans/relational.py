@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from rr.operators import rules
+from rr.operators import programs
+from rr.operators.reduce import reduce_graph
+from rr.operators.superstep import run_program
 from rr.plans import graph as G
 from rr.plans import sql
 from rr.plans.queries import _g, _r12, _source, query
@@ -14,7 +16,7 @@ from rr.sources.tables import table
 _wg = sql.with_graph
 
 query("op_subgraph", _wg("basket", " SELECT src, dst, w FROM e WHERE w >= 10 AND src % 2 = 0 AND dst % 2 = 0"))(lambda s, d: G.subgraph(_g(s, d, "basket"), F.col("w") >= 10, F.col("id") % 2 == 0).edges)
-query("op_mask_new", _wg("trade_loop", " SELECT src, dst FROM e WHERE src NOT IN (SELECT id FROM deg WHERE ind = 0)"))(lambda s, d: (lambda g: __import__("rr.operators.reduce", fromlist=["x"]).reduce_graph(g, rules=(1,)).edges.where("not is_new").select("src", "dst"))(_g(s, d, "trade_loop")))
+query("op_mask_new", _wg("trade_loop", " SELECT src, dst FROM e WHERE src NOT IN (SELECT id FROM deg WHERE ind = 0)"))(lambda s, d: (lambda g: reduce_graph(g, rules=(1,)).edges.where("not is_new").select("src", "dst"))(_g(s, d, "trade_loop")))
 query("op_broadcast_hubs", _wg("supply_loop", " SELECT src, dst FROM e WHERE dst IN (SELECT id FROM deg ORDER BY ind DESC, id LIMIT 20)"))(lambda s, d: (lambda g: g.edges.join(F.broadcast(G.degrees(g).orderBy(F.desc("ind"), "id").limit(20).select(F.col("id").alias("dst"))), "dst", "left_semi").select("src", "dst"))(_g(s, d, "supply_loop")))
 query("op_two_hop", _wg("near_vectors", " SELECT a.src a, a.dst b, b.dst c, a.w + b.w w FROM e a JOIN e b ON a.dst = b.src WHERE a.src <> b.dst"))(lambda s, d: G.two_hop(_g(s, d, "near_vectors"), "merge"))
 query("op_two_hop_hash", _wg("nation_flow", " SELECT a.src a, a.dst b, b.dst c, a.w + b.w w FROM e a JOIN e b ON a.dst = b.src WHERE a.src <> b.dst"))(lambda s, d: G.two_hop(_g(s, d, "nation_flow"), "shuffle_hash"))
@@ -94,7 +96,7 @@ query("op_string_url", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)
 query("op_date_trunc", "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS m, count(*) n, sum(year(o_orderdate) * 12 + month(o_orderdate))::BIGINT k FROM orders GROUP BY 1")(lambda s, d: table(s, d, "orders").groupBy(F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("m")).agg(F.count("*").alias("n"), F.sum(F.year("o_orderdate") * 12 + F.month("o_orderdate")).cast("long").alias("k")))
 query("op_math", "SELECT event_id, floor(value * 10)::BIGINT f, ceil(sqrt(value))::BIGINT c, round(ln(1 + value), 6) l, least(value, 1.5) lo, greatest(value, 0.25) hi FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.floor(F.col("value") * 10).alias("f"), F.ceil(F.sqrt("value")).alias("c"), F.round(F.log1p("value"), 6).alias("l"), F.least("value", F.lit(1.5)).alias("lo"), F.greatest("value", F.lit(0.25)).alias("hi")))
 query("op_khop", _wg("nation_flow", ", h(id, hops) AS (SELECT (SELECT min(src) FROM e), 0 UNION ALL SELECT e.dst, hops + 1 FROM h JOIN e ON e.src = h.id WHERE hops < 2) SELECT id, min(hops)::INT hops FROM h GROUP BY id", True))(lambda s, d: (lambda g: G.khop(g, s.createDataFrame([(_source(g),)], "id long"), 2))(_g(s, d, "nation_flow")))
-query("op_reachable", f"WITH c AS ({sql.sssp('trade_loop')}) SELECT id FROM c WHERE val >= 0")(lambda s, d: (lambda g: __import__("rr.operators.superstep", fromlist=["x"]).run_program(g, __import__("rr.operators.programs", fromlist=["x"]).sssp(_source(g))).values.where(F.col("val") < float("inf")).select("id"))(_g(s, d, "trade_loop")))
+query("op_reachable", f"WITH c AS ({sql.sssp('trade_loop')}) SELECT id FROM c WHERE val >= 0")(lambda s, d: (lambda g: run_program(g, programs.sssp(_source(g))).values.where(F.col("val") < float("inf")).select("id"))(_g(s, d, "trade_loop")))
 query("op_lateral_degrees", _wg("nation_flow", " SELECT s id, count(*) n FROM (SELECT unnest([src, dst]) s FROM e) GROUP BY s"))(lambda s, d: (lambda g: (G.register_views(g, "flow"), s.sql("select id, count(*) n from flow_edges lateral view explode(array(src, dst)) t as id group by id"))[1])(_g(s, d, "nation_flow")))
 query("op_lost_edges", _wg("trade_loop", " SELECT src, dst FROM e WHERE src IN (SELECT id FROM deg WHERE ind = 0) OR dst IN (SELECT id FROM deg WHERE outd = 0)"))(lambda s, d: (lambda g, r: g.edges.select("src", "dst").subtract(r.edges.select("src", "dst")))(*_r12(s, d)))
 query("op_kept_edges", _wg("trade_loop", " SELECT src, dst FROM e WHERE NOT (src IN (SELECT id FROM deg WHERE ind = 0) OR dst IN (SELECT id FROM deg WHERE outd = 0))"))(lambda s, d: (lambda g, r: g.edges.select("src", "dst").intersect(r.edges.select("src", "dst")))(*_r12(s, d)))

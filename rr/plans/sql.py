@@ -87,7 +87,7 @@ def cc(name: str) -> str:
         SELECT id, val FROM d""", True)
 
 
-def pagerank(name: str, k: int, normalize: bool = True, digits: int = 4) -> str:
+def pagerank(name: str, k: int, normalize: bool = True, digits: int = 3) -> str:
     share = "r.val / deg.outd" if normalize else "r.val"
     return with_graph(name, f""", r(k, id, val) AS (
         SELECT 0, id, 1.0::DOUBLE FROM v

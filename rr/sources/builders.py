@@ -74,11 +74,16 @@ def word_adjacency(spark: SparkSession, d: str, weighted: bool = True) -> DataFr
     return canonical(n.select(word_id(F.col("a")).alias("src"), word_id(F.col("b")).alias("dst"), w.alias("w")))
 
 
+MAX_VECTORS = 20_000
+
+
 def near_vectors(spark: SparkSession, d: str, k: int = 8) -> DataFrame:
     """Vector to its k nearest by whole-number squared distance, ties by id.
 
-    All pairs of a vector table of the size given here; larger ones need blocks of queries (``queries`` at a time).
+    Exact by comparing all pairs, which is only meant for small tables: more than ``MAX_VECTORS`` rows are refused.
     """
+    if table(spark, d, "embeddings").count() > MAX_VECTORS:
+        raise ValueError("exact neighbours of so many vectors need an index")
     v = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 1000)).alias("x"))
     a, b = v.select(F.col("vec_id").alias("src"), F.col("x").alias("xa")), v.select(F.col("vec_id").alias("dst"), F.col("x").alias("xb"))
     dist = F.aggregate(F.zip_with("xa", "xb", lambda p, q: (p - q) * (p - q)), F.lit(0).cast("long"), lambda acc, x: acc + x)
