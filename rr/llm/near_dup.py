@@ -4,11 +4,14 @@ A signature has CHUNKS x LANES symbols of 16 bits, each the low bits of one MinH
 agree in a symbol with chance J. Signatures are split into CHUNKS chunks; if two differ in fewer than
 CHUNKS * (ERRORS + 1) symbols, some chunk holds at most ERRORS of the differences (pigeonhole), so they share
 a key made of that chunk with some ERRORS lanes left out. All pairs under that signature distance are thus
-met, and most above it too: at J = 0.8 a pair is missed with chance (1 - P(chunk agrees))**CHUNKS, under 1e-8.
+met, and most above it too: at J = 0.8 a pair is missed with chance (1 - P(chunk agrees))**CHUNKS, under 4e-8,
+and far more seldom above.
 
 Equal sets are folded first and only one representative of each takes part. Buckets never emit all their
 pairs: first every member is confirmed against its bucket's least id, and links become groups; then, where a
-bucket still holds several groups, the members outside its largest group are confirmed against the others.
+bucket still holds several groups, the members outside its largest group are compared with the others. There,
+parity bitmaps of the full sets bound their difference from below, and pairs that can't reach the likeness are never
+made: members of a large group of loose copies are ruled out without losing a link.
 Links are confirmed on the full shingle sets, computed from the texts of candidates alone.
 
 Nulls: a null text has the empty set. A null doc_id takes part in no link and has a null component. Repeated
@@ -28,23 +31,25 @@ from rr.llm.words import batches, fold, mix, shingle_sets
 from rr.operators.components import star_components
 from rr.plans.lineage import cut, release
 
-CHUNKS, LANES, ERRORS = 14, 4, 1
+CHUNKS, LANES, ERRORS = 10, 4, 1
+MAX_SENT = 500_000  # ids that may be broadcast; beyond, texts are shuffled to them
 SIGNATURE = [f"s{i}" for i in range(CHUNKS)]
 _U = np.uint64
 
 
-def _signatures(sets: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
-    """For each chunk the packed symbols of every text; zero for an empty set."""
+def _signatures(sets: np.ndarray, offsets: np.ndarray, longs: int = CHUNKS, lanes: int = LANES, first: int = 0) -> list[np.ndarray]:
+    """``longs`` words of ``lanes`` packed symbols for every text; zero for an empty set."""
     full = np.flatnonzero(np.diff(offsets))
+    bits = 64 // lanes
     out = []
-    for c in range(CHUNKS):
+    for c in range(longs):
         packed = np.zeros(len(offsets) - 1, _U)
-        for lane in range(LANES):
-            j = c * LANES + lane
+        for lane in range(lanes):
+            j = first + c * lanes + lane
             if len(full):
                 step = _U((0xD6E8FEB86659FD93 * (2 * j + 1) | 1) & (2**64 - 1))
                 least = np.minimum.reduceat((sets ^ mix(np.array([j], _U), 77)) * step, offsets[full])
-                packed[full] |= (mix(least, j) & _U(0xFFFF)) << _U(16 * lane)
+                packed[full] |= (mix(least, j) & _U((1 << bits) - 1)) << _U(bits * lane)
         out.append(packed)
     return out
 
@@ -89,15 +94,26 @@ def _confirm(shingle: int, percent: int):
     return run
 
 
-def _distance_within(limit: int) -> Column:
-    """Whether signatures x.* and y.* differ in at most ``limit`` symbols."""
-    total = None
-    for s in SIGNATURE:
-        d = F.col(f"x.{s}").bitwiseXOR(F.col(f"y.{s}"))
-        for lane in range(LANES):
-            one = (F.shiftrightunsigned(d, 16 * lane).bitwiseAND(F.lit(0xFFFF)) != 0).cast("int")
-            total = one if total is None else total + one
-    return total <= limit
+def _long(x: int) -> Column:
+    return F.lit(x - (1 << 64) if x >> 63 else x).cast("long")
+
+
+def _apart(x: str, y: str, s: str, bits: int) -> Column:
+    """In how many symbols of so many bits one word of two signatures (structs x and y) differs."""
+    d, width = F.col(f"{x}.{s}").bitwiseXOR(F.col(f"{y}.{s}")), bits
+    while width > 1:  # fold every symbol onto its lowest bit
+        width //= 2
+        mask = sum(((1 << width) - 1) << at for at in range(0, 64, bits))
+        d = d.bitwiseOR(F.shiftrightunsigned(d, width)).bitwiseAND(_long(mask))
+    return F.bit_count(d)
+
+
+def _differing(x: str, y: str, names: list[str], bits: int) -> Column:
+    """In how many symbols of so many bits two signatures differ."""
+    total = _apart(x, y, names[0], bits)
+    for s in names[1:]:
+        total = total + _apart(x, y, s, bits)
+    return total
 
 
 def _sizes_fit(x: str, y: str, percent: int) -> Column:
@@ -112,22 +128,67 @@ def _keys(reps: DataFrame) -> DataFrame:
             low = F.col(s).bitwiseAND(F.lit((1 << 16 * lane) - 1)) if lane else F.lit(0).cast("long")
             high = F.shiftleft(F.shiftrightunsigned(s, 16 * (lane + 1)), 16 * lane) if lane < LANES - 1 else F.lit(0).cast("long")
             keys.append(low.bitwiseOR(high).bitwiseOR(F.lit((c * LANES + lane) << 48)))
-    return reps.select("rep", "n_shingles", F.explode(F.array(*keys)).alias("key"))
+    return reps.select("rep", F.explode(F.array(*keys)).alias("key"))
 
 
-def _links(pairs: DataFrame, docs: DataFrame, shingle: int, percent: int) -> DataFrame:
-    """Those of pairs (a, b) whose full sets reach the likeness; only candidates' texts are moved."""
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+def _texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """doc_id, text of the wanted ids, one row each. Ids are sent to the texts where they are few."""
+    if wanted.limit(MAX_SENT + 1).count() <= MAX_SENT:
+        wanted = F.broadcast(wanted)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    texts = cut(texts.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text")), "texts")
+    return texts.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
+
+
+def _links(pairs: DataFrame, texts: DataFrame, shingle: int, percent: int) -> DataFrame:
+    """Those of pairs (a, b) whose full sets reach the likeness."""
     both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
     both = both.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
-    out = cut(both.select("a", "b", "ta", "tb").mapInArrow(_confirm(shingle, percent), "a long, b long"), "links")
-    release(texts)
-    return out
+    return cut(both.select("a", "b", "ta", "tb").mapInArrow(_confirm(shingle, percent), "a long, b long"), "links")
+
+
+PARITY = [f"p{i}" for i in range(16)]  # 1024 bits
+
+
+def _parities(shingle: int):
+    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in source:
+            for a, b in batches(batch.column(1)):
+                part = batch.slice(a, b - a)
+                sets, offsets = shingle_sets([fold(t) for t in part.column(1).to_pylist()], shingle)
+                place = (mix(sets, 5) & _U(1023)).astype(np.int64)
+                rows = []
+                for i in range(b - a):
+                    odd = (np.bincount(place[offsets[i] : offsets[i + 1]], minlength=1024) & 1).astype(np.uint8)
+                    rows.append(np.packbits(odd, bitorder="little").view("<i8"))
+                cols = [pa.array(c) for c in np.stack(rows).T.copy()]
+                yield pa.RecordBatch.from_arrays([part.column(0), *cols], ["rep", *PARITY])
+
+    return run
+
+
+def _may_reach(percent: int) -> Column:
+    """Whether the parity bitmaps x.* and y.* of sets of na and nb shingles leave the likeness possible.
+
+    A bit tells whether an odd number of a set's shingles fall on it, so the bits in which two bitmaps differ are at
+    most the shingles in which the sets differ; and these are at most a fixed share of na + nb where sets are alike.
+    """
+    apart = None
+    for p in PARITY:
+        one = F.bit_count(F.col(f"x.{p}").bitwiseXOR(F.col(f"y.{p}")))
+        apart = one if apart is None else apart + one
+    return (100 + percent) * apart <= (100 - percent) * (F.col("na") + F.col("nb"))
+
+
+def _tied(groups: DataFrame, links: DataFrame) -> DataFrame:
+    """Groups (rep, g) after further links; a rep without a group is one of its own."""
+    of = lambda end: groups.select(F.col("rep").alias(end), F.col("g").alias(f"g{end}"))
+    ties = links.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("ga", "a").alias("ga"), F.coalesce("gb", "b").alias("gb"))
+    late = star_components(ties, "ga", "gb").select(F.col("id").alias("g"), F.col("component").alias("root"))
+    ends = links.select(F.explode(F.array("a", "b")).alias("rep")).distinct().join(groups, "rep", "left_anti").select("rep", F.col("rep").alias("g"))
+    return cut(groups.union(ends).join(late, "g", "left").select("rep", F.coalesce("root", "g").alias("g")), "groups")
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_distance: int = 34) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_distance: int = 26) -> DataFrame:
     """doc_id, n_shingles, component_id and kept (the group's least id) for every row of ``docs``.
 
     ``max_distance`` bounds the symbols in which candidates' signatures may differ, out of CHUNKS * LANES;
@@ -138,37 +199,47 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
     usable = every.where("n_shingles > 0 and doc_id is not null")
     reps = usable.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("rep"), *(F.first(s).alias(s) for s in SIGNATURE))
     reps = cut(reps, "reps")
-    sized = reps.select("rep", "n_shingles", *SIGNATURE)
+    sized = reps.select("rep", "n_shingles", F.struct(*SIGNATURE).alias("sig"))
 
-    keys = cut(_keys(reps), "keys")
-    buckets = keys.groupBy("key").agg(F.min(F.struct("rep", "n_shingles")).alias("low"), F.count("*").alias("n")).where("n > 1")
-    pairs = keys.join(buckets, "key").where("rep <> low.rep").where(_sizes_fit("n_shingles", "low.n_shingles", percent))
-    pairs = pairs.select(F.col("low.rep").alias("a"), F.col("rep").alias("b")).distinct()
+    keys = _keys(reps)
+    buckets = keys.groupBy("key").agg(F.min("rep").alias("low"), F.count("*").alias("n")).where("n > 1")
+    shared = cut(keys.join(buckets, "key").select("key", "rep", "low"), "buckets")  # rows of buckets with company
 
     def close(pairs: DataFrame) -> DataFrame:
-        near = pairs.join(sized.select(F.col("rep").alias("a"), F.struct(*SIGNATURE).alias("x")), "a")
-        near = near.join(sized.select(F.col("rep").alias("b"), F.struct(*SIGNATURE).alias("y")), "b")
-        return near.where(_distance_within(max_distance)).select("a", "b")
+        near = pairs.join(sized.select(F.col("rep").alias("a"), F.col("sig").alias("x"), F.col("n_shingles").alias("na")), "a")
+        near = near.join(sized.select(F.col("rep").alias("b"), F.col("sig").alias("y"), F.col("n_shingles").alias("nb")), "b")
+        return near.where(_sizes_fit("na", "nb", percent)).where(_differing("x", "y", SIGNATURE, 16) <= max_distance).select("a", "b")
 
-    first = _links(cut(close(pairs), "pairs"), docs, shingle, percent)
-    groups = star_components(first, "a", "b")
+    pairs = close(shared.where("rep <> low").select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct()).persist()
+    texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()).persist()
+    first = _links(pairs, texts, shingle, percent)
+    texts.unpersist()
+    pairs.unpersist()
+    groups = cut(star_components(first, "a", "b").select(F.col("id").alias("rep"), F.col("component").alias("g")), "groups")
 
     # buckets that still hold several groups: members outside the largest against all of other groups
-    tagged = keys.join(groups.withColumnRenamed("id", "rep"), "rep", "left").withColumn("g", F.coalesce("component", "rep"))
-    counted = tagged.groupBy("key", "g").agg(F.count("*").alias("n"))
-    open_keys = counted.groupBy("key").agg(F.max_by("g", F.struct("n", "g")).alias("top"), F.count("*").alias("k")).where("k > 1")
-    tagged = cut(tagged.join(open_keys, "key").select("key", "rep", "n_shingles", "g", "top"), "open")
-    minor = tagged.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n_shingles").alias("na"))
-    rest = tagged.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), F.col("n_shingles").alias("nb"), "top")
-    cross = minor.join(rest, "key").where("ga <> gb and (gb = top or a < b)").where(_sizes_fit("na", "nb", percent))
-    cross = cut(close(cross.select("a", "b").distinct()), "pairs")
-    second = _links(cross, docs, shingle, percent)
-    if not second.isEmpty():
-        groups = star_components(first.union(second), "a", "b")
-    release(keys, tagged)
-
-    named = reps.select("d1", "d2", "n_shingles", "rep").join(groups.withColumnRenamed("id", "rep"), "rep", "left")
-    named = named.select("d1", "d2", "n_shingles", F.coalesce("component", "rep").alias("c"))
+    tagged = shared.join(groups, "rep", "left").select("key", "rep", F.coalesce("g", "rep").alias("g"))
+    several = tagged.groupBy("key").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).where("lo <> hi").select("key")
+    tagged = cut(tagged.join(several, "key"), "open")
+    texts = _texts(docs, tagged.select(F.col("rep").alias("doc_id")).distinct()).persist()
+    bits = texts.select("doc_id", "text").mapInArrow(_parities(shingle), "rep long, " + ", ".join(f"{p} long" for p in PARITY))
+    full = sized.select("rep", F.col("n_shingles").alias("n")).join(bits, "rep").select("rep", "n", F.struct(*PARITY).alias("bits"))
+    sizes = tagged.groupBy("key", "g").agg(F.count("*").alias("k"))
+    top = sizes.groupBy("key").agg(F.max_by("g", F.struct("k", "g")).alias("top"))
+    full = tagged.join(top, "key").join(full, "rep")
+    minor = full.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n").alias("na"), F.col("bits").alias("x"))
+    rest = full.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), "top", F.col("n").alias("nb"), F.col("bits").alias("y"))
+    # a pair is made only if nothing rules it out
+    plausible = F.expr("ga <> gb and (gb = top or a < b)") & _sizes_fit("na", "nb", percent) & _may_reach(percent)
+    cross = minor.join(rest, (minor["key"] == rest["key"]) & plausible).select("a", "b").distinct()
+    # least ids were compared with all of their bucket before
+    cross = cross.join(shared.select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct(), ["a", "b"], "left_anti").persist()
+    groups = _tied(groups, _links(cross, texts, shingle, percent))
+    cross.unpersist()
+    texts.unpersist()
+    release(shared, tagged)
+
+    named = reps.select("d1", "d2", "n_shingles", "rep").join(groups, "rep", "left").select("d1", "d2", "n_shingles", F.coalesce("g", "rep").alias("c"))
     out = every.select("doc_id", "n_shingles", "d1", "d2").join(named, ["d1", "d2", "n_shingles"], "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
