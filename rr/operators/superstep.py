@@ -116,7 +116,7 @@ def run_program(graph: Graph, program, *, max_iter: int | None = None, init: Dat
     """Run to a fixpoint, or until ``max_iter`` or ``stop``.
 
     init: id, val to start from (the program's own start elsewhere); seeds: ids to re-evaluate first (the program's
-    own first queue, or all vertices). mode 'sweep' re-evaluates every vertex in every step.
+    own first queue, or, for a given start, all vertices). mode 'sweep' re-evaluates every vertex in every step.
     """
     p = prepared or Prepared(graph, program)
     stop = stop or Stop()
@@ -125,7 +125,7 @@ def run_program(graph: Graph, program, *, max_iter: int | None = None, init: Dat
     if init is not None:
         state = state.join(init.select("id", F.col("val").alias("given")), "id", "left").withColumn("val", F.coalesce("given", "val")).drop("given")
     state = cut(state.select("id", "val", F.lit(False).alias("moved"), F.lit(0).cast("long").alias("read"), *program.carried), "state")
-    queue = None if mode == "sweep" else seeds if seeds is not None else program.first_queue(graph)
+    queue = None if mode == "sweep" else seeds if seeds is not None or init is not None else program.first_queue(graph)
     trace = []
     updated = p.n
     seen: list[int] = []
