@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from rr.llm.words import give_back
+
 MAX_GRAM = 5
 _LETTERS = re.compile(r"[^\W\d_]+").findall
 
@@ -85,7 +87,7 @@ class Reader(dict):
     """A model at work: maps words to rows of ``rows``. Known words come first; unseen ones are added as they are
     met, and forgotten together when ``LIMIT`` of them are held."""
 
-    LIMIT = 120_000
+    LIMIT = 60_000
 
     def __init__(self, model: Model):
         super().__init__(model.words)
@@ -123,7 +125,7 @@ class Reader(dict):
         return self.model.langs[best], float(p[best] / p.sum())
 
 
-def train(labelled: DataFrame, sample_docs: int = 8000, max_words: int = 120_000, max_grams: int = 150_000) -> Model:
+def train(labelled: DataFrame, sample_docs: int = 8000, max_words: int = 60_000, max_grams: int = 80_000) -> Model:
     """Fit on about ``sample_docs`` rows of (doc_id, text, lang); see the module's text for the bounds."""
     rows = labelled.where("doc_id is not null and text is not null and lang is not null")
     total = rows.count()
@@ -172,6 +174,8 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
                 part = batch.slice(at, 1000)
                 got = [m.predict(t) for t in part.column(at_text).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], [*part.schema.names, "lang_pred", "score"])
+        del m
+        give_back()
 
     from pyspark.sql.types import DoubleType, StringType, StructType
 

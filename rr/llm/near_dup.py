@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import batches, fold, mix, shingle_sets
+from rr.llm.words import batches, fold, give_back, mix, shingle_sets
 from rr.operators.components import star_components
 from rr.plans.lineage import cut, release
 
@@ -67,6 +67,7 @@ def _sketch(shingle: int):
                     digests.append((total[offsets[1:]] - total[offsets[:-1]]).view(np.int64))
                 arrays = [part.column(0), size, *digests, *(s.view(np.int64) for s in _signatures(sets, offsets))]
                 yield pa.RecordBatch.from_arrays([pa.array(x) if isinstance(x, np.ndarray) else x for x in arrays], ["doc_id", "n_shingles", "d1", "d2", *SIGNATURE])
+        give_back()
 
     return run
 

@@ -162,3 +162,16 @@ def batches(column, weight: int = 1 << 21) -> Iterator[tuple[int, int]]:
         end = max(at + 1, int(np.searchsorted(size, base + weight, "right")))
         yield at, min(end, n)
         at = min(end, n)
+
+
+def give_back() -> None:
+    """Return freed memory to the system at the end of a task, as Python workers live on for other stages."""
+    import ctypes
+    import gc
+    import sys
+
+    gc.collect()
+    if sys.platform == "linux":
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim is not None:
+            trim(0)
