@@ -1,14 +1,17 @@
 """Language-model scoring with a weighted backoff automaton.
 
-Counts come from all training documents. Words that make up at least ``table_share`` of the tokens are sent to
-the executors with their counts (at most 1 / table_share of them); counts of rarer words reach the documents
-that hold them by a join. The model itself has symbols for words of at least ``symbol_share``, one class for all
-others, the end, and the begin as context only. N-grams of up to ``order`` symbols that make up at least
-``gram_share`` of the tokens become states and arcs; shares, not caps, bound the model at any corpus size, as no
-more than 1 / share n-grams can reach them. An n-gram is counted only if its parts reached the share, so levels
-are exact. Probabilities are discounted relative frequencies; a state's failure arc leads to its longest suffix
-and carries the weight that makes every state's arcs sum to one. A text is scored in one left-to-right walk that
-carries the state; many texts are walked at once. A word of the class of others adds its share within that class.
+Every word is a symbol; so are the end of a text, and its begin as context only. The automaton's arcs are all
+n-grams of up to ``order`` symbols seen at least ``LEAST`` times in training documents, a count that doesn't depend
+on the corpus, so the model grows with it. An arc has its discounted relative frequency plus what the failure arc
+gives: a state's failure arc leads to its longest suffix and carries the discounted mass, so that every state's
+probabilities sum to one; below all is the add-0.1 unigram. :class:`Automaton` is this model in one process.
+
+At scale no process holds the model. Texts become blocks of word numbers. Level by level, each block sends its
+distinct n-grams whose two parts were kept, packed by a bucket of their context, with their training counts; a
+bucket sums the counts of all blocks, drops rare n-grams, weighs the failure arcs of its contexts and answers each
+block in the order asked. A block then holds exactly the arcs that its texts can take, and all its texts are walked
+at once. The number of
+buckets follows the size of the corpus, so that neither a bucket nor a block outgrows a task.
 
 Nulls: a null text is empty and scores its end alone; a null doc_id is a training row. Rows that repeat are each
 scored. Tokens are whole texts' words; without training rows all counts are zero.
@@ -16,6 +19,7 @@ scored. Tokens are whole texts' words; without training rows all counts are zero
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,12 +27,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import batches, fold, mix, word_hashes
-from rr.plans.lineage import cut, release
+from rr.llm.words import batches, fold, give_back, mix, word_hashes
+from rr.plans.lineage import cut
 
 END = int(mix(np.array([7], np.uint64), 9)[0])
+BEGIN = mix(np.array([8], np.uint64), 9)[0]
 ADD = 0.1
 DISCOUNT = 0.5
+#: An n-gram of two words or more is an arc if it was seen so often.
+LEAST = 2
+BLOCK_BYTES = 6 << 20
+LEAST_BUCKETS, BUCKET_TOKENS = 256, 2 << 20
 
 
 def _tokens(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -37,61 +46,6 @@ def _tokens(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return np.insert(h, o[1:], np.uint64(END)), o + np.arange(len(o))
 
 
-class _Tally:
-    """Counts of 64-bit keys in bounded memory: merged when many are held, emitted when merging doesn't help."""
-
-    def __init__(self, limit: int = 3_000_000):
-        self.parts: list[tuple[np.ndarray, np.ndarray]] = []
-        self.held, self.limit = 0, limit
-
-    def add(self, keys: np.ndarray) -> None:
-        if len(keys):
-            u, c = np.unique(keys, return_counts=True)
-            self.parts.append((u, c))
-            self.held += len(u)
-
-    def merged(self) -> tuple[np.ndarray, np.ndarray]:
-        if not self.parts:
-            return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        keys = np.concatenate([p[0] for p in self.parts])
-        order = np.argsort(keys, kind="stable")
-        keys = keys[order]
-        counts = np.concatenate([p[1] for p in self.parts])[order]
-        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-        return keys[first], np.add.reduceat(counts, first)
-
-    def drain(self, force: bool) -> Iterator[pa.RecordBatch]:
-        if self.held > self.limit or (force and self.parts):
-            u, c = self.merged()
-            if not force and len(u) < self.limit // 2:
-                self.parts, self.held = [(u, c)], len(u)
-                return
-            self.parts, self.held = [], 0
-            for at in range(0, len(u), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(u[at : at + 100_000].view(np.int64)), pa.array(c[at : at + 100_000].astype(np.int64))], ["k", "n"])
-
-
-def _texts(batch: pa.RecordBatch, column: int) -> Iterator[tuple[int, int, list[bytes]]]:
-    for a, b in batches(batch.column(column)):
-        yield a, b, [fold(t) for t in batch.column(column).slice(a, b - a).to_pylist()]
-
-
-def _tally(keys_of):
-    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tally = _Tally()
-        for batch in source:
-            for _, _, texts in _texts(batch, 0):
-                tally.add(keys_of(*_tokens(texts)))
-                yield from tally.drain(False)
-        yield from tally.drain(True)
-
-    return run
-
-
-def _counts(training: DataFrame, keys_of) -> DataFrame:
-    return training.select("text").mapInArrow(_tally(keys_of), "k long, n long").groupBy("k").agg(F.sum("n").alias("n"))
-
-
 def _find(sorted_keys: np.ndarray, keys: np.ndarray) -> np.ndarray:
     """Positions of keys in an ascending array, -1 where absent."""
     if not len(sorted_keys):
@@ -100,32 +54,6 @@ def _find(sorted_keys: np.ndarray, keys: np.ndarray) -> np.ndarray:
     return np.where(sorted_keys[at] == keys, at, -1)
 
 
-class Vocabulary:
-    """Hashes and counts of frequent words, and the symbols of the most frequent of them."""
-
-    def __init__(self, hashes: np.ndarray, counts: np.ndarray, symbol_least: int):
-        order = np.argsort(hashes)
-        self.hashes, self.counts = hashes[order], counts[order]
-        chosen = (self.counts >= symbol_least) & (self.hashes != np.uint64(END))
-        self.n_words = int(chosen.sum())
-        self.other, self.end, self.begin = self.n_words, self.n_words + 1, self.n_words + 2
-        self.size = self.n_words + 3
-        self.symbol = np.full(len(self.hashes), self.other, np.int64)
-        self.symbol[chosen] = np.arange(self.n_words)
-        self.symbol[self.hashes == np.uint64(END)] = self.end
-        self.symbol_counts = np.zeros(self.size, np.int64)
-        self.symbol_counts[: self.n_words] = self.counts[chosen]
-
-    def symbols(self, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Place in the table (-1: rare) and symbol of every token."""
-        at = _find(self.hashes, tokens)
-        sym = np.where(at >= 0, self.symbol[np.maximum(at, 0)] if len(self.symbol) else 0, self.other)
-        return at, np.where(tokens == np.uint64(END), self.end, sym)
-
-    def with_begin(self, sym: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        return np.insert(sym, offsets[:-1], self.begin)
-
-
 class Automaton:
     """States are contexts: 0 none, 1 + a one symbol, 1 + S + k the kept n-gram k of the levels above, in order."""
 
@@ -145,7 +73,7 @@ class Automaton:
         below_p, n_ctx, totals = unigram, size, context.astype(float)
         for i, (keys, counts) in enumerate(levels):
             ctx, sym = keys // size, keys % size
-            p = (counts - discount) / np.maximum(totals[ctx], 1)
+            own = (counts - discount) / np.maximum(totals[ctx], 1)
             if i == 0:
                 lower = unigram[sym]
                 self.fail.append(np.zeros(size, np.int64))
@@ -154,8 +82,9 @@ class Automaton:
                 suffix_ctx = prev % size if i == 1 else self._suffix(i - 1, np.arange(len(prev)))
                 self.fail.append(self.base[i - 1] + suffix_ctx)
                 lower = below_p[_find(prev, suffix_ctx[ctx] * size + sym)]
-            kept, freed = np.bincount(ctx, p, n_ctx), np.bincount(ctx, lower, n_ctx)
-            self.weight.append(np.log10(np.maximum(1 - kept, 1e-12) / np.maximum(1 - freed, 1e-12)))
+            left = 1 - np.bincount(ctx, own, n_ctx)
+            p = own + left[ctx] * lower
+            self.weight.append(np.log10(left))
             self.arc.append(np.log10(p))
             below_p, n_ctx, totals = p, len(keys), counts.astype(float)
         self.depth = len(levels)
@@ -241,108 +170,225 @@ def _walk_many(m: Automaton, sym: np.ndarray) -> np.ndarray:
     return out
 
 
-def _gram_keys(vocabulary: Vocabulary, levels: list[np.ndarray]):
-    """Keys of the n-grams one longer than ``levels`` whose two parts were kept; see Automaton for their form."""
+def _pair(context: np.ndarray, symbol: np.ndarray, order: int) -> np.ndarray:
+    """64-bit keys of n-grams of ``order`` symbols from their contexts' keys and last symbols."""
+    return mix(mix(context, 2 * order) ^ symbol, 2 * order + 1)
+
+
+def _pack(x: np.ndarray) -> bytes:
+    return pa.compress(x.tobytes(), codec="zstd", asbytes=True) if len(x) else b""
+
+
+def _unpack(packed: bytes, n: int, kind: type) -> np.ndarray:
+    return np.frombuffer(pa.decompress(packed, int(n) * np.dtype(kind).itemsize, codec="zstd") if n else b"", kind)
+
 
-    def keys_of(tokens: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        sym = vocabulary.with_begin(vocabulary.symbols(tokens)[1], offsets)
-        size = vocabulary.size
-        place, ok = sym, np.ones(len(sym), bool)  # n-gram that ends at each position, by level
-        for keys in levels:
-            k = np.full(len(sym), -1, np.int64)
-            live = ok[:-1] & (sym[1:] != vocabulary.begin)
-            at = np.flatnonzero(live)
-            k[at + 1] = _find(keys, place[at] * size + sym[at + 1])
-            place, ok = k, k >= 0
-        live = ok[:-1] & (sym[1:] != vocabulary.begin)
-        if levels:
-            live &= ok[1:]
-        at = np.flatnonzero(live)
-        return (place[at] * size + sym[at + 1]).astype(np.uint64)
+class _Asked:
+    """What a block asks at one level: contexts by bucket, and the distinct n-grams that go on from each.
 
-    return keys_of
+    names: keys of all possible contexts; at: the number, among them, of the context of every position that has a
+    live one; arc_at, arc_keys: context numbers and keys of the n-grams at the positions where one may be kept.
+    """
+
+    def __init__(self, names: np.ndarray, at: np.ndarray, arc_at: np.ndarray, arc_keys: np.ndarray, buckets: int):
+        used = np.zeros(len(names), bool)
+        used[at] = True
+        numbers = np.flatnonzero(used)
+        home = (names[numbers] % np.uint64(buckets)).astype(np.int64)
+        order = np.argsort(home, kind="stable")
+        rank = np.full(len(names), -1, np.int64)
+        rank[numbers[order]] = np.arange(len(order))
+        self.contexts, self.context_of, home = names[numbers[order]], rank[at], home[order]
+        u, first, inverse = np.unique(arc_keys, return_index=True, return_inverse=True)
+        own = rank[arc_at[first]]
+        order = np.argsort(own, kind="stable")
+        place = np.empty(len(u), np.int64)
+        place[order] = np.arange(len(u))
+        self.keys, self.of = u[order], place[inverse]
+        self.runs = np.bincount(own, minlength=len(self.contexts))
+        self.homes = np.unique(home)
+        self.ctx_cuts = np.append(np.searchsorted(home, self.homes), len(home))
+        self.arc_cuts = np.concatenate([[0], np.cumsum(self.runs)])[self.ctx_cuts]
+
+
+class _Block:
+    """A block's symbols, each text's begin in front, and what its n-grams were answered with, level by level."""
+
+    def __init__(self, row: dict, given: dict[tuple[int, int], dict], order: int, buckets: int, least: int):
+        self.ids, self.offsets, self.held = row["ids"], np.frombuffer(row["offsets"], np.int64), np.frombuffer(row["held"], np.bool_)
+        words = np.frombuffer(row["words"], np.uint64)
+        numbers = _unpack(row["tokens"], self.offsets[-1], np.int32)
+        self.names = np.append(words, BEGIN)
+        self.numbers = np.insert(numbers, self.offsets[:-1], len(words)).astype(np.int64)
+        self.starts = self.offsets[:-1] + np.arange(len(self.ids))
+        self.begin = self.numbers == len(words)
+        self.given, self.order, self.buckets, self.least = given, order, buckets, least
+
+    def levels(self) -> Iterator[tuple[int, np.ndarray, np.ndarray, _Asked, np.ndarray | None, np.ndarray | None, np.ndarray]]:
+        """Level, positions with a live context, those of them with a live n-gram, what is asked, counts of the
+        n-grams and mass of the contexts as answered (None and the end where the level hasn't been), and the counts
+        of the level below by position."""
+        names, numbers, seq = self.names, self.numbers, self.names[self.numbers]
+        size = len(seq)
+        below = np.zeros(size, np.int64)
+        for k in range(1, self.order + 1):
+            if k == 1:
+                live = arcs = np.arange(size)
+                asked = _Asked(names, numbers, np.arange(len(names)), names, self.buckets)
+                asked.of = asked.of[numbers]
+            else:
+                live = np.flatnonzero(~self.begin[1:] & (below[:-1] >= self.least)) + 1
+                arcs = live[below[live] >= self.least]  # an n-gram is kept only if both its parts are
+                keys = _pair(names[numbers[arcs - 1]], seq[arcs], k)
+                asked = _Asked(names, numbers[live - 1], numbers[arcs - 1], keys, self.buckets)
+            got = [self.given.get((k, home)) for home in asked.homes.tolist()]
+            if any(r is None for r in got):
+                yield k, live, arcs, asked, None, None, below
+                return
+            n = np.concatenate([np.zeros(0, np.int64), *(_unpack(r["counts"], held, np.int64) for r, held in zip(got, np.diff(asked.arc_cuts)))])[asked.of]
+            mass = None if k == 1 else np.concatenate([np.zeros(0), *(_unpack(r["mass"], held, float) for r, held in zip(got, np.diff(asked.ctx_cuts)))])[asked.context_of]
+            yield k, live, arcs, asked, n, mass, below
+            below = np.zeros(size, np.int64)
+            below[arcs] = n
+            names, numbers = asked.keys, np.zeros(size, np.int64)
+            numbers[arcs] = asked.of
+
+
+def _to_blocks(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """doc_id, text, held_out to blocks of texts: ids, offsets, distinct word hashes and the words' numbers."""
+    for batch in source:
+        for a, b in batches(batch.column(1), BLOCK_BYTES):
+            tokens, offsets = _tokens([fold(t) for t in batch.column(1).slice(a, b - a).to_pylist()])
+            words, numbers, often = np.unique(tokens, return_inverse=True, return_counts=True)
+            order = np.argsort(-often, kind="stable")  # small numbers for frequent words pack well
+            rank = np.empty(len(words), np.int32)
+            rank[order] = np.arange(len(words))
+            packed = _pack(rank[numbers])
+            held = batch.column(2).slice(a, b - a).to_numpy(zero_copy_only=False).astype(np.bool_)
+            sizes = np.diff(offsets)
+            cells = [uuid.uuid4().hex, int(sizes.sum()), int(sizes[~held].sum()), batch.column(0).slice(a, b - a).to_pylist(), offsets.astype(np.int64).tobytes(), held.tobytes(), words[order].tobytes(), packed]
+            yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(cells, (pa.string(), pa.int64(), pa.int64(), pa.list_(pa.int64()), *[pa.binary()] * 4))], ["block", "size", "known", "ids", "offsets", "held", "words", "tokens"])
+    give_back()
+
+
+BLOCK_SCHEMA = "block string, size long, known long, ids array<long>, offsets binary, held binary, words binary, tokens binary"
+ASK_SCHEMA = "block string, bucket int, contexts binary, runs binary, keys binary, counts binary"
+ANSWER_SCHEMA = "block string, bucket int, k int, kinds long, counts binary, mass binary"
+SCORE_SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double"
+
+
+def _given(answers: pa.Table) -> dict[tuple[int, int], dict]:
+    return {(r["k"], r["bucket"]): r for r in answers.to_pylist()}
+
+
+def _ask(level: int, buckets: int, least: int):
+    def run(blocks: pa.Table, answers: pa.Table) -> pa.Table:
+        """What a block asks at a level, given the answers at all levels below; counts are of training texts."""
+        row = blocks.to_pylist()[0]
+        block = _Block(row, _given(answers), level, buckets, least)
+        *_, (k, _, arcs, asked, _, _, _) = block.levels()
+        rows = []
+        if k == level:
+            train = np.repeat(~block.held, np.diff(block.offsets) + 1)
+            counts = np.bincount(asked.of[train[arcs]], minlength=len(asked.keys)).astype(np.int32)
+            runs = asked.runs.astype(np.int32)
+            for i, home in enumerate(asked.homes.tolist()):
+                own, to = slice(*asked.ctx_cuts[i : i + 2]), slice(*asked.arc_cuts[i : i + 2])
+                # words are their own contexts
+                named = (b"", b"") if k == 1 else (asked.contexts[own].tobytes(), _pack(runs[own]))
+                rows.append((row["block"], home, *named, asked.keys[to].tobytes(), _pack(counts[to])))
+        cells = zip(*rows) if rows else [()] * 6
+        return pa.table([pa.array(x, t) for x, t in zip(cells, (pa.string(), pa.int32(), *[pa.binary()] * 4))], ["block", "bucket", "contexts", "runs", "keys", "counts"])
+
+    return run
 
 
-_built: dict[str, Automaton] = {}
+def _ask_first(buckets: int, least: int):
+    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ask = _ask(1, buckets, least)
+        for batch in source:
+            for i in range(len(batch)):
+                yield from ask(pa.Table.from_batches([batch.slice(i, 1)]), pa.table({})).to_batches()
+        give_back()
+
+    return run
+
 
+def _answer(k: int, least: int):
+    def run(asked: pa.Table) -> pa.Table:
+        """Counts of a bucket's n-grams over all blocks (0: too rare), and its contexts' discounted mass."""
+        rows = asked.to_pylist()
+        keys = [np.frombuffer(r["keys"], np.uint64) for r in rows]
+        u, first, inverse = np.unique(np.concatenate(keys), return_index=True, return_inverse=True)
+        # exact in doubles up to 2**53
+        n = np.bincount(inverse, np.concatenate([_unpack(r["counts"], len(x), np.int32) for r, x in zip(rows, keys)]), len(u)).astype(np.int64)
+        kinds, masses = 0, [b""] * len(rows)
+        if k == 1:
+            kinds = int(np.count_nonzero(n[u != BEGIN]))
+        else:
+            n[n < least] = 0
+            named = [np.frombuffer(r["contexts"], np.uint64) for r in rows]
+            c, of = np.unique(np.concatenate(named), return_inverse=True)
+            own = np.repeat(of, np.concatenate([_unpack(r["runs"], len(x), np.int32) for r, x in zip(rows, named)]))[first]
+            mass = np.bincount(own, np.where(n > 0, n - DISCOUNT, 0.0), len(c))
+            masses = [_pack(x) for x in np.split(mass[of], np.cumsum([len(x) for x in named])[:-1])]
+        counts = [_pack(x) for x in np.split(n[inverse], np.cumsum([len(x) for x in keys])[:-1])]
+        cells = [[r["block"] for r in rows], [r["bucket"] for r in rows], [k] * len(rows), [kinds] + [0] * (len(rows) - 1), counts, masses]
+        return pa.table([pa.array(x, t) for x, t in zip(cells, (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.binary()))], ["block", "bucket", "k", "kinds", "counts", "mass"])
 
-def score_texts(docs: DataFrame, held_out, order: int = 3, table_share: float = 1e-6, symbol_share: float = 1e-5, gram_share: float = 1e-6) -> DataFrame:
+    return run
+
+
+def _score(order: int, buckets: int, least: int, total: int, distinct: int):
+    def run(blocks: pa.Table, answers: pa.Table) -> pa.Table:
+        """Walk a block's texts through the arcs that its n-grams were answered with."""
+        block = _Block(blocks.to_pylist()[0], _given(answers), order, buckets, least)
+        for k, live, arcs, _, n, mass, below in block.levels():
+            if k == 1:
+                p = (n + ADD) / (total + ADD * (distinct + 1))
+                p[block.begin] = 1.0
+                base, known = np.log10(p), (n > 0) & ~block.begin
+                continue
+            times = below[live - 1]  # of the context
+            fresh = (1 - mass / times) * p[live]
+            p[live] = fresh
+            p[arcs] += np.where(n > 0, n - DISCOUNT, 0.0) / below[arcs - 1]
+        sums = [np.add.reduceat(x, block.starts) for x in (known.astype(np.int64), base, np.log10(p))]
+        columns = [pa.array(block.ids, pa.int64()), pa.array(block.held), pa.array(np.diff(block.offsets)), *map(pa.array, sums)]
+        return pa.table(columns, ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
+
+    return run
+
+
+def _cut(df: DataFrame, name: str) -> DataFrame:
+    """``cut``, after which Spark deletes the shuffles behind the written table, so that levels don't pile up."""
+    conf, key = df.sparkSession.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = conf.get(key)
+    conf.set(key, "true")
+    try:
+        return cut(df, name)
+    finally:
+        conf.set(key, before)
+
+
+def score_texts(docs: DataFrame, held_out, order: int = 3, table_share: float = 0.0, symbol_share: float = 0.0, gram_share: float = 0.0) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row.
 
     ``held_out`` is a condition on doc_id; other rows are learned from. base_score is the add-0.1 unigram sum.
+    ``gram_share`` prunes a small model further, to n-grams of that share of all tokens; by default nothing is
+    pruned. ``table_share`` and ``symbol_share`` have no effect any more: every word is counted and is a symbol.
     """
-    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     docs = docs.withColumn("held_out", F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
-    training = docs.where(~F.col("held_out"))
-    counts = cut(_counts(training, lambda t, o: t), "counts")
-    total, distinct = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    least = lambda share: max(2, int(np.ceil(share * total)))
-    table = counts.where((F.col("n") >= least(table_share)) | (F.col("k") == F.lit(np.uint64(END).view(np.int64).item()))).toPandas()
-    vocabulary = Vocabulary(table["k"].to_numpy(np.int64).view(np.uint64), table["n"].to_numpy(np.int64), least(symbol_share))
-    n_docs = int(table.loc[table["k"] == np.uint64(END).view(np.int64), "n"].sum())
-    symbols = vocabulary.symbol_counts
-    symbols[vocabulary.end] = n_docs
-    symbols[vocabulary.other] = n_other = total - int(symbols.sum())
-    other_kinds = distinct - vocabulary.n_words - (n_docs > 0)
-    predicted = np.arange(vocabulary.size) != vocabulary.begin
-    unigram = np.where(predicted, (symbols + ADD) / (total + ADD * (vocabulary.size - 1)), 0.0)
-    context = symbols.copy()
-    context[vocabulary.begin], context[vocabulary.end] = n_docs, 0
-
-    levels: list[tuple[np.ndarray, np.ndarray]] = []
-    for _ in range(1, order):
-        found = _counts(training, _gram_keys(vocabulary, [k for k, _ in levels])).where(F.col("n") >= least(gram_share)).toPandas()
-        found = found.sort_values("k")
-        levels.append((found["k"].to_numpy(np.int64), found["n"].to_numpy(np.int64)))
-    model = Automaton(vocabulary.size, unigram, levels, context, vocabulary.begin)
-    sent = spark.sparkContext.broadcast((vocabulary, model))
-    norm = float(np.log10(total + ADD * (distinct + 1)))
-    other_norm = float(np.log10(n_other + ADD * (other_kinds + 1)))
-
-    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        v, m = sent.value
-        logs = np.log10(v.counts + ADD)
-        for batch in source:
-            for a, b, texts in _texts(batch, 1):
-                tokens, offsets = _tokens(texts)
-                at, sym = v.symbols(tokens)
-                inside = at >= 0
-                known_log = np.where(inside, logs[np.maximum(at, 0)], 0.0) if len(logs) else np.zeros(len(at))
-                each = [np.add.reduceat(x, offsets[:-1]) for x in (known_log, np.where(sym == v.other, known_log, 0.0), inside.astype(np.int64), (sym == v.other).astype(np.int64))]
-                begins = offsets[:-1] + np.arange(b - a)
-                walked = np.add.reduceat(_walk_many(m, v.with_begin(sym, offsets)), begins)
-                rare, ends = [], [0]
-                tf = []
-                for i in range(b - a):
-                    own = slice(offsets[i], offsets[i + 1])
-                    u, c = np.unique(tokens[own][~inside[own]], return_counts=True)
-                    rare.append(u)
-                    tf.append(c)
-                    ends.append(ends[-1] + len(u))
-                structs = pa.StructArray.from_arrays([pa.array(np.concatenate(rare).view(np.int64)), pa.array(np.concatenate(tf).astype(np.int64))], ["k", "tf"])
-                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), structs)
-                yield pa.RecordBatch.from_arrays(
-                    [*(batch.column(j).slice(a, b - a) for j in (0, 2, 3)), pa.array(np.diff(offsets)), *(pa.array(x) for x in each), pa.array(walked, pa.float64()), lists],
-                    ["doc_id", "held_out", "rid", "n_tokens", "table_log", "other_log", "table_known", "n_other", "walked", "rare"],
-                )
-
-    schema = "doc_id long, held_out boolean, rid long, n_tokens long, table_log double, other_log double, table_known long, n_other long, walked double, rare array<struct<k: long, tf: long>>"
-    keyed = docs.select("doc_id", "text", "held_out", F.xxhash64("doc_id", F.coalesce("text", F.lit(""))).alias("rid"))
-    marked = cut(keyed.mapInArrow(run, schema), "walked")
-    terms = marked.select("rid", F.explode("rare").alias("r")).select("rid", F.col("r.k").alias("k"), F.col("r.tf").alias("tf"))
-    terms = terms.join(counts, "k", "left")
-    terms = terms.select("rid", (F.col("tf") * F.log10(F.coalesce("n", F.lit(0)) + ADD)).alias("x"), F.when(F.col("n") > 0, F.col("tf")).otherwise(0).alias("known"), F.lit(0).alias("copies"))
-    ones = marked.select("rid", F.lit(0.0).alias("x"), F.lit(0).cast("long").alias("known"), F.lit(1).alias("copies"))
-    sums = terms.union(ones).groupBy("rid").agg(F.sum("x").alias("x"), F.sum("known").alias("known"), F.sum("copies").alias("copies"))
-    out = marked.drop("rare").join(sums, "rid")
-    rare_log = F.col("x") / F.col("copies")
-    return out.select(
-        "doc_id",
-        "held_out",
-        "n_tokens",
-        (F.col("table_known") + F.col("known") / F.col("copies")).cast("long").alias("n_known"),
-        F.lit(int(total)).cast("long").alias("train_tokens"),
-        (F.col("table_log") + rare_log - F.col("n_tokens") * F.lit(norm)).alias("base_score"),
-        (F.col("walked") + F.col("other_log") + rare_log - F.col("n_other") * F.lit(other_norm)).alias("score"),
-    )
+    blocks = cut(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA), "blocks")
+    total, size = blocks.agg(F.coalesce(F.sum("known"), F.lit(0)), F.coalesce(F.sum("size"), F.lit(0))).first()
+    buckets = max(LEAST_BUCKETS, size // BUCKET_TOKENS)
+    least = max(LEAST, int(np.ceil(gram_share * total)))
+    asked = blocks.mapInArrow(_ask_first(buckets, least), ASK_SCHEMA)
+    answers = _cut(asked.groupBy("bucket").applyInArrow(_answer(1, least), ANSWER_SCHEMA), "answers1")
+    distinct = answers.agg(F.coalesce(F.sum("kinds"), F.lit(0))).first()[0]
+    for k in range(2, order + 1):
+        asked = blocks.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_ask(k, buckets, least), ASK_SCHEMA)
+        answers = answers.union(_cut(asked.groupBy("bucket").applyInArrow(_answer(k, least), ANSWER_SCHEMA), f"answers{k}"))
+    scored = blocks.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_score(order, buckets, least, total, distinct), SCORE_SCHEMA)
+    return scored.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(int(total)).cast("long").alias("train_tokens"), "base_score", "score")

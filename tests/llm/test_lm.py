@@ -95,3 +95,30 @@ def test_model_beats_unigrams(spark):
     out = lm.score_texts(df, lambda i: langid.held_out(i, 10, 0)).where("held_out")
     score, base = out.selectExpr("sum(score)", "sum(base_score)").first()
     assert score > base
+
+
+def test_model_keeps_what_a_small_corpus_taught(spark):
+    """Scores are those of one automaton with every n-gram seen twice, however large the corpus around it is."""
+    texts = ["p q r s", "p q r s", "p q r t", "q r s p", "u v w", "u v w x"] + [f"a b {' '.join(f'c{i}_{j}' for j in range(40))}" for i in range(8000)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    got = {r.doc_id: r.score for r in lm.score_texts(df, lambda i: i == 3).collect()}
+    train = [[*t.split(), None] for i, t in enumerate(texts) if i != 3]
+    names = {w: i for i, w in enumerate(sorted({w for t in train for w in t if w}))}
+    end, begin, size = len(names), len(names) + 1, len(names) + 2
+    uni, bi, tri = Counter(), Counter(), Counter()
+    for t in train:
+        s = [begin, *(end if w is None else names[w] for w in t)]
+        uni.update(s[1:])
+        bi.update(zip(s, s[1:]))
+        tri.update(zip(s, s[1:], s[2:]))
+    total, kinds = sum(uni.values()), len(uni)
+    k2 = np.array(sorted(a * size + b for (a, b), n in bi.items() if n > 1))
+    at = {k: i for i, k in enumerate(k2.tolist())}
+    kept = {at[a * size + b] * size + c: n for (a, b, c), n in tri.items() if n > 1}
+    k3 = np.array(sorted(kept))
+    unigram = np.array([(uni[w] + 0.1) / (total + 0.1 * (kinds + 1)) if w != begin else 0 for w in range(size)])
+    context = np.array([uni[w] if w < end else len(train) if w == begin else 0 for w in range(size)])
+    m = lm.Automaton(size, unigram, [(k2, np.array([bi[k // size, k % size] for k in k2.tolist()])), (k3, np.array([kept[k] for k in k3.tolist()]))], context, begin)
+    for i in range(6):
+        assert got[i] == pytest.approx(m.walk([*(names[w] for w in texts[i].split()), end]))
+    assert got[0] > got[3]
