@@ -5,9 +5,10 @@ n-grams of its marked form ``<word>``: the longest known n-gram at each place is
 down to one. Words are runs of letters in lower case. The score is the posterior of the best language with
 each text's evidence taken as it stands, all languages equally likely beforehand.
 
-Training is bounded by parameters, whatever the corpus: about ``sample_docs`` labelled documents chosen by a
-hash of their id, at most ``max_words`` words and ``max_grams`` n-grams by count. Predictions cover every row
-and every whole text and use the text alone.
+Training is bounded by its sample, whatever the corpus: ``sample_docs`` labelled documents, dealt evenly to the
+languages and within each taken by a hash of the id; what a language with few documents leaves goes to the others.
+Every word and n-gram of the sample stays in the model, with its counts in all languages. Predictions cover every
+row and every whole text and use the text alone.
 
 Nulls and texts without a letter give ``und`` with score 0, as does a table without labelled rows. Null doc_ids
 are predicted but never trained on. Ties go to the language that sorts first. Repeated rows are each predicted.
@@ -125,25 +126,37 @@ class Reader(dict):
         return self.model.langs[best], float(p[best] / p.sum())
 
 
-def train(labelled: DataFrame, sample_docs: int = 8000, max_words: int = 60_000, max_grams: int = 80_000) -> Model:
+def _quotas(rows: dict[str, int], sample_docs: int) -> dict[str, int]:
+    """Documents of each language in the sample: as even as the languages' documents allow."""
+    out, left = {}, sample_docs
+    for i, (lang, n) in enumerate(sorted(rows.items(), key=lambda x: (x[1], x[0]))):
+        out[lang] = min(n, -(-left // (len(rows) - i)))
+        left -= out[lang]
+    return out
+
+
+def _sample(rows: DataFrame, sample_docs: int) -> DataFrame:
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    if sum(sizes.values()) <= sample_docs:
+        return rows
+    shares = [(x, int(n / sizes[x] * (1 << 30))) for x, n in _quotas(sizes, sample_docs).items()]
+    below = F.broadcast(rows.sparkSession.createDataFrame(shares, "lang string, below long"))
+    return rows.join(below, "lang").where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("below")).drop("below")
+
+
+def train(labelled: DataFrame, sample_docs: int = 8000) -> Model:
     """Fit on about ``sample_docs`` rows of (doc_id, text, lang); see the module's text for the bounds."""
-    rows = labelled.where("doc_id is not null and text is not null and lang is not null")
-    total = rows.count()
-    if total > sample_docs:
-        share = int(sample_docs / total * (1 << 30))
-        rows = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < share)
+    rows = _sample(labelled.where("doc_id is not null and text is not null and lang is not null").select("doc_id", "text", F.col("lang").cast("string").alias("lang")), sample_docs)
     words = rows.select("lang", "text").mapInArrow(_count_words, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     words = words.persist()
     grams = words.mapInArrow(_count_grams, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    known = words.where("n > 1").orderBy(F.desc("n"), "lang", "gram").limit(max_words).toPandas()
-    parts = grams.where("n > 1").orderBy(F.desc("n"), "lang", "gram").limit(max_grams).toPandas()
+    known, parts = words.toPandas(), grams.toPandas()  # as much as the sample holds
     sizes = {r["lang"]: r["n"] for r in words.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     words.unpersist()
     langs = sorted(sizes)
     if not langs:
         return Model([], {}, np.zeros((0, 0)), [{} for _ in range(MAX_GRAM + 1)], np.zeros((0, 0)))
     tokens = np.array([sizes[x] for x in langs], float)
-    known, parts = known[known["lang"].isin(langs)], parts[parts["lang"].isin(langs)]
 
     def table(frame, totals):
         keys = sorted(set(frame["gram"]))

@@ -42,3 +42,21 @@ def test_forgetting(docs, monkeypatch):
     monkeypatch.setattr(langid.Reader, "LIMIT", 10)
     small = langid.Reader(m)
     assert [whole.predict(t) for t in texts] == [small.predict(t) for t in texts]
+
+
+def test_the_whole_sample_is_learned(spark):
+    """Neither a large language nor a count takes a word or n-gram of another language out of the model."""
+    letters = lambda i: "".join(chr(97 + i // 26**j % 26) for j in range(4))
+    big = [" ".join(letters(i) + "q" for i in range(at, at + 1000)) for at in range(0, 70_000, 1000)]
+    rows = [(i, f"{t} {t} {t}", "en") for i, t in enumerate(big)] + [(1000, "zyzzy zyzzy ok once", "xx"), (1001, "aaaaq", "xx")]
+    m = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert len(m.words) == 70_000 + 3 and "once" in m.words and "<once" in m.grams[5]
+    en, xx = m.word_rows[m.words["aaaaq"]]
+    assert xx > m.word_rows[m.words["aaabq"]][1] and en == m.word_rows[m.words["aaabq"]][0]
+
+
+def test_sample_by_language(spark):
+    assert langid._quotas({"a": 100_000, "b": 10, "c": 5000}, 8000) == {"b": 10, "a": 3995, "c": 3995}
+    df = spark.range(20_000).selectExpr("id as doc_id", "'t' as text", "if(id % 100 = 0, 'b', 'a') as lang")
+    got = {r.lang: r["count"] for r in langid._sample(df, 1000).groupBy("lang").count().collect()}
+    assert got["b"] == 200 and abs(got["a"] - 800) < 150
