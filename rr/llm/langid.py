@@ -10,14 +10,17 @@ languages and within each taken by a hash of the id; what a language with few do
 Every word and n-gram of the sample stays in the model, with its counts in all languages. Predictions cover every
 row and every whole text and use the text alone.
 
+The model is arrays alone: ascending 64-bit hashes of words and n-grams and a row of log frequencies for each, so
+a worker holds a few dozen bytes an entry. Texts are read in blocks: the words of a block are hashed together, its
+distinct ones looked up once, and its unseen ones backed off once.
+
 Nulls and texts without a letter give ``und`` with score 0, as does a table without labelled rows. Null doc_ids
 are predicted but never trained on. Ties go to the language that sorts first. Repeated rows are each predicted.
+Other columns are carried along; ``lang_pred`` and ``score`` are replaced. Long texts are read piece by piece.
 """
 
 from __future__ import annotations
 
-import re
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,105 +28,173 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import give_back
+from rr.llm.words import give_back, hash_spans
 
 MAX_GRAM = 5
-_LETTERS = re.compile(r"[^\W\d_]+").findall
-
-
-def _count_words(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts: Counter = Counter()
-    for batch in source:
-        for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-            counts.update((lang, w) for w in _LETTERS(text.lower()))
-        if len(counts) > 500_000:
-            yield _counted(counts)
-            counts = Counter()
-    if counts:
-        yield _counted(counts)
-
+BLOCK_CHARS = 1 << 18
+OPEN, CLOSE = ord("<"), ord(">")
+_U = np.uint64
+_letters: list[np.ndarray] = []
+
+
+def _is_letter() -> np.ndarray:
+    """Whether each code point is a letter."""
+    if not _letters:
+        _letters.append(np.fromiter((chr(c).isalpha() for c in range(0x110000)), bool, 0x110000))
+    return _letters[0]
+
+
+def _points(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+
+
+def _blocks(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """Lower-case code points of some texts, starts and ends of their words, and the text of each word.
+
+    A text longer than a block is cut where it has no letter, so it may go on in the next block.
+    """
+    letter = _is_letter()
+    parts: list[np.ndarray] = []
+    owner: list[int] = []
+    size = 0
+
+    def emit():
+        a = np.concatenate([x for p in parts for x in (p, np.array([32], np.uint32))])
+        turn = np.diff(letter[np.minimum(a, 0x10FFFF)].view(np.int8), prepend=np.int8(0), append=np.int8(0))
+        starts, ends = np.flatnonzero(turn == 1), np.flatnonzero(turn == -1)
+        begin = np.cumsum([0] + [len(p) + 1 for p in parts[:-1]])
+        return a, starts, ends, np.asarray(owner)[np.searchsorted(begin, starts, "right") - 1]
+
+    for i, text in enumerate(texts):
+        if not text:
+            continue
+        a, at = _points(text.lower()), 0
+        while at < len(a):
+            end = min(len(a), at + BLOCK_CHARS)
+            while end < len(a) and letter[a[end]]:
+                end += 1
+            if size and size + end - at > BLOCK_CHARS:
+                yield emit()
+                parts, owner, size = [], [], 0
+            parts.append(a[at:end])
+            owner.append(i)
+            size += end - at
+            at = end
+    if parts:
+        yield emit()
+
+
+def _marked(a: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of ``<word>`` for every word, one after the other, and offsets."""
+    size = ends - starts + 2
+    offsets = np.concatenate([[0], np.cumsum(size)])
+    place = np.arange(offsets[-1]) - np.repeat(offsets[:-1], size)  # inside the marked word
+    out = a[np.minimum(np.repeat(starts, size) + place - 1, len(a) - 1)]  # the first and last are overwritten
+    out[offsets[:-1]] = OPEN
+    out[offsets[1:] - 1] = CLOSE
+    return out, offsets
+
+
+def _grams(points: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places in marked words at which a k-gram starts, and the k-grams' hashes."""
+    room = np.repeat(offsets[1:], np.diff(offsets)) - np.arange(len(points))
+    at = np.flatnonzero(room >= k)
+    return at, hash_spans(points, at, at + k)
+
+
+def _find(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Rows of hashes in an ascending array, -1 where absent."""
+    if not len(keys):
+        return np.full(len(wanted), -1, np.int64)
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return np.where(keys[at] == wanted, at, -1)
+
+
+def hash_of(text: str) -> int:
+    """The hash under which a word or n-gram is kept."""
+    a = _points(text)
+    return int(hash_spans(a, np.array([0]), np.array([len(a)]))[0])
 
-def _counted(counts: Counter) -> pa.RecordBatch:
-    keys = list(counts)
-    return pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys]), pa.array([k[1] for k in keys]), pa.array(list(counts.values()), pa.int64())], ["lang", "gram", "n"])
 
+class Model:
+    """Ascending hashes of words, and of n-grams by size, with log frequencies by language in rows."""
+
+    def __init__(self, langs: list[str], word_keys: np.ndarray, word_rows: np.ndarray, gram_keys: list[np.ndarray], gram_rows: list[np.ndarray]):
+        self.langs, self.word_keys, self.word_rows, self.gram_keys, self.gram_rows = langs, word_keys, word_rows, gram_keys, gram_rows
+
+    def backoff(self, points: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+        """Evidence of unseen marked words: the longest known n-gram at each place, at most as much as three of them."""
+        n, width = len(offsets) - 1, len(self.langs)
+        word = np.repeat(np.arange(n), np.diff(offsets))
+        open_ = np.ones(len(points), bool)
+        total, used = np.zeros((n, width)), np.zeros(n, np.int64)
+        for k in range(MAX_GRAM, 0, -1):
+            at, keys = _grams(points, offsets, k)
+            at, keys = at[open_[at]], keys[open_[at]]
+            row = _find(self.gram_keys[k], keys)
+            at, row = at[row >= 0], row[row >= 0]
+            open_[at] = False
+            used += np.bincount(word[at], minlength=n)
+            for j in range(width):
+                total[:, j] += np.bincount(word[at], self.gram_rows[k][row, j], n)
+        return total * np.minimum(1.0, 3.0 / np.maximum(used, 1))[:, None]
+
+    def evidence(self, a: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Log frequencies by language of a block's distinct words, and which of them each word is."""
+        keys, first, of = np.unique(hash_spans(a, starts, ends), return_index=True, return_inverse=True)
+        row = _find(self.word_keys, keys)
+        out = np.zeros((len(keys), len(self.langs)))
+        out[row >= 0] = self.word_rows[row[row >= 0]]
+        new = np.flatnonzero(row < 0)
+        if len(new):
+            out[new] = self.backoff(*_marked(a, starts[first[new]], ends[first[new]]))
+        return out, of
+
+    def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
+        """The language and score of every text."""
+        n, width = len(texts), len(self.langs)
+        total, words = np.zeros((n, width)), np.zeros(n, np.int64)
+        for a, starts, ends, text in _blocks(texts) if width else ():
+            if not len(starts):
+                continue
+            rows, of = self.evidence(a, starts, ends)
+            words += np.bincount(text, minlength=n)
+            for j in range(width):
+                total[:, j] += np.bincount(text, rows[of, j], n)
+        if not width:
+            return ["und"] * n, np.zeros(n)
+        p = np.exp(total - total.max(1, keepdims=True)) if n else total
+        best = p.argmax(1) if n else np.zeros(0, np.int64)
+        score = np.where(words > 0, p.max(1) / p.sum(1), 0.0) if n else np.zeros(0)
+        return [self.langs[b] if w else "und" for b, w in zip(best.tolist(), words.tolist())], score
+
+
+def _counts(langs: list[str]):
+    at = {x: i for i, x in enumerate(langs)}
 
-def _count_grams(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts: Counter = Counter()
-    for batch in source:
-        for lang, word, n in zip(*(batch.column(i).to_pylist() for i in range(3))):
-            marked = f"<{word}>"
-            for k in range(1, MAX_GRAM + 1):
-                for i in range(len(marked) - k + 1):
-                    counts[lang, marked[i : i + k]] += n
-        if len(counts) > 500_000:
-            yield _counted(counts)
-            counts = Counter()
-    if counts:
-        yield _counted(counts)
-
+    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows (size, key, lang, n) of the words (size 0) and n-grams of every language in a batch."""
+        for batch in source:
+            lang = np.array([at[x] for x in batch.column(0).to_pylist()], np.int64)
+            for a, starts, ends, text in _blocks(batch.column(1).to_pylist()):
+                if not len(starts):
+                    continue
+                # each language's distinct words once, with their counts
+                pair = np.stack([lang[text].astype(_U), hash_spans(a, starts, ends)], 1)
+                pair, first, n = np.unique(pair, axis=0, return_index=True, return_counts=True)
+                points, offsets = _marked(a, starts[first], ends[first])
+                word = np.repeat(np.arange(len(n)), np.diff(offsets))
+                out = [(0, pair[:, 1], pair[:, 0], n)]
+                for k in range(1, MAX_GRAM + 1):
+                    place, keys = _grams(points, offsets, k)
+                    both, of = np.unique(np.stack([pair[word[place], 0], keys], 1), axis=0, return_inverse=True)
+                    out.append((k, both[:, 1], both[:, 0], np.bincount(of.ravel(), n[word[place]], len(both))))
+                for k, keys, lg, times in out:
+                    cells = [np.full(len(keys), k, np.int32), np.ascontiguousarray(keys).view(np.int64), lg.astype(np.int32), times.astype(np.int64)]
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cells], ["size", "key", "lang", "n"])
+        give_back()
 
-class Model:
-    """Log frequencies of words and n-grams as rows of matrices; n-grams are found by size."""
-
-    def __init__(self, langs: list[str], words: dict[str, int], word_rows: np.ndarray, grams: list[dict[str, int]], gram_rows: np.ndarray):
-        self.langs, self.words, self.word_rows, self.grams, self.gram_rows = langs, words, word_rows, grams, gram_rows
-
-    def backoff(self, word: str) -> np.ndarray:
-        """Evidence of an unseen word: the longest known n-gram at each place, at most as much as three of them."""
-        marked = f"<{word}>"
-        n, grams, rows = len(marked), self.grams, []
-        for i in range(n):
-            for k in range(min(MAX_GRAM, n - i), 0, -1):
-                row = grams[k].get(marked[i : i + k])
-                if row is not None:
-                    rows.append(row)
-                    break
-        if not rows:
-            return np.zeros(len(self.langs))
-        return self.gram_rows[rows].sum(0) * min(1.0, 3.0 / len(rows))
-
-
-class Reader(dict):
-    """A model at work: maps words to rows of ``rows``. Known words come first; unseen ones are added as they are
-    met, and forgotten together when ``LIMIT`` of them are held."""
-
-    LIMIT = 60_000
-
-    def __init__(self, model: Model):
-        super().__init__(model.words)
-        self.model, self.known = model, len(model.words)
-        self.rows = np.zeros((self.known + 4096, len(model.langs)))
-        self.rows[: self.known] = model.word_rows
-        self.used = self.known
-
-    def __missing__(self, word: str) -> int:
-        if self.used == len(self.rows):
-            self.rows = np.concatenate([self.rows, np.zeros((min(len(self.rows), self.LIMIT), self.rows.shape[1]))])
-        at = self.used
-        self.rows[at] = self.model.backoff(word)
-        self.used += 1
-        if len(word) <= 64:
-            self[word] = at
-        return at
-
-    def evidence(self, word: str) -> np.ndarray:
-        """Log frequency of a word in each language."""
-        return self.rows[self[word]]
-
-    def predict(self, text: str | None) -> tuple[str, float]:
-        words = _LETTERS(text.lower()) if text else []
-        if not words or not self.model.langs:
-            return "und", 0.0
-        if self.used - self.known > self.LIMIT:
-            self.clear()
-            self.update(self.model.words)
-            self.used = self.known
-        at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        total = self.rows[at].sum(0)
-        p = np.exp(total - total.max())
-        best = int(p.argmax())
-        return self.model.langs[best], float(p[best] / p.sum())
+    return run
 
 
 def _quotas(rows: dict[str, int], sample_docs: int) -> dict[str, int]:
@@ -135,8 +206,7 @@ def _quotas(rows: dict[str, int], sample_docs: int) -> dict[str, int]:
     return out
 
 
-def _sample(rows: DataFrame, sample_docs: int) -> DataFrame:
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+def _sample(rows: DataFrame, sizes: dict[str, int], sample_docs: int) -> DataFrame:
     if sum(sizes.values()) <= sample_docs:
         return rows
     shares = [(x, int(n / sizes[x] * (1 << 30))) for x, n in _quotas(sizes, sample_docs).items()]
@@ -146,52 +216,46 @@ def _sample(rows: DataFrame, sample_docs: int) -> DataFrame:
 
 def train(labelled: DataFrame, sample_docs: int = 8000) -> Model:
     """Fit on about ``sample_docs`` rows of (doc_id, text, lang); see the module's text for the bounds."""
-    rows = _sample(labelled.where("doc_id is not null and text is not null and lang is not null").select("doc_id", "text", F.col("lang").cast("string").alias("lang")), sample_docs)
-    words = rows.select("lang", "text").mapInArrow(_count_words, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    words = words.persist()
-    grams = words.mapInArrow(_count_grams, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    known, parts = words.toPandas(), grams.toPandas()  # as much as the sample holds
-    sizes = {r["lang"]: r["n"] for r in words.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
-    words.unpersist()
+    rows = labelled.where("doc_id is not null and text is not null and lang is not null").select("doc_id", "text", F.col("lang").cast("string").alias("lang"))
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     langs = sorted(sizes)
+    none = Model([], np.zeros(0, _U), np.zeros((0, 0)), [np.zeros(0, _U)] * (MAX_GRAM + 1), [np.zeros((0, 0))] * (MAX_GRAM + 1))
     if not langs:
-        return Model([], {}, np.zeros((0, 0)), [{} for _ in range(MAX_GRAM + 1)], np.zeros((0, 0)))
-    tokens = np.array([sizes[x] for x in langs], float)
+        return none
+    counted = _sample(rows, sizes, sample_docs).select("lang", "text").mapInArrow(_counts(langs), "size int, key long, lang int, n long")
+    got = counted.groupBy("size", "key", "lang").agg(F.sum("n").alias("n")).toArrow()  # as much as the sample holds
+    size, key, lang, n = (got.column(c).to_numpy() for c in ("size", "key", "lang", "n"))
+    seen = np.unique(lang[size == 0])  # languages with a word
+    if not len(seen):
+        return none
 
-    def table(frame, totals):
-        keys = sorted(set(frame["gram"]))
-        of, at = {k: i for i, k in enumerate(keys)}, {x: i for i, x in enumerate(langs)}
-        counts = np.zeros((len(keys), len(langs)))
-        if len(frame):
-            counts[frame["gram"].map(of).to_numpy(), frame["lang"].map(at).to_numpy()] = frame["n"].to_numpy()
-        return of, np.log((counts + 0.5) / (totals + 0.5 * max(1, len(keys))))
+    def table(k: int) -> tuple[np.ndarray, np.ndarray]:
+        own = size == k
+        keys, of = np.unique(key[own].view(_U), return_inverse=True)
+        counts = np.zeros((len(keys), len(seen)))
+        counts[of, np.searchsorted(seen, lang[own])] = n[own]
+        return keys, np.log((counts + 0.5) / (counts.sum(0) + 0.5 * max(1, len(keys))))
 
-    words_at, word_rows = table(known, tokens)
-    grams_at, gram_rows = table(parts, tokens * 4)
-    by_size = [{k: i for k, i in grams_at.items() if len(k) == n} for n in range(MAX_GRAM + 1)]
-    return Model(langs, words_at, word_rows, by_size, gram_rows)
+    tables = [table(k) for k in range(MAX_GRAM + 1)]
+    return Model([langs[i] for i in seen.tolist()], *tables[0], [t[0] for t in tables], [t[1] for t in tables])
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """Every row of ``docs`` with lang_pred and score; columns of those names are replaced."""
-    spark = docs.sparkSession
-    sent = spark.sparkContext.broadcast(model)
+    from pyspark.sql.types import DoubleType, StringType, StructType
 
+    sent = docs.sparkSession.sparkContext.broadcast(model)
     keep = [c for c in docs.columns if c not in ("lang_pred", "score")]
     at_text = keep.index("text")
 
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = Reader(sent.value)
         for batch in source:
             for at in range(0, max(1, len(batch)), 1000):
                 part = batch.slice(at, 1000)
-                got = [m.predict(t) for t in part.column(at_text).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], [*part.schema.names, "lang_pred", "score"])
-        del m
+                langs, score = sent.value.predict(part.column(at_text).to_pylist())
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(langs, pa.string()), pa.array(score, pa.float64())], [*part.schema.names, "lang_pred", "score"])
         give_back()
 
-    from pyspark.sql.types import DoubleType, StringType, StructType
-
     rows = docs.select(*(F.col(f"`{c}`").cast("string").alias(c) if c == "text" else F.col(f"`{c}`") for c in keep))
     return rows.mapInArrow(run, StructType(list(rows.schema.fields)).add("lang_pred", StringType()).add("score", DoubleType()))
 

@@ -1,21 +1,23 @@
 """Near-duplicate groups by a multi-index Hamming join of MinHash signatures.
 
 A signature has CHUNKS x LANES symbols of 16 bits, each the low bits of one MinHash. Two sets of likeness J
-agree in a symbol with chance J. Signatures are split into CHUNKS chunks; if two differ in fewer than
-CHUNKS * (ERRORS + 1) symbols, some chunk holds at most ERRORS of the differences (pigeonhole), so they share
-a key made of that chunk with some ERRORS lanes left out. All pairs under that signature distance are thus
-met, and most above it too: at J = 0.8 a pair is missed with chance (1 - P(chunk agrees))**CHUNKS, under 4e-8,
-and far more seldom above.
+agree in a symbol with chance J. Signatures are split into CHUNKS chunks; if two differ in at most MAX_DISTANCE =
+CHUNKS * (ERRORS + 1) - 1 symbols, some chunk holds at most ERRORS of the differences (pigeonhole), so they share
+a key made of that chunk with some ERRORS lanes left out. All pairs within that signature distance, and no others,
+become candidates. A pair at a likeness of exactly 0.8 lies beyond it with a chance of 5.2e-7, one at 0.85 with 8e-10.
 
 Equal sets are folded first and only one representative of each takes part. Buckets never emit all their
-pairs: first every member is confirmed against its bucket's least id, and links become groups; then, where a
-bucket still holds several groups, the members outside its largest group are compared with the others. There,
+pairs: first every member is confirmed against its bucket's least representative, and links become groups; then,
+where a bucket still holds several groups, the members outside its largest group are compared with the others. There,
 parity bitmaps of the full sets bound their difference from below, and pairs that can't reach the likeness are never
 made: members of a large group of loose copies are ruled out without losing a link.
 Links are confirmed on the full shingle sets, computed from the texts of candidates alone.
 
 Nulls: a null text has the empty set. A null doc_id takes part in no link and has a null component. Repeated
-rows (equal ids, texts or both) are kept one by one and share a component with their likes.
+rows (equal ids, texts or both) are kept one by one and share a component with their likes. Rows that share an id
+are one document: it is linked by any of its texts, and all its rows have one component. An empty table gives an
+empty result. Texts of any length are read whole, in blocks of memory bounded but for one longest text. Other columns
+are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -31,7 +33,8 @@ from rr.llm.words import batches, fold, give_back, mix, shingle_sets
 from rr.operators.components import star_components
 from rr.plans.lineage import cut, release
 
-CHUNKS, LANES, ERRORS = 10, 4, 1
+CHUNKS, LANES, ERRORS = 14, 4, 1
+MAX_DISTANCE = CHUNKS * (ERRORS + 1) - 1
 MAX_SENT = 500_000  # ids that may be broadcast; beyond, texts are shuffled to them
 SIGNATURE = [f"s{i}" for i in range(CHUNKS)]
 _U = np.uint64
@@ -54,18 +57,22 @@ def _signatures(sets: np.ndarray, offsets: np.ndarray, longs: int = CHUNKS, lane
     return out
 
 
+def _digests(sets: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
+    """Two 64-bit sums over every text's set that make up its digest."""
+    out = []
+    for salt in (1, 2):
+        total = np.concatenate([np.zeros(1, _U), np.cumsum(mix(sets, salt), dtype=_U)])
+        out.append((total[offsets[1:]] - total[offsets[:-1]]).view(np.int64))
+    return out
+
+
 def _sketch(shingle: int):
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in source:
             for a, b in batches(batch.column(1)):
                 part = batch.slice(a, b - a)
                 sets, offsets = shingle_sets([fold(t) for t in part.column(1).to_pylist()], shingle)
-                size = np.diff(offsets)
-                digests = []
-                for salt in (1, 2):
-                    total = np.concatenate([[0], np.cumsum(mix(sets, salt))]).astype(_U)
-                    digests.append((total[offsets[1:]] - total[offsets[:-1]]).view(np.int64))
-                arrays = [part.column(0), size, *digests, *(s.view(np.int64) for s in _signatures(sets, offsets))]
+                arrays = [part.column(0), np.diff(offsets), *_digests(sets, offsets), *(s.view(np.int64) for s in _signatures(sets, offsets))]
                 yield pa.RecordBatch.from_arrays([pa.array(x) if isinstance(x, np.ndarray) else x for x in arrays], ["doc_id", "n_shingles", "d1", "d2", *SIGNATURE])
         give_back()
 
@@ -132,18 +139,43 @@ def _keys(reps: DataFrame) -> DataFrame:
     return reps.select("rep", F.explode(F.array(*keys)).alias("key"))
 
 
-def _texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """doc_id, text of the wanted ids, one row each. Ids are sent to the texts where they are few."""
-    if wanted.limit(MAX_SENT + 1).count() <= MAX_SENT:
-        wanted = F.broadcast(wanted)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return texts.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
+def sent(df: DataFrame) -> DataFrame:
+    """``df``, to be broadcast if it has few rows."""
+    return F.broadcast(df) if df.limit(MAX_SENT + 1).count() <= MAX_SENT else df
+
+
+def _same_set(shingle: int):
+    def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows (rep, text, d1, d2) whose text has the set of that digest."""
+        for batch in source:
+            for a, b in batches(batch.column(1)):
+                part = batch.slice(a, b - a)
+                sets, offsets = shingle_sets([fold(t) for t in part.column(1).to_pylist()], shingle)
+                d1, d2 = _digests(sets, offsets)
+                keep = (d1 == part.column(2).to_numpy()) & (d2 == part.column(3).to_numpy())
+                yield part.select(["rep", "text"]).filter(pa.array(keep))
+
+    return run
+
+
+def _texts(docs: DataFrame, wanted: DataFrame, reps: DataFrame, shingle: int, ambiguous: bool) -> DataFrame:
+    """rep, text of the wanted representatives, one row each, found by the least id that has their set.
+
+    Ids are sent to the texts where they are few. Where ids have several texts, the one with the set is taken.
+    """
+    homes = sent(cut(wanted.join(reps.select("rep", "home", "d1", "d2"), "rep"), "homes"))
+    texts = docs.select(F.col("doc_id").cast("long").alias("home"), F.col("text").cast("string").alias("text"))
+    found = texts.join(homes, "home").select("rep", "text", "d1", "d2")
+    if ambiguous:
+        found = found.mapInArrow(_same_set(shingle), "rep long, text string")
+    # written, so that a representative met by many others can be split by the joins that follow
+    return cut(found.groupBy("rep").agg(F.max("text").alias("text")), "texts")
 
 
 def _links(pairs: DataFrame, texts: DataFrame, shingle: int, percent: int) -> DataFrame:
     """Those of pairs (a, b) whose full sets reach the likeness."""
-    both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
-    both = both.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
+    both = pairs.join(texts.select(F.col("rep").alias("a"), F.col("text").alias("ta")), "a")
+    both = both.join(texts.select(F.col("rep").alias("b"), F.col("text").alias("tb")), "b")
     return cut(both.select("a", "b", "ta", "tb").mapInArrow(_confirm(shingle, percent), "a long, b long"), "links")
 
 
@@ -189,17 +221,28 @@ def _tied(groups: DataFrame, links: DataFrame) -> DataFrame:
     return cut(groups.union(ends).join(late, "g", "left").select("rep", F.coalesce("root", "g").alias("g")), "groups")
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_distance: int = 26) -> DataFrame:
+def _ids_of_several_sets(every: DataFrame) -> DataFrame:
+    """doc_ids whose rows have more than one set."""
+    one = F.struct("d1", "d2", "n_shingles")
+    kinds = every.where("doc_id is not null").groupBy("doc_id").agg(F.min(one).alias("lo"), F.max(one).alias("hi"))
+    return cut(kinds.where("lo <> hi").select("doc_id"), "several")
+
+
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_distance: int = MAX_DISTANCE) -> DataFrame:
     """doc_id, n_shingles, component_id and kept (the group's least id) for every row of ``docs``.
 
-    ``max_distance`` bounds the symbols in which candidates' signatures may differ, out of CHUNKS * LANES;
-    the default is over six deviations above the mean at a likeness of 0.8.
+    ``max_distance`` bounds the symbols in which candidates' signatures may differ, out of CHUNKS * LANES; the default
+    is all that the chunks guarantee.
     """
+    if max_distance > MAX_DISTANCE:
+        raise ValueError("the chunks don't guarantee so great a distance")
     docs = docs.select("doc_id", "text")
     every = cut(sketches(docs, shingle), "sketches")
+    several = _ids_of_several_sets(every)
+    ambiguous = several.limit(1).count() > 0
     usable = every.where("n_shingles > 0 and doc_id is not null")
-    reps = usable.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("rep"), *(F.first(s).alias(s) for s in SIGNATURE))
-    reps = cut(reps, "reps")
+    reps = usable.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("home"), *(F.first(s).alias(s) for s in SIGNATURE))
+    reps = cut(reps.withColumn("rep", F.monotonically_increasing_id()), "reps")  # numbered once, as written
     sized = reps.select("rep", "n_shingles", F.struct(*SIGNATURE).alias("sig"))
 
     keys = _keys(reps)
@@ -211,36 +254,41 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
         near = near.join(sized.select(F.col("rep").alias("b"), F.col("sig").alias("y"), F.col("n_shingles").alias("nb")), "b")
         return near.where(_sizes_fit("na", "nb", percent)).where(_differing("x", "y", SIGNATURE, 16) <= max_distance).select("a", "b")
 
-    pairs = close(shared.where("rep <> low").select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct()).persist()
-    texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()).persist()
+    pairs = cut(close(shared.where("rep <> low").select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct()), "pairs")
+    texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct(), reps, shingle, ambiguous)
     first = _links(pairs, texts, shingle, percent)
-    texts.unpersist()
-    pairs.unpersist()
+    release(texts, pairs)
+    if ambiguous:  # texts of one id belong together
+        own = usable.join(sent(several), "doc_id", "left_semi").join(reps.select("d1", "d2", "n_shingles", "rep"), ["d1", "d2", "n_shingles"]).select("doc_id", "rep")
+        first = first.union(own.join(own.groupBy("doc_id").agg(F.min("rep").alias("a")), "doc_id").where("a <> rep").select("a", F.col("rep").alias("b")))
     groups = cut(star_components(first, "a", "b").select(F.col("id").alias("rep"), F.col("component").alias("g")), "groups")
 
     # buckets that still hold several groups: members outside the largest against all of other groups
     tagged = shared.join(groups, "rep", "left").select("key", "rep", F.coalesce("g", "rep").alias("g"))
-    several = tagged.groupBy("key").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).where("lo <> hi").select("key")
-    tagged = cut(tagged.join(several, "key"), "open")
-    texts = _texts(docs, tagged.select(F.col("rep").alias("doc_id")).distinct()).persist()
-    bits = texts.select("doc_id", "text").mapInArrow(_parities(shingle), "rep long, " + ", ".join(f"{p} long" for p in PARITY))
-    full = sized.select("rep", F.col("n_shingles").alias("n")).join(bits, "rep").select("rep", "n", F.struct(*PARITY).alias("bits"))
+    mixed = tagged.groupBy("key").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).where("lo <> hi").select("key")
+    tagged = cut(tagged.join(mixed, "key"), "open")
+    texts = _texts(docs, tagged.select("rep").distinct(), reps, shingle, ambiguous)
+    bits = texts.select("rep", "text").mapInArrow(_parities(shingle), "rep long, " + ", ".join(f"{p} long" for p in PARITY))
+    full = cut(sized.select("rep", F.col("n_shingles").alias("n"), "sig").join(bits, "rep").select("rep", "n", "sig", F.struct(*PARITY).alias("bits")), "bits")
     sizes = tagged.groupBy("key", "g").agg(F.count("*").alias("k"))
     top = sizes.groupBy("key").agg(F.max_by("g", F.struct("k", "g")).alias("top"))
-    full = tagged.join(top, "key").join(full, "rep")
-    minor = full.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n").alias("na"), F.col("bits").alias("x"))
-    rest = full.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), "top", F.col("n").alias("nb"), F.col("bits").alias("y"))
+    whole = tagged.join(top, "key").join(full, "rep")
+    minor = whole.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n").alias("na"), F.col("bits").alias("x"), F.col("sig").alias("sx"))
+    rest = whole.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), "top", F.col("n").alias("nb"), F.col("bits").alias("y"), F.col("sig").alias("sy"))
     # a pair is made only if nothing rules it out
-    plausible = F.expr("ga <> gb and (gb = top or a < b)") & _sizes_fit("na", "nb", percent) & _may_reach(percent)
+    plausible = F.expr("ga <> gb and (gb = top or a < b)") & _sizes_fit("na", "nb", percent) & (_differing("sx", "sy", SIGNATURE, 16) <= max_distance) & _may_reach(percent)
     cross = minor.join(rest, (minor["key"] == rest["key"]) & plausible).select("a", "b").distinct()
     # least ids were compared with all of their bucket before
-    cross = cross.join(shared.select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct(), ["a", "b"], "left_anti").persist()
+    cross = cut(cross.join(shared.select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct(), ["a", "b"], "left_anti"), "cross")
     groups = _tied(groups, _links(cross, texts, shingle, percent))
-    cross.unpersist()
-    texts.unpersist()
-    release(shared, tagged)
-
-    named = reps.select("d1", "d2", "n_shingles", "rep").join(groups, "rep", "left").select("d1", "d2", "n_shingles", F.coalesce("g", "rep").alias("c"))
-    out = every.select("doc_id", "n_shingles", "d1", "d2").join(named, ["d1", "d2", "n_shingles"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    release(shared, tagged, texts, full, cross)
+
+    least = groups.join(reps.select("rep", "home"), "rep").groupBy("g").agg(F.min("home").alias("c"))
+    named = reps.select("d1", "d2", "n_shingles", "rep", "home").join(groups.join(least, "g").select("rep", "c"), "rep", "left")
+    out = every.select("doc_id", "n_shingles", "d1", "d2").join(named.select("d1", "d2", "n_shingles", F.coalesce("c", "home").alias("c")), ["d1", "d2", "n_shingles"], "left")
+    out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id")).alias("component_id"))
+    if ambiguous:
+        out = cut(out, "rows")
+        whole_id = out.join(sent(several), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("component_id").alias("least"))
+        out = out.join(sent(whole_id), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("least", "component_id").alias("component_id"))
+    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

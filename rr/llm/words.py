@@ -78,7 +78,8 @@ def _spans(inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(turn == 1), np.flatnonzero(turn == -1)
 
 
-def _hash_spans(a: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+def hash_spans(a: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hashes of stretches of an array of bytes or code points."""
     up, down = _powers(len(a) + 1)
     sums = np.empty(len(a) + 1, _U)
     sums[0] = 0
@@ -93,7 +94,7 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     for owners, parts in _blocks(texts):
         a = np.frombuffer(b"\n".join(parts), np.uint8)
         starts, ends = _spans(~_IS_SPACE[a])
-        hashes.append(_hash_spans(a, starts, ends))
+        hashes.append(hash_spans(a, starts, ends))
         begin = np.cumsum([0] + [len(p) + 1 for p in parts[:-1]])
         part = np.searchsorted(begin, starts, "right") - 1
         counts += np.bincount(np.asarray(owners)[part] + 1, minlength=len(counts))

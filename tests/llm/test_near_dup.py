@@ -59,3 +59,44 @@ def test_chains_and_templates(spark):
             at += 1
     r.shuffle(rows)
     check(spark.createDataFrame(rows, "doc_id long, text string"), 4)
+
+
+def test_ids_with_several_texts(spark):
+    """A document is linked by any of its texts, whichever is the least or greatest among them."""
+    base = [f"w{i}" for i in range(60)]
+    a, b, c = " ".join(base), " ".join(f"v{i}" for i in range(50)), " ".join(f"u{i}" for i in range(50))
+    rows = [(1, a), (1, b), (2, a + " more"), (3, b + " x"), (4, c), (5, c + " y"), (5, ""), (6, b), (6, c), (7, "alone here"), (7, "alone here"), (8, None), (8, "zz")]
+    for swap in (rows, rows[::-1]):
+        got = near_dup.near_duplicates(spark.createDataFrame(swap, "doc_id long, text string"), 4).collect()
+        assert len(got) == len(rows)
+        assert {r.doc_id: {x.component_id for x in got if x.doc_id == r.doc_id} for r in got} == {1: {1}, 2: {1}, 3: {1}, 4: {1}, 5: {1}, 6: {1}, 7: {7}, 8: {8}}
+
+
+def test_the_distance_is_guaranteed(spark):
+    """Every pair of signatures within the distance shares a key; recall at a likeness of 0.8 is as stated."""
+    import numpy as np
+
+    from rr.llm.words import shingle_sets
+
+    r = random.Random(9)
+    shared = 0
+    for _ in range(300):
+        x = [r.randrange(1 << 64) for _ in range(near_dup.CHUNKS)]
+        y = list(x)
+        for j in r.sample(range(near_dup.CHUNKS * near_dup.LANES), near_dup.MAX_DISTANCE):
+            y[j // 4] ^= r.randrange(1, 1 << 16) << 16 * (j % 4)
+        lane = 0xFFFF
+        shared += any(sum((p ^ q) >> 16 * k & lane != 0 for k in range(4)) <= near_dup.ERRORS for p, q in zip(x, y))
+    assert shared == 300
+    near = []
+    for n in range(400):  # 4-word sets of 90 shingles, 10 of each their own: likeness 0.8
+        words = [f"{n}w{i}" for i in range(93)]
+        other = words[:83] + [f"{n}z{i}" for i in range(10)]
+        sets, offsets = shingle_sets([" ".join(w).encode() for w in (words, other)], 4)
+        one, two = (set(sets[offsets[i] : offsets[i + 1]].tolist()) for i in (0, 1))
+        assert len(one & two) * 100 >= 80 * len(one | two)
+        apart = 0
+        for s in near_dup._signatures(sets, offsets):
+            apart += sum(int(s[0] ^ s[1]) >> 16 * k & 0xFFFF != 0 for k in range(4))
+        near.append(apart)
+    assert max(near) <= near_dup.MAX_DISTANCE and abs(np.mean(near) / 56 - 0.2) < 0.02
