@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rr.llm import langid, mixing, near_dup, piece_bpe, secrets
-from rr.plans.lineage import scratch_path
+from rr.plans.lineage import cut, scratch_path
 
 MODEL_PATH = _tokenizer_assets.path("piece_bpe_32k.model")
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -27,23 +27,28 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the document of least id of each group of five-word shingle sets at 0.8 or more, and rows without id."""
-    groups = near_dup.near_duplicates(docs)
+    """Keep the document of least id of each group of five-word shingle sets at 0.8 or more, and rows without id.
+
+    Of rows alike in id and text one stays; a document that has several texts keeps each of them once.
+    """
+    docs = docs.select(COLUMNS)
+    groups = cut(near_dup.near_duplicates(docs), "groups")
     gone = groups.where("not kept").select("doc_id").distinct()
-    once = docs.join(gone, "doc_id", "left_anti").select(COLUMNS)
-    # rows that repeat an id are one document: the same group, of which one row stays
-    return once.where("doc_id is not null").dropDuplicates(["doc_id"]).union(once.where("doc_id is null"))
+    once = docs.join(near_dup.sent(gone), "doc_id", "left_anti").select(COLUMNS)
+    again = cut(groups.where("kept and doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"), "again")
+    if not again.limit(1).count():
+        return once
+    again = near_dup.sent(again)
+    twice = once.join(again, "doc_id", "left_semi").select(COLUMNS).withColumn("address", F.sha2(F.coalesce("text", F.lit("")), 256))
+    return once.join(again, "doc_id", "left_anti").select(COLUMNS).union(twice.dropDuplicates(["doc_id", "address"]).select(COLUMNS))
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replace every secret in the texts by a mark; no row goes."""
     docs = docs.select(COLUMNS)
-    dirty = secrets.findings(docs, secrets.scan_unseen(docs)).where(F.size("found") > 0)
-    found = dirty.select("blob", "found").groupBy("blob").agg(F.first("found").alias("found"))
-    rows = secrets.address(docs).join(found, "blob", "left")
-    rows = rows.withColumn("clean", F.when(F.size("found") > 0, secrets.redact(F.col("text"), F.col("found"))).otherwise(F.col("text")))
-    n_chars = F.when(F.size("found") > 0, F.length("clean").cast("long")).otherwise(F.col("n_chars"))
-    return rows.select("doc_id", F.col("clean").alias("text"), "lang", "source", n_chars.alias("n_chars"))
+    rows = secrets.redacted(docs, cut(secrets.scan_unseen(docs), "ledger"))
+    n_chars = F.when(F.col("found").isNotNull(), F.length("text").cast("long")).otherwise(F.col("n_chars"))
+    return rows.withColumn("n_chars", n_chars).select(COLUMNS)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
