@@ -29,6 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from rr.llm.words import give_back, hash_spans
+from rr.plans.lineage import cut, release
 
 MAX_GRAM = 5
 BLOCK_CHARS = 1 << 18
@@ -223,20 +224,23 @@ def train(labelled: DataFrame, sample_docs: int = 8000) -> Model:
     if not langs:
         return none
     counted = _sample(rows, sizes, sample_docs).select("lang", "text").mapInArrow(_counts(langs), "size int, key long, lang int, n long")
-    got = counted.groupBy("size", "key", "lang").agg(F.sum("n").alias("n")).toArrow()  # as much as the sample holds
-    size, key, lang, n = (got.column(c).to_numpy() for c in ("size", "key", "lang", "n"))
-    seen = np.unique(lang[size == 0])  # languages with a word
+    counted = cut(counted.groupBy("size", "key", "lang").agg(F.sum("n").alias("n")), "grams")  # as much as the sample holds
+    seen = np.array(sorted(r["lang"] for r in counted.where("size = 0").select("lang").distinct().collect()), np.int64)  # languages with a word
     if not len(seen):
         return none
 
     def table(k: int) -> tuple[np.ndarray, np.ndarray]:
-        own = size == k
-        keys, of = np.unique(key[own].view(_U), return_inverse=True)
+        got = counted.where(F.col("size") == k).select("key", "lang", "n").toArrow()
+        key, lang, n = (got.column(c).to_numpy() for c in ("key", "lang", "n"))
+        keys, of = np.unique(key.view(_U), return_inverse=True)
         counts = np.zeros((len(keys), len(seen)))
-        counts[of, np.searchsorted(seen, lang[own])] = n[own]
-        return keys, np.log((counts + 0.5) / (counts.sum(0) + 0.5 * max(1, len(keys))))
+        counts[of, np.searchsorted(seen, lang)] = n
+        return keys, np.log((counts + 0.5) / (counts.sum(0) + 0.5 * max(1, len(keys)))).astype(np.float32)
 
     tables = [table(k) for k in range(MAX_GRAM + 1)]
+    release(counted)
+    pa.default_memory_pool().release_unused()
+    give_back()
     return Model([langs[i] for i in seen.tolist()], *tables[0], [t[0] for t in tables], [t[1] for t in tables])
 
 

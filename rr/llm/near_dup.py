@@ -3,8 +3,7 @@
 A signature has CHUNKS x LANES symbols of 16 bits, each the low bits of one MinHash. Two sets of likeness J
 agree in a symbol with chance J. Signatures are split into CHUNKS chunks; if two differ in at most MAX_DISTANCE =
 CHUNKS * (ERRORS + 1) - 1 symbols, some chunk holds at most ERRORS of the differences (pigeonhole), so they share
-a key made of that chunk with some ERRORS lanes left out. All pairs within that signature distance, and no others,
-become candidates. A pair at a likeness of exactly 0.8 lies beyond it with a chance of 5.2e-7, one at 0.85 with 8e-10.
+a key made of that chunk with some ERRORS lanes left out. All pairs within that signature distance become candidates. A pair at a likeness of exactly 0.8 lies beyond it with a chance of 5.2e-7, one at 0.85 with 8e-10.
 
 Equal sets are folded first and only one representative of each takes part. Buckets never emit all their
 pairs: first every member is confirmed against its bucket's least representative, and links become groups; then,
@@ -269,14 +268,14 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
     tagged = cut(tagged.join(mixed, "key"), "open")
     texts = _texts(docs, tagged.select("rep").distinct(), reps, shingle, ambiguous)
     bits = texts.select("rep", "text").mapInArrow(_parities(shingle), "rep long, " + ", ".join(f"{p} long" for p in PARITY))
-    full = cut(sized.select("rep", F.col("n_shingles").alias("n"), "sig").join(bits, "rep").select("rep", "n", "sig", F.struct(*PARITY).alias("bits")), "bits")
+    full = cut(sized.select("rep", F.col("n_shingles").alias("n")).join(bits, "rep").select("rep", "n", F.struct(*PARITY).alias("bits")), "bits")
     sizes = tagged.groupBy("key", "g").agg(F.count("*").alias("k"))
     top = sizes.groupBy("key").agg(F.max_by("g", F.struct("k", "g")).alias("top"))
     whole = tagged.join(top, "key").join(full, "rep")
-    minor = whole.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n").alias("na"), F.col("bits").alias("x"), F.col("sig").alias("sx"))
-    rest = whole.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), "top", F.col("n").alias("nb"), F.col("bits").alias("y"), F.col("sig").alias("sy"))
+    minor = whole.where("g <> top").select("key", F.col("rep").alias("a"), F.col("g").alias("ga"), F.col("n").alias("na"), F.col("bits").alias("x"))
+    rest = whole.select("key", F.col("rep").alias("b"), F.col("g").alias("gb"), "top", F.col("n").alias("nb"), F.col("bits").alias("y"))
     # a pair is made only if nothing rules it out
-    plausible = F.expr("ga <> gb and (gb = top or a < b)") & _sizes_fit("na", "nb", percent) & (_differing("sx", "sy", SIGNATURE, 16) <= max_distance) & _may_reach(percent)
+    plausible = F.expr("ga <> gb and (gb = top or a < b)") & _sizes_fit("na", "nb", percent) & _may_reach(percent)
     cross = minor.join(rest, (minor["key"] == rest["key"]) & plausible).select("a", "b").distinct()
     # least ids were compared with all of their bucket before
     cross = cut(cross.join(shared.select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct(), ["a", "b"], "left_anti"), "cross")
