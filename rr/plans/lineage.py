@@ -7,6 +7,7 @@ the driver's JVM ends, or earlier by :func:`release`.
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
@@ -49,6 +50,18 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+@contextlib.contextmanager
+def shuffles_deleted(spark: SparkSession):
+    """Spark deletes the shuffles behind a table written meanwhile as soon as it is written."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def release(*frames: DataFrame | None) -> None:
     """Delete the tables that :func:`cut` wrote for these frames; nothing may read them afterwards."""
     for df in frames:
