@@ -7,7 +7,10 @@ of words. A detection that lies inside another's interval is dropped if the othe
 or the same priority and a longer interval (an earlier rule wins exact ties). Base phrases are never dropped.
 
 The rules are made from families of licenses, their versions and the ways in which licenses are named, granted
-and linked (see ``build_rules``). Null texts are empty: no words, no labels, score 0. Words may be of any length.
+and linked (see ``build_rules``), and from key sentences of license texts. Null texts are empty: no words, no labels,
+score 0; a null doc_id is carried along. Words may be of any length. Repeated rows are each read. An empty table gives an
+empty result. Long texts take time in proportion to them and their matches. Other columns are ignored, whatever their
+names.
 """
 
 from __future__ import annotations
@@ -83,17 +86,55 @@ x11 xerox xfree86-1.1 xinetd xnet xpp xskat yppl-1.1 zed zend-2.0 zimbra-1.4""".
 CC_VERSIONS = ["1 0", "2 0", "2 5", "3 0", "4 0"]
 CC_PARTS = {"by": "attribution", "sa": "share ?alike", "nc": "non ?commercial", "nd": "no ?deriv(?:ative)?s?(?: works)?"}
 CC_KINDS = ["by", "by sa", "by nd", "by nc", "by nc sa", "by nc nd"]
-# Key sentences of widely used license texts.
+# Key sentences of widely used license texts and notices: label, pattern over normalised words, keyword.
 SENTENCES = [
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy", "hereby granted free of charge"),
+    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files", "hereby granted free of charge"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions", "permission notice shall be included"),
+    ("mit-0", "permission is hereby granted free of charge to any person obtaining a copy of this software .{1,200}? and to permit persons to whom the software is furnished to do so the software is provided", "hereby granted free of charge"),
     ("isc", "permission to use copy modify and or distribute this software for any purpose", "to use copy modify and"),
+    ("0bsd", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted the software is provided", "to use copy modify and"),
     ("bsd-3-clause", "neither the name of .{1,80}? may be used to endorse or promote products", "endorse or promote"),
+    ("bsd-4-clause", "all advertising materials mentioning features or use of this software must display the following acknowledgement", "all advertising materials"),
     ("bsd-2-clause", "redistribution and use in source and binary forms with or without modification", "source and binary forms"),
+    ("apache-2.0", "you may not use this file except in compliance with the license", "except in compliance with"),
+    ("apache-2.0", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis", "unless required by applicable law"),
+    ("apache-2.0", "grant of patent license subject to the terms and conditions of this license each contributor hereby grants", "grant of patent license"),
+    ("gpl-2.0", "gnu general public license as published by the free software foundation (?:either )?version 2(?: of the license)?", "free software foundation"),
+    ("gpl-3.0", "gnu general public license as published by the free software foundation (?:either )?version 3(?: of the license)?", "free software foundation"),
+    ("lgpl-2.1", "gnu lesser general public license as published by the free software foundation (?:either )?version 2 1(?: of the license)?", "free software foundation"),
+    ("lgpl-2.0", "gnu library general public license as published by the free software foundation (?:either )?version 2(?: of the license)?", "free software foundation"),
+    ("agpl-3.0", "gnu affero general public license as published by the free software foundation (?:either )?version 3(?: of the license)?", "free software foundation"),
+    ("gpl", "everyone is permitted to copy and distribute verbatim copies of this license document", "copy and distribute verbatim"),
+    ("gpl", "you should have received a copy of the gnu general public license along with this program", "you should have received a copy"),
+    ("lgpl", "you should have received a copy of the gnu (?:lesser|library) general public license", "you should have received a copy"),
+    ("agpl", "you should have received a copy of the gnu affero general public license", "you should have received a copy"),
+    ("gfdl", "permission is granted to copy distribute and or modify this document under the terms of the gnu free documentation license", "copy distribute and or modify this document"),
+    ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license v 2 0", "source code form"),
+    ("mpl-1.1", "the contents of this file are subject to the mozilla public license version 1 1", "contents of this file are subject"),
+    ("cddl", "the contents of this file are subject to the terms of the common development and distribution license", "contents of this file are subject"),
+    ("epl-2.0", "made available under the terms of the eclipse public license (?:v |version )?2 0", "made available under the terms"),
+    ("epl-1.0", "made available under the terms of the eclipse public license (?:v |version )?1 0", "made available under the terms"),
+    ("eupl-1.2", "licensed under the eupl version 1 2 or", "eupl"),
+    ("bsl-1.0", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software and accompanying documentation", "person or organization obtaining"),
+    ("artistic-2.0", "everyone is permitted to copy and distribute verbatim copies of this license document but changing it is not allowed", "copy and distribute verbatim"),
+    ("wtfpl", "you just do what the fuck you want to", "you just do what"),
     ("unlicense", "this is free and unencumbered software released into the public domain", "unencumbered software"),
+    ("unlicense", "anyone is free to copy modify publish use compile sell or distribute this software", "anyone is free to copy"),
     ("zlib", "this software is provided as is without any express or implied warranty in no event will the authors", "in no event will the authors"),
+    ("zlib", "altered source versions must be plainly marked as such", "altered source versions"),
+    ("beerware", "if we meet some day and you think this stuff is worth it you can buy me a beer", "you can buy me a beer"),
+    ("ofl-1.1", "this font software is licensed under the sil open font license version 1 1", "font software is licensed"),
+    ("openssl", "this product includes software developed by the openssl project", "openssl project"),
+    ("postgresql", "permission to use copy modify and distribute this software and its documentation for any purpose without fee and without a written agreement is hereby granted", "without a written agreement"),
+    ("python-2.0", "psf is making python available to licensee on an as is basis", "psf is making python"),
+    ("curl", "permission to use copy modify and distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice", "with or without fee is hereby granted"),
+    ("busl-1.1", "the licensor hereby grants you the right to copy modify create derivative works redistribute and make non production use", "non production use"),
+    ("sspl-1.0", "if you make the functionality of the program or a modified version available to third parties as a service", "available to third parties as a service"),
+    ("cc0-1.0", "to the extent possible under law .{1,120}? waived all copyright and related or neighboring rights", "to the extent possible under law"),
     ("public-domain", "(?:released|dedicated|placed) (?:in|in ?to|to) the public domain", "public domain"),
     ("cc0-1.0", "(?:cc0|cc zero|creative commons zero)(?: 1 0)?(?: universal)?", "zero"),
     ("cc0-1.0", "cc0(?: 1 0)?(?: universal)?", "cc0"),
+    ("proprietary", "this software is the confidential and proprietary information of", "confidential and proprietary"),
     ("proprietary", "all rights reserved", "all rights reserved"),
 ]
 
@@ -110,24 +151,25 @@ def build_rules() -> list[Rule]:
     """Hundreds of rules. Priorities: SPDX tag 5, key sentence 4, named version 2-3, grant 1, bare name 0."""
     rules = []
     for label, pattern, keyword in SENTENCES:
-        vague = label == "proprietary"
+        vague = pattern == "all rights reserved"
         rules.append(Rule(label, pattern, (keyword,), 0 if vague else 4, 0.3 if vague else 0.95))
-    spdx = ("spdx license identifier",)
+    spdx = "spdx license identifier"
     later = "(?: or (?:at your option )?(?:any )?later(?: version)?)?"
     for stem, name, keys, versions in FAMILIES:
         keys, tag = tuple(keys), stem.replace("-", " ")
         for v in versions:
             label = f"{stem}-{v.replace(' ', '.')}"
-            rules.append(Rule(label, rf"spdx license identifier {tag} {v}(?: only| or later)?", spdx, 5, 1.0))
+            rules.append(Rule(label, rf"{spdx} {tag} {v}(?: only| or later)?", (f"{spdx} {tag} {v}",), 5, 1.0))
             rules.append(Rule(label, rf"{name}(?: public)? (?:licen[cs]e )?(?:version |v ?)?{v}{later}", keys, 3, 0.95))
             if v.endswith(" 0"):
                 rules.append(Rule(label, rf"{name} licen[cs]e (?:version |v ?){v[:-2]}{later}", keys, 2, 0.9))
         if not versions:
-            rules.append(Rule(stem, rf"spdx license identifier {tag}", spdx, 5, 1.0))
+            rules.append(Rule(stem, f"{spdx} {tag}", (f"{spdx} {tag}",), 5, 1.0))
         rules.append(Rule(stem, rf"(?:under|by) (?:the )?(?:terms of the )?{name} licen[cs]e", keys, 1, 0.85))
         rules.append(Rule(stem, rf"{name} licen[cs]ed?", keys, 0, 0.7))
     for tag in TAGS:
-        rules.append(Rule(tag, "spdx license identifier " + tag.replace("-", " ").replace(".", " "), spdx, 5, 1.0))
+        whole = f"{spdx} {tag}".replace("-", " ").replace(".", " ")
+        rules.append(Rule(tag, whole, (whole,), 5, 1.0))
     for kind in CC_KINDS:
         label = "cc-" + kind.replace(" ", "-")
         long = "(?: and)? ".join(CC_PARTS[p] for p in kind.split())
@@ -206,9 +248,11 @@ def base_places(words: str) -> list[tuple[int, str]]:
     out = []
     padded = f" {words} "
     for phrase, label in BASE:
-        at = padded.find(f" {phrase} ")
+        at, word, counted = padded.find(f" {phrase} "), 0, 0
         while at >= 0:
-            out.append((padded.count(" ", 0, at), label))
+            word += padded.count(" ", counted, at)
+            counted = at
+            out.append((word, label))
             at = padded.find(f" {phrase} ", at + 1)
     return out
 

@@ -9,12 +9,13 @@ probabilities sum to one; below all is the add-0.1 unigram. :class:`Automaton` i
 At scale no process holds the model. Texts become blocks of word numbers. Level by level, each block sends its
 distinct n-grams whose two parts were kept, packed by a bucket of their context, with their training counts; a
 bucket sums the counts of all blocks, drops rare n-grams, weighs the failure arcs of its contexts and answers each
-block in the order asked. A block then holds exactly the arcs that its texts can take, and all its texts are walked
-at once. The number of
-buckets follows the size of the corpus, so that neither a bucket nor a block outgrows a task.
+block in the order asked. A block then builds the part of the automaton that its texts can reach and walks them through
+it, all at once, carrying a state for each. The number of buckets follows the size of the corpus, so that neither a bucket
+nor a block outgrows a task.
 
 Nulls: a null text is empty and scores its end alone; a null doc_id is a training row. Rows that repeat are each
-scored. Tokens are whole texts' words; without training rows all counts are zero.
+scored. Tokens are whole texts' words; without training rows all counts are zero. An empty table gives an empty result.
+A long text is a block of its own, whole; memory is in proportion to it. Other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rr.llm.words import batches, fold, give_back, mix, word_hashes
-from rr.plans.lineage import cut
+from rr.plans.lineage import cut, shuffles_deleted
 
 END = int(mix(np.array([7], np.uint64), 9)[0])
 BEGIN = mix(np.array([8], np.uint64), 9)[0]
@@ -38,6 +39,8 @@ DISCOUNT = 0.5
 LEAST = 2
 BLOCK_BYTES = 6 << 20
 LEAST_BUCKETS, BUCKET_TOKENS = 256, 2 << 20
+#: Symbols of one stretch of a walk.
+SEGMENT = 128
 
 
 def _tokens(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -55,119 +58,89 @@ def _find(sorted_keys: np.ndarray, keys: np.ndarray) -> np.ndarray:
 
 
 class Automaton:
-    """States are contexts: 0 none, 1 + a one symbol, 1 + S + k the kept n-gram k of the levels above, in order."""
-
-    def __init__(self, size: int, unigram: np.ndarray, levels: list[tuple[np.ndarray, np.ndarray]], context: np.ndarray, begin: int, discount: float = DISCOUNT):
-        """levels[i]: ascending keys ctx * size + symbol of (i + 2)-grams and their counts; ctx is a symbol or the
-        place of the (i + 1)-gram in the level below. context: how often each symbol is followed by something."""
-        self.size, self.begin = size, begin
-        self.root = np.log10(unigram, where=unigram > 0, out=np.full(size, -np.inf))
-        self.keys = [k for k, _ in levels]
-        self.base = [1]  # the first state of contexts of each length from 1
-        for k in self.keys:
-            self.base.append(self.base[-1] + (size if len(self.base) == 1 else len(self.keys[len(self.base) - 2])))
+    """States are contexts: 0 none, base[k] + i the i-th context of length k.
+
+    For contexts of length k from 1: ``keys`` ascending (context * size + symbol) of their arcs, ``arc`` the arcs' log10
+    probabilities, ``after`` the states they lead to, ``weight`` the log10 mass that a context's failure arc carries and
+    ``fail`` the state where that leads. ``root`` has the symbols' probabilities without context.
+    """
+
+    def __init__(self, size: int, begin: int, root: np.ndarray):
+        self.size, self.begin, self.root = size, begin, root
+        self.base = [0, 1]
+        self.keys: list[np.ndarray] = []
         self.arc: list[np.ndarray] = []
-        self.weight: list[np.ndarray] = []  # failure weights of contexts of each length from 1
-        self.fail: list[np.ndarray] = []  # their suffixes, as states
-        self.memo: dict[int, tuple[int, float]] = {}
-        below_p, n_ctx, totals = unigram, size, context.astype(float)
+        self.after: list[np.ndarray] = []
+        self.weight: list[np.ndarray] = []
+        self.fail: list[np.ndarray] = []
+
+    def grow(self, keys: np.ndarray, arc: np.ndarray, after: np.ndarray, weight: np.ndarray, fail: np.ndarray) -> None:
+        """Add the arcs of the contexts one longer."""
+        self.base.append(self.base[-1] + len(weight))
+        for to, x in zip((self.keys, self.arc, self.after, self.weight, self.fail), (keys, arc, after, weight, fail)):
+            to.append(x)
+
+    @staticmethod
+    def of(size: int, unigram: np.ndarray, levels: list[tuple[np.ndarray, np.ndarray]], context: np.ndarray, begin: int, discount: float = DISCOUNT) -> Automaton:
+        """A whole model from counts. levels[i]: ascending keys ctx * size + symbol of the (i + 2)-grams and their counts;
+        ctx is a symbol or the place of the (i + 1)-gram in the level below. context: how often each symbol goes on."""
+        m = Automaton(size, begin, np.log10(unigram, where=unigram > 0, out=np.full(size, -np.inf)))
+        p, total, places = unigram, context.astype(float), np.arange(size)
+        suffix = np.zeros(size, np.int64)  # of each context, as its place among those one shorter
         for i, (keys, counts) in enumerate(levels):
             ctx, sym = keys // size, keys % size
-            own = (counts - discount) / np.maximum(totals[ctx], 1)
-            if i == 0:
-                lower = unigram[sym]
-                self.fail.append(np.zeros(size, np.int64))
-            else:
-                prev = self.keys[i - 1]
-                suffix_ctx = prev % size if i == 1 else self._suffix(i - 1, np.arange(len(prev)))
-                self.fail.append(self.base[i - 1] + suffix_ctx)
-                lower = below_p[_find(prev, suffix_ctx[ctx] * size + sym)]
-            left = 1 - np.bincount(ctx, own, n_ctx)
-            p = own + left[ctx] * lower
-            self.weight.append(np.log10(left))
-            self.arc.append(np.log10(p))
-            below_p, n_ctx, totals = p, len(keys), counts.astype(float)
-        self.depth = len(levels)
-
-    def _suffix(self, level: int, places: np.ndarray) -> np.ndarray:
-        """Places, in the level below, of the n-grams at ``places`` of a level without their first symbol."""
-        keys = self.keys[level][places]
-        ctx, sym = keys // self.size, keys % self.size
-        shorter = self.keys[level - 1][ctx] % self.size if level == 1 else self._suffix(level - 1, ctx)
-        return _find(self.keys[level - 1], shorter * self.size + sym)
-
-    def step(self, state: int, symbol: int) -> tuple[int, float]:
-        """The state after a symbol and its log10 probability, failure arcs included."""
-        cost, s = 0.0, state
-        target = None
-        while s:
-            length = max(i for i, b in enumerate(self.base[: self.depth] or [1]) if s >= b) + 1
-            ctx = s - self.base[length - 1]
-            if length <= self.depth:
-                at = int(_find(self.keys[length - 1], np.array([ctx * self.size + symbol]))[0])
-                if at >= 0:
-                    if length < self.depth:
-                        target = self.base[length] + at
-                    else:  # the longest n-grams aren't contexts: go on in their suffix
-                        target = self._after(s, symbol) if target is None else target
-                    return target, cost + float(self.arc[length - 1][at])
-                cost += float(self.weight[length - 1][ctx])
-                s = int(self.fail[length - 1][ctx])
-            else:
-                s = 0
-        return 1 + symbol, cost + float(self.root[symbol])
-
-    def _after(self, state: int, symbol: int) -> int:
-        """The longest context that ends with ``symbol`` after the suffixes of a state of full length."""
-        s = state
-        while s:
-            length = max(i for i, b in enumerate(self.base[: self.depth]) if s >= b) + 1
-            ctx = s - self.base[length - 1]
-            if length < self.depth:
-                at = int(_find(self.keys[length - 1], np.array([ctx * self.size + symbol]))[0])
-                if at >= 0:
-                    return self.base[length] + at
-            s = int(self.fail[length - 1][ctx])
-        return 1 + symbol
-
-    def walk(self, symbols: list[int]) -> float:
-        """log10 probability of a text's symbols, the end among them."""
-        memo, width, state, total = self.memo, self.size, 1 + self.begin, 0.0
-        for w in symbols:
-            key = state * width + w
-            hit = memo.get(key)
-            if hit is None:
-                if len(memo) > 400_000:
-                    memo.clear()
-                hit = memo[key] = self.step(state, w)
-            state, p = hit
-            total += p
-        return total
-
-
-def _walk_many(m: Automaton, sym: np.ndarray) -> np.ndarray:
-    """log10 probability of every symbol of many texts, each opened by the begin symbol (which itself gets 0).
-
-    What ``walk`` does symbol by symbol: the state before a symbol is the longest kept n-gram that ends there, so
-    all states are known at once, and failure arcs are followed level by level by the symbols still without an arc.
-    """
-    n, size = len(sym), m.size
-    contexts = [np.concatenate([[-1], sym[:-1]])]  # by length: the context before each symbol, -1 where there is none
-    for keys in m.keys[:-1]:
-        ends = np.where(contexts[-1] >= 0, _find(keys, contexts[-1] * size + sym), -1)
-        ends[sym == m.begin] = -1
-        contexts.append(np.concatenate([[-1], ends[:-1]]))
-    out = np.zeros(n)
-    waiting = np.flatnonzero(sym != m.begin)
-    for keys, arc, weight, ctx in zip(m.keys[::-1], m.arc[::-1], m.weight[::-1], contexts[: m.depth][::-1]):
-        here = waiting[ctx[waiting] >= 0]
-        at = _find(keys, ctx[here] * size + sym[here])
-        out[here] += np.where(at >= 0, arc[np.maximum(at, 0)] if len(arc) else 0.0, weight[ctx[here]])
-        done = np.zeros(n, bool)
-        done[here[at >= 0]] = True
-        waiting = waiting[~done[waiting]]
-    out[waiting] += m.root[sym[waiting]]
-    return out
+            # an arc's suffix: from the suffix of its context on with the same symbol
+            below = sym if i == 0 else _find(levels[i - 1][0], suffix[ctx] * size + sym)
+            own = (counts - discount) / np.maximum(total[ctx], 1)
+            left = 1 - np.bincount(ctx, own, len(places))
+            p = own + left[ctx] * p[below]
+            last = i + 1 == len(levels)
+            after = m.base[i + 1] + below if last else m.base[i + 1] + len(places) + np.arange(len(keys))
+            m.grow(keys, np.log10(p), after, np.log10(left), m.base[i] + suffix if i else suffix)
+            total, places, suffix = counts.astype(float), np.arange(len(keys)), below
+        return m
+
+    def step(self, state: np.ndarray, symbol: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The states after a symbol each, and their log10 probabilities, failure arcs included."""
+        state, cost = state.copy(), np.zeros(len(state))
+        target = np.full(len(state), -1, np.int64)
+        for k in range(len(self.keys), 0, -1):  # failure arcs only lead to shorter contexts
+            here = np.flatnonzero((target < 0) & (state >= self.base[k]))
+            ctx = state[here] - self.base[k]
+            at = _find(self.keys[k - 1], ctx * self.size + symbol[here])
+            hit = at >= 0
+            target[here[hit]] = self.after[k - 1][at[hit]]
+            cost[here[hit]] += self.arc[k - 1][at[hit]]
+            on, ctx = here[~hit], ctx[~hit]
+            cost[on] += self.weight[k - 1][ctx]
+            state[on] = self.fail[k - 1][ctx]
+        rest = target < 0
+        target[rest] = 1 + symbol[rest]
+        cost[rest] += self.root[symbol[rest]]
+        return target, cost
+
+    def walk(self, symbols: np.ndarray, width: int = SEGMENT) -> np.ndarray:
+        """log10 probability of every symbol of many texts in a row, each opened by the begin symbol (which gets 0).
+
+        The row is cut into stretches that are walked together, left to right, each with its own state. A stretch first
+        takes the symbols before it, as many as the longest context has, which leaves it in the state that the whole row
+        would.
+        """
+        lead, n = len(self.keys), len(symbols)
+        rows = max(1, -(-n // width))
+        padded = np.full(lead + rows * width, self.begin, np.int64)
+        padded[lead : lead + n] = symbols
+        out = np.zeros((width, rows))
+        start = np.arange(rows) * width
+        state = np.zeros(rows, np.int64)
+        for t in range(lead + width):
+            sym = padded[start + t]
+            state, cost = self.step(state, sym)
+            opening = sym == self.begin
+            state[opening] = 1 + self.begin
+            if t >= lead:
+                out[t - lead] = np.where(opening, 0.0, cost)
+        return out.T.ravel()[:n]
 
 
 def _pair(context: np.ndarray, symbol: np.ndarray, order: int) -> np.ndarray:
@@ -339,21 +312,42 @@ def _answer(k: int, least: int):
     return run
 
 
+def _block_automaton(block: _Block, total: int, distinct: int) -> tuple[Automaton, np.ndarray, np.ndarray]:
+    """The part of the whole model's automaton that a block's texts can reach; the block's symbols; their counts."""
+    m = None
+    for k, live, arcs, asked, n, mass, _ in block.levels():
+        if k == 1:
+            size, sym = len(asked.keys), asked.of
+            count = np.zeros(size, np.int64)
+            count[sym] = n
+            seen = count[sym]
+            p = (count + ADD) / (total + ADD * (distinct + 1))
+            m = Automaton(size, int(sym[block.starts[0]]), np.log10(p))
+            place, suffix = sym, np.zeros(size, np.int64)  # of the n-gram that ends at each position; of each n-gram's suffix
+            continue
+        times = np.maximum(count, 1).astype(float)
+        left = np.ones(len(count))
+        left[place[live - 1]] = 1 - mass / times[place[live - 1]]
+        at, n = arcs[n > 0], n[n > 0]
+        keys, first, of = np.unique(place[at - 1] * size + sym[at], return_index=True, return_inverse=True)
+        ctx, below, count_k = keys // size, place[at[first]], n[first]
+        fail = suffix if k == 2 else m.base[k - 2] + suffix
+        p = (count_k - DISCOUNT) / times[ctx] + left[ctx] * p[below]
+        after = m.base[k - 1] + below if k == block.order else m.base[k - 1] + len(count) + np.arange(len(keys))
+        m.grow(keys, np.log10(p), after, np.log10(left), fail)
+        place_k = np.full(len(sym), -1, np.int64)
+        place_k[at] = of
+        count, place, suffix = count_k, place_k, below
+    return m, sym, seen
+
+
 def _score(order: int, buckets: int, least: int, total: int, distinct: int):
     def run(blocks: pa.Table, answers: pa.Table) -> pa.Table:
-        """Walk a block's texts through the arcs that its n-grams were answered with."""
+        """Walk a block's texts through the automaton of the arcs that its n-grams were answered with."""
         block = _Block(blocks.to_pylist()[0], _given(answers), order, buckets, least)
-        for k, live, arcs, _, n, mass, below in block.levels():
-            if k == 1:
-                p = (n + ADD) / (total + ADD * (distinct + 1))
-                p[block.begin] = 1.0
-                base, known = np.log10(p), (n > 0) & ~block.begin
-                continue
-            times = below[live - 1]  # of the context
-            fresh = (1 - mass / times) * p[live]
-            p[live] = fresh
-            p[arcs] += np.where(n > 0, n - DISCOUNT, 0.0) / below[arcs - 1]
-        sums = [np.add.reduceat(x, block.starts) for x in (known.astype(np.int64), base, np.log10(p))]
+        m, sym, seen = _block_automaton(block, total, distinct)
+        known, base = (seen > 0) & ~block.begin, np.where(block.begin, 0.0, m.root[sym])
+        sums = [np.add.reduceat(x, block.starts) for x in (known.astype(np.int64), base, m.walk(sym))]
         columns = [pa.array(block.ids, pa.int64()), pa.array(block.held), pa.array(np.diff(block.offsets)), *map(pa.array, sums)]
         return pa.table(columns, ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
@@ -361,29 +355,22 @@ def _score(order: int, buckets: int, least: int, total: int, distinct: int):
 
 
 def _cut(df: DataFrame, name: str) -> DataFrame:
-    """``cut``, after which Spark deletes the shuffles behind the written table, so that levels don't pile up."""
-    conf, key = df.sparkSession.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = conf.get(key)
-    conf.set(key, "true")
-    try:
+    """``cut``, after which the shuffles behind the written table go, so that levels don't pile up."""
+    with shuffles_deleted(df.sparkSession):
         return cut(df, name)
-    finally:
-        conf.set(key, before)
 
 
-def score_texts(docs: DataFrame, held_out, order: int = 3, table_share: float = 0.0, symbol_share: float = 0.0, gram_share: float = 0.0) -> DataFrame:
+def score_texts(docs: DataFrame, held_out, order: int = 3) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row.
 
     ``held_out`` is a condition on doc_id; other rows are learned from. base_score is the add-0.1 unigram sum.
-    ``gram_share`` prunes a small model further, to n-grams of that share of all tokens; by default nothing is
-    pruned. ``table_share`` and ``symbol_share`` have no effect any more: every word is counted and is a symbol.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     docs = docs.withColumn("held_out", F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
     blocks = cut(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA), "blocks")
     total, size = blocks.agg(F.coalesce(F.sum("known"), F.lit(0)), F.coalesce(F.sum("size"), F.lit(0))).first()
     buckets = max(LEAST_BUCKETS, size // BUCKET_TOKENS)
-    least = max(LEAST, int(np.ceil(gram_share * total)))
+    least = LEAST
     asked = blocks.mapInArrow(_ask_first(buckets, least), ASK_SCHEMA)
     answers = _cut(asked.groupBy("bucket").applyInArrow(_answer(1, least), ANSWER_SCHEMA), "answers1")
     distinct = answers.agg(F.coalesce(F.sum("kinds"), F.lit(0))).first()[0]

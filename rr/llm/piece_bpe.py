@@ -7,12 +7,15 @@ decided by merging the two pieces' characters once and kept in a table.
 
 No piece holds a space mark after another character, nor a character outside the alphabet, so a text falls
 into stretches that are encoded alone; frequent stretches are kept in a bounded table. Characters outside the
-alphabet become byte pieces. Null texts are taken as empty. Texts of any length take memory in proportion.
-The vocabulary has a fixed size; it is read on the driver and sent with the task.
+alphabet become byte pieces. The vocabulary has a fixed size; it is read on the driver and broadcast.
+
+Null texts are taken as empty; a null key is carried along. Texts of any length take memory in proportion. Repeated rows
+are each encoded. An empty table gives an empty result. Other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
+import hashlib
 import re
 from collections.abc import Iterator
 from functools import lru_cache
@@ -28,13 +31,14 @@ NORMAL, UNKNOWN, CONTROL, USER, BYTE, UNUSED = 1, 2, 3, 4, 6, 5
 
 @lru_cache(maxsize=4)
 def load(path: str) -> tuple:
-    """(pieces, scores, types, begin, end, add_prefix) of a model file."""
+    """(pieces, scores, types, begin, end, add_prefix, digest) of a model file."""
     import sentencepiece
     from sentencepiece import sentencepiece_model_pb2 as pb
 
-    proto = pb.ModelProto()
     with open(path, "rb") as f:
-        proto.ParseFromString(f.read())
+        raw = f.read()
+    proto = pb.ModelProto()
+    proto.ParseFromString(raw)
     spec = proto.normalizer_spec
     if proto.trainer_spec.model_type != 2 or spec.precompiled_charsmap or spec.remove_extra_whitespaces:
         raise ValueError("only BPE models with the identity normaliser are supported")
@@ -42,7 +46,7 @@ def load(path: str) -> tuple:
         raise ValueError("the model needs byte fallback and no user-defined or unused pieces")
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
     kept = [(p.piece, p.score, p.type) for p in proto.pieces]
-    return [x[0] for x in kept], [x[1] for x in kept], [x[2] for x in kept], sp.bos_id(), sp.eos_id(), bool(spec.add_dummy_prefix)
+    return [x[0] for x in kept], [x[1] for x in kept], [x[2] for x in kept], sp.bos_id(), sp.eos_id(), bool(spec.add_dummy_prefix), hashlib.sha256(raw).hexdigest()
 
 
 class PieceTable(dict):
@@ -51,7 +55,7 @@ class PieceTable(dict):
     def __init__(self, vocabulary: tuple):
         import ahocorasick
 
-        pieces, scores, types, self.begin, self.end, self.add_prefix = vocabulary
+        pieces, scores, types, self.begin, self.end, self.add_prefix, _ = vocabulary
         self.pieces = pieces
         self.ids = {p: i for i, (p, t) in enumerate(zip(pieces, types)) if t == NORMAL}
         self.score = {p: scores[i] for p, i in self.ids.items()}
@@ -179,25 +183,25 @@ class PieceTable(dict):
         return "".join(out)
 
 
-_ready: dict[int, PieceTable] = {}
+_ready: dict[str, PieceTable] = {}
 
 
 def _table(vocabulary: tuple) -> PieceTable:
-    key = hash((len(vocabulary[0]), vocabulary[0][-1], vocabulary[3]))
-    if key not in _ready:
+    """A worker's table of a vocabulary, told from others by its file's digest."""
+    if vocabulary[-1] not in _ready:
         _ready.clear()
-        _ready[key] = PieceTable(vocabulary)
-    return _ready[key]
+        _ready[vocabulary[-1]] = PieceTable(vocabulary)
+    return _ready[vocabulary[-1]]
 
 
 def tokenize(docs: DataFrame, model_path: str, text: str = "text", key: str = "doc_id") -> DataFrame:
     """key, ids (binary, little-endian 32-bit, with begin and end) and decoded (the text of those ids)."""
     import numpy as np
 
-    vocabulary = load(model_path)
+    sent = docs.sparkSession.sparkContext.broadcast(load(model_path))
 
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = _table(vocabulary)
+        table = _table(sent.value)
         for batch in source:
             for at in range(0, len(batch), 512):
                 part = batch.slice(at, 512)
@@ -212,10 +216,10 @@ def tokenize(docs: DataFrame, model_path: str, text: str = "text", key: str = "d
 
 def decode_ids(tokens: DataFrame, model_path: str, ids: str = "ids", key: str = "doc_id") -> DataFrame:
     """key and the text of an array column of ids; null gives an empty text."""
-    vocabulary = load(model_path)
+    sent = tokens.sparkSession.sparkContext.broadcast(load(model_path))
 
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = _table(vocabulary)
+        table = _table(sent.value)
         for batch in source:
             texts = [table.decode(x or []) for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], ["key", "text"])

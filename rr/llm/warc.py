@@ -1,14 +1,15 @@
 """A content-addressed WARC archive: payloads once by a verified digest, record headers apart, joined on reading.
 
 ``write_archive`` makes two tables under a path: ``payloads`` (digest, payload) with each distinct payload once,
-and ``headers`` with the exact header block of one WARC record a page. ``read_archive`` parses the header blocks
-and checks every stored payload against its digest; ``records`` rebuilds the bytes of the original records. A
+and ``headers`` with the exact header block of one WARC record a page. ``records`` rebuilds the bytes of the original
+records by a join; ``read_archive`` parses those and checks every payload against its digest. A
 record whose payload has ``least`` bytes or more and was seen with a smaller page_id is a revisit that refers to the
 record of the smallest; all others are responses. ``export`` writes the records as plain WARC files.
 
 Payloads are addressed by SHA-256, and reading fails if a stored payload does not have its digest. Null html is an
 empty payload; null urls have an empty target; a null page_id is written as such and never referred to. Repeated
-rows give repeated records.
+rows give repeated records. An empty table gives an empty archive. Long payloads are kept whole. Other columns are left
+out, whatever their names.
 """
 
 from __future__ import annotations
@@ -16,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from rr.plans.lineage import shuffles_deleted
+
 LEAST = 100
 EOL = "\r\n"
 
@@ -53,50 +56,57 @@ def _header(date: str):
 
 def write_archive(pages: DataFrame, path: str, least: int = LEAST, date: str = "2000-01-01T00:00:00Z") -> None:
     """Write a record for every row of ``pages`` (page_id, url, html) under ``path``."""
-    _described(pages, least).select("page_id", _header(date).alias("header")).write.parquet(f"{path}/headers")
-    body = F.encode(F.coalesce(F.col("html").cast("string"), F.lit("")), "UTF-8")
-    payloads = pages.select(F.sha2(body, 256).alias("digest"), body.alias("payload"))
-    once = payloads.withColumn("nth", F.row_number().over(Window.partitionBy("digest").orderBy("digest"))).where("nth = 1")
-    once.select("digest", "payload").write.parquet(f"{path}/payloads")
+    with shuffles_deleted(pages.sparkSession):
+        _described(pages, least).select("page_id", _header(date).alias("header")).write.parquet(f"{path}/headers")
+        body = F.encode(F.coalesce(F.col("html").cast("string"), F.lit("")), "UTF-8")
+        payloads = pages.select(F.sha2(body, 256).alias("digest"), body.alias("payload"))
+        once = payloads.withColumn("nth", F.row_number().over(Window.partitionBy("digest").orderBy("digest"))).where("nth = 1")
+        once.select("digest", "payload").write.parquet(f"{path}/payloads")
 
 
 def _field(name: str):
     return F.regexp_extract("header", rf"(?:^|\n){name}: ([^\r\n]*)\r\n", 1)
 
 
-def read_archive(spark, path: str) -> DataFrame:
-    """One row a record: page_id, payload_bytes, payload_digest, record_type, refers_to and the exact header.
+def _number(name: str):
+    return F.when(_field(name) != "", _field(name)).try_cast("long")
 
-    Fails if a stored payload isn't what its digest says, or if a record's payload is missing or of another size.
-    """
-    headers = spark.read.parquet(f"{path}/headers")
-    number = lambda c: F.when(c != "", F.regexp_extract(c, r"(\d+)", 1)).try_cast("long")
-    ident = F.regexp_extract(_field("WARC-Record-ID"), r"<urn:page:(-?\d+)>", 1)
-    refers = F.regexp_extract(_field("WARC-Refers-To"), r"<urn:page:(-?\d+)>", 1)
-    parsed = headers.select(
-        F.when(ident != "", ident).try_cast("long").alias("page_id"),
-        F.coalesce(number(_field("X-Payload-Length")), number(_field("Content-Length"))).alias("payload_bytes"),
-        F.regexp_extract(_field("WARC-Payload-Digest"), r"^sha256:([0-9a-f]{64})$", 1).alias("payload_digest"),
-        _field("WARC-Type").alias("record_type"),
-        F.when(refers != "", refers).try_cast("long").alias("refers_to"),
-        "header",
-    )
-    stored = spark.read.parquet(f"{path}/payloads")
-    right = F.when(F.sha2("payload", 256) == F.col("digest"), F.octet_length("payload").cast("long"))
-    sizes = stored.select(F.col("digest").alias("payload_digest"), F.coalesce(right, F.raise_error(F.lit("a stored payload doesn't match its digest")).cast("long")).alias("stored_bytes"))
-    joined = parsed.join(sizes, "payload_digest", "left")
-    fits = F.when(F.col("stored_bytes") == F.col("payload_bytes"), F.col("payload_bytes"))
-    checked = F.coalesce(fits, F.raise_error(F.lit("a record's payload is missing or of another size")).cast("long"))
-    return joined.select("page_id", checked.alias("payload_bytes"), "payload_digest", "record_type", "refers_to", "header")
+
+def _page(name: str):
+    urn = F.regexp_extract(_field(name), r"<urn:page:(-?\d+)>", 1)
+    return F.when(urn != "", urn).try_cast("long")
 
 
 def records(spark, path: str) -> DataFrame:
-    """page_id and the bytes of every record as first written: header block, payload if any, closing lines."""
-    rows = read_archive(spark, path)
-    body = spark.read.parquet(f"{path}/payloads").withColumnRenamed("digest", "payload_digest")
-    full = rows.where("record_type = 'response'").join(body, "payload_digest")
-    both = full.select("page_id", "header", "payload").union(rows.where("record_type = 'revisit'").select("page_id", "header", F.lit(b"")))
-    return both.select("page_id", F.concat(F.encode("header", "UTF-8"), F.col("payload"), F.lit(b"\r\n\r\n")).alias("record"))
+    """page_id, the bytes of every record as first written (header block, payload if any, closing lines) and the page's
+    payload, which a revisit's record doesn't hold."""
+    headers = spark.read.parquet(f"{path}/headers").withColumn("digest", F.regexp_extract(_field("WARC-Payload-Digest"), r"^sha256:([0-9a-f]{64})$", 1))
+    rows = headers.join(spark.read.parquet(f"{path}/payloads"), "digest", "left")
+    held = F.when(_field("WARC-Type") == "response", F.coalesce("payload", F.lit(b""))).otherwise(F.lit(b""))
+    return rows.select("page_id", F.concat(F.encode("header", "UTF-8"), held, F.lit(b"\r\n\r\n")).alias("record"), "payload")
+
+
+def read_archive(spark, path: str) -> DataFrame:
+    """One row a record: page_id, payload_bytes, payload_digest, record_type, refers_to and the exact header, read off the
+    rebuilt records.
+
+    Fails if a record's payload is missing, isn't what its digest says, or is of another size than the record states.
+    """
+    whole = records(spark, path)
+    text = F.decode("record", "UTF-8")
+    end = F.instr(text, EOL + EOL) + 3
+    rows = whole.select("record", "payload", F.substring(text, F.lit(1), end).alias("header"))
+    size = F.octet_length(F.encode("header", "UTF-8"))
+    rows = rows.select("header", "payload", F.expr("substring(record, octet_length(encode(header, 'UTF-8')) + 1)").alias("rest"), (F.octet_length("record") - size - 4).cast("long").alias("held"))
+    stated = F.regexp_extract(_field("WARC-Payload-Digest"), r"^sha256:([0-9a-f]{64})$", 1)
+    kind = _field("WARC-Type")
+    # a response brings its payload along; a revisit's is the one stored under its digest
+    body = F.when(kind == "response", F.expr("substring(rest, 1, cast(held as int))")).otherwise(F.col("payload"))
+    rows = rows.select("header", stated.alias("stated"), kind.alias("record_type"), _page("WARC-Record-ID").alias("page_id"), _page("WARC-Refers-To").alias("refers_to"), F.coalesce(_number("X-Payload-Length"), _number("Content-Length")).alias("length"), body.alias("body"))
+    rows = rows.withColumns({"digest": F.sha2("body", 256), "bytes": F.octet_length("body").cast("long")})
+    sound = F.col("digest").eqNullSafe(F.col("stated")) & F.col("bytes").eqNullSafe(F.col("length"))
+    checked = F.when(sound, F.col("bytes")).otherwise(F.raise_error(F.lit("a record's payload is missing or doesn't match its digest or size")).cast("long"))
+    return rows.select("page_id", checked.alias("payload_bytes"), F.col("digest").alias("payload_digest"), "record_type", "refers_to", "header")
 
 
 def export(spark, path: str, out: str, codec: str = "gzip") -> None:

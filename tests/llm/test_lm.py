@@ -23,7 +23,7 @@ def check(df):
         own = words(t)
         base = sum(math.log10((counts[w] + 0.1) / (n + 0.1 * (v + 1))) for w in own)
         want[i, out_of(i), len(own), sum(counts[w] > 0 for w in own), n, round(base, 4)] += 1
-    got = lm.score_texts(df, lambda i: langid.held_out(i, 10, 0), table_share=1e-3, symbol_share=2e-3, gram_share=1e-3).collect()
+    got = lm.score_texts(df, lambda i: langid.held_out(i, 10, 0)).collect()
     assert Counter((r.doc_id, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 4)) for r in got) == want
     assert all(r.score < 0 and math.isfinite(r.score) for r in got)
 
@@ -53,7 +53,16 @@ def toy():
     unigram = np.array([(uni[w] + 0.1) / (total + 0.5) if w != begin else 0 for w in range(size)])
     context = np.array([uni[w] for w in range(size)])
     context[begin], context[4] = len(texts), 0
-    return lm.Automaton(size, unigram, [(k2, c2), (k3, np.array([kept[k] for k in k3]))], context, begin), size, begin
+    return lm.Automaton.of(size, unigram, [(k2, c2), (k3, np.array([kept[k] for k in k3]))], context, begin), size, begin
+
+
+def one_step(m, state, symbol):
+    s, p = m.step(np.array([state]), np.array([symbol]))
+    return int(s[0]), float(p[0])
+
+
+def walked(m, symbols):
+    return float(m.walk(np.array([m.begin, *symbols])).sum())
 
 
 def test_automaton_is_a_distribution():
@@ -64,30 +73,73 @@ def test_automaton_is_a_distribution():
         if s in seen:
             continue
         seen.add(s)
-        steps = [m.step(s, w) for w in range(size) if w != begin]
+        steps = [one_step(m, s, w) for w in range(size) if w != begin]
         assert sum(10**p for _, p in steps) == pytest.approx(1)
         todo += [t for w, (t, _) in zip([w for w in range(size) if w != begin], steps) if w != 4]
     assert len(seen) > 6
 
 
-def test_walk_is_the_longest_context():
-    m, size, begin = toy()
-    walked = m.walk([0, 1, 2, 2, 4])
-    state, total = 1 + begin, 0.0
-    for w in [0, 1, 2, 2, 4]:
-        state, p = m.step(state, w)
-        total += p
-    assert walked == pytest.approx(total)
-    assert walked > m.walk([2, 1, 0, 2, 4])
-
-
-def test_many_walks_are_single_walks():
+def test_walks_together_are_single_steps():
     m, size, begin = toy()
     r = np.random.default_rng(2)
-    texts = [[*r.integers(0, 4, r.integers(0, 9)).tolist(), 4] for _ in range(300)]
+    texts = [[*r.integers(0, 4, r.integers(0, 30)).tolist(), 4] for _ in range(200)]
     flat = np.array([s for t in texts for s in [begin, *t]])
-    starts = np.cumsum([0] + [len(t) + 1 for t in texts[:-1]])
-    assert np.add.reduceat(lm._walk_many(m, flat), starts) == pytest.approx([m.walk(t) for t in texts])
+    want = []
+    for t in texts:
+        state = 1 + begin
+        want.append(0.0)
+        for w in t:
+            state, p = one_step(m, state, w)
+            want.append(p)
+    for width in (1, 2, 7, 128, 10_000):
+        assert m.walk(flat, width) == pytest.approx(want)
+    assert walked(m, [0, 1, 2, 2, 4]) > walked(m, [2, 1, 0, 2, 4])
+
+
+def plain_model(texts, order=3):
+    """A function from words to their log10 probability, by the recursion over counts in dictionaries."""
+    grams = [Counter() for _ in range(order + 1)]
+    for t in texts:
+        s = ["<begin>", *t]
+        for k in range(1, order + 1):
+            grams[k].update(tuple(s[i : i + k]) for i in range(len(s) - k + 1))
+    total = sum(n for g, n in grams[1].items() if g != ("<begin>",))
+    kinds = len([g for g in grams[1] if g != ("<begin>",)])
+    kept = [None, grams[1]]
+    mass = [None]
+    for k in range(2, order + 1):
+        kept.append({g: n for g, n in grams[k].items() if n > 1 and (k == 2 or (g[:-1] in kept[k - 1] and g[1:] in kept[k - 1])) and (k > 2 or (grams[1][g[:1]] > 1 and grams[1][g[1:]] > 1))})
+        of = Counter()
+        for g, n in kept[k].items():
+            of[g[:-1]] += n - 0.5
+        mass.append(of)
+
+    def prob(context, w):
+        if not context:
+            return (grams[1][(w,)] + 0.1) / (total + 0.1 * (kinds + 1))
+        k = len(context) + 1
+        lower = prob(context[1:], w)
+        if k > 2 and context not in kept[k - 1] or k == 2 and not grams[1][context]:
+            return lower
+        times = (kept[k - 1] if k > 2 else grams[1])[context]
+        return max(kept[k].get((*context, w), 0.5) - 0.5, 0) / times + (1 - mass[k - 1][context] / times) * lower
+
+    def score(t):
+        s = ["<begin>", *t]
+        return sum(math.log10(prob(tuple(s[max(0, i - order + 1) : i]), s[i])) for i in range(1, len(s)))
+
+    return score
+
+
+def test_scores_are_the_plain_recursion(docs, messy):
+    out_of = lambda i: i is not None and zlib.crc32(str(i).encode()) % 10 == 0
+    for df in (docs, messy):
+        rows = [(r.doc_id, r.text) for r in df.select("doc_id", "text").collect()]
+        score = plain_model([words(t) for i, t in rows if not out_of(i)])
+        want = sorted((str(i), round(score(words(t)), 3)) for i, t in rows)
+        got = lm.score_texts(df, lambda i: langid.held_out(i, 10, 0)).collect()
+        assert [x[0] for x in want] == [x[0] for x in sorted((str(r.doc_id), round(r.score, 3)) for r in got)]
+        assert [x[1] for x in want] == pytest.approx([x[1] for x in sorted((str(r.doc_id), round(r.score, 3)) for r in got)], abs=2e-3)
 
 
 def test_model_beats_unigrams(spark):
@@ -118,7 +170,7 @@ def test_model_keeps_what_a_small_corpus_taught(spark):
     k3 = np.array(sorted(kept))
     unigram = np.array([(uni[w] + 0.1) / (total + 0.1 * (kinds + 1)) if w != begin else 0 for w in range(size)])
     context = np.array([uni[w] if w < end else len(train) if w == begin else 0 for w in range(size)])
-    m = lm.Automaton(size, unigram, [(k2, np.array([bi[k // size, k % size] for k in k2.tolist()])), (k3, np.array([kept[k] for k in k3.tolist()]))], context, begin)
+    m = lm.Automaton.of(size, unigram, [(k2, np.array([bi[k // size, k % size] for k in k2.tolist()])), (k3, np.array([kept[k] for k in k3.tolist()]))], context, begin)
     for i in range(6):
-        assert got[i] == pytest.approx(m.walk([*(names[w] for w in texts[i].split()), end]))
+        assert got[i] == pytest.approx(walked(m, [*(names[w] for w in texts[i].split()), end]))
     assert got[0] > got[3]

@@ -43,3 +43,11 @@ def test_rows(spark, messy, nothing, docs, sf):
     assert (q.n_tokens, q.ids_sha256) == (len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest())
     back = piece_bpe.decode_ids(spark.createDataFrame([(1, [1, 264, 13, 2]), (2, None)], "doc_id long, ids array<int>"), PATH)
     assert {r.doc_id: r.text for r in back.collect()} == {1: SP.decode([1, 264, 13, 2]), 2: ""}
+
+
+def test_vocabularies_are_told_apart():
+    """Two vocabularies alike in size, last piece and marks don't share a worker's table."""
+    pieces, scores, types, *rest, digest = piece_bpe.load(PATH)
+    other = [*pieces[:-2], pieces[-2] + "zq", pieces[-1]]
+    one, two = piece_bpe._table((pieces, scores, types, *rest, digest)), piece_bpe._table((other, scores, types, *rest, "x"))
+    assert one is not two and two.pieces[-2] != one.pieces[-2] and piece_bpe._table((other, scores, types, *rest, "x")) is two
