@@ -6,8 +6,8 @@ CHUNKS * (ERRORS + 1) - 1 symbols, some chunk holds at most ERRORS of the differ
 a key made of that chunk with some ERRORS lanes left out. All pairs within that signature distance become candidates. A pair at a likeness of exactly 0.8 lies beyond it with a chance of 5.2e-7, one at 0.85 with 8e-10.
 
 Equal sets are folded first and only one representative of each takes part. Buckets never emit all their
-pairs: first every member is confirmed against its bucket's least representative, and links become groups; then,
-where a bucket still holds several groups, the members outside its largest group are compared with the others. There,
+pairs: first every member is confirmed against its bucket's least representative, then members outside a bucket's largest
+group against one or two others of that group, and links become groups; then, where a bucket still holds several groups, the members outside its largest group are compared with the others. There,
 parity bitmaps of the full sets bound their difference from below, and pairs that can't reach the likeness are never
 made: members of a large group of loose copies are ruled out without losing a link.
 Links are confirmed on the full shingle sets, computed from the texts of candidates alone.
@@ -35,6 +35,7 @@ from rr.plans.lineage import cut, release
 CHUNKS, LANES, ERRORS = 14, 4, 1
 MAX_DISTANCE = CHUNKS * (ERRORS + 1) - 1
 MAX_SENT = 500_000  # ids that may be broadcast; beyond, texts are shuffled to them
+PIVOTS = 2
 SIGNATURE = [f"s{i}" for i in range(CHUNKS)]
 _U = np.uint64
 
@@ -220,6 +221,13 @@ def _tied(groups: DataFrame, links: DataFrame) -> DataFrame:
     return cut(groups.union(ends).join(late, "g", "left").select("rep", F.coalesce("root", "g").alias("g")), "groups")
 
 
+def _mixed(shared: DataFrame, groups: DataFrame) -> DataFrame:
+    """key, rep, g of the buckets whose members are not all of one group."""
+    tagged = shared.join(groups, "rep", "left").select("key", "rep", F.coalesce("g", "rep").alias("g"))
+    mixed = tagged.groupBy("key").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).where("lo <> hi").select("key")
+    return tagged.join(mixed, "key")
+
+
 def _ids_of_several_sets(every: DataFrame) -> DataFrame:
     """doc_ids whose rows have more than one set."""
     one = F.struct("d1", "d2", "n_shingles")
@@ -241,7 +249,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
     ambiguous = several.limit(1).count() > 0
     usable = every.where("n_shingles > 0 and doc_id is not null")
     reps = usable.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("home"), *(F.first(s).alias(s) for s in SIGNATURE))
-    reps = cut(reps.withColumn("rep", F.monotonically_increasing_id()), "reps")  # numbered once, as written
+    # the least id names a set, but where ids have several; then sets are numbered, once, as they are written
+    reps = cut(reps.withColumn("rep", F.monotonically_increasing_id() if ambiguous else F.col("home")), "reps")
     sized = reps.select("rep", "n_shingles", F.struct(*SIGNATURE).alias("sig"))
 
     keys = _keys(reps)
@@ -262,10 +271,21 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
         first = first.union(own.join(own.groupBy("doc_id").agg(F.min("rep").alias("a")), "doc_id").where("a <> rep").select("a", F.col("rep").alias("b")))
     groups = cut(star_components(first, "a", "b").select(F.col("id").alias("rep"), F.col("component").alias("g")), "groups")
 
+    # a copy may be far from the least of its bucket and near to others: members outside a bucket's largest group meet
+    # one more of that group, drawn anew in each round
+    for turn in range(PIVOTS):
+        tagged = _mixed(shared, groups)
+        sizes = tagged.groupBy("key", "g").agg(F.count("*").alias("k"), F.min_by("rep", F.xxhash64("rep", F.lit(turn))).alias("pivot"))
+        top = sizes.groupBy("key").agg(F.max_by(F.struct("g", "pivot"), F.struct("k", "g")).alias("top")).select("key", "top.*").withColumnRenamed("g", "top")
+        met = tagged.join(top, "key").where("g <> top").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+        pairs = cut(close(met), "pairs")
+        texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct(), reps, shingle, ambiguous)
+        links = _links(pairs, texts, shingle, percent)
+        release(texts, pairs)
+        groups = _tied(groups, links)
+
     # buckets that still hold several groups: members outside the largest against all of other groups
-    tagged = shared.join(groups, "rep", "left").select("key", "rep", F.coalesce("g", "rep").alias("g"))
-    mixed = tagged.groupBy("key").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).where("lo <> hi").select("key")
-    tagged = cut(tagged.join(mixed, "key"), "open")
+    tagged = cut(_mixed(shared, groups), "open")
     texts = _texts(docs, tagged.select("rep").distinct(), reps, shingle, ambiguous)
     bits = texts.select("rep", "text").mapInArrow(_parities(shingle), "rep long, " + ", ".join(f"{p} long" for p in PARITY))
     full = cut(sized.select("rep", F.col("n_shingles").alias("n")).join(bits, "rep").select("rep", "n", F.struct(*PARITY).alias("bits")), "bits")
