@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rr.llm.words import give_back
+
 MARK = "▁"
 TABLE = 400_000
 NORMAL, UNKNOWN, CONTROL, USER, BYTE, UNUSED = 1, 2, 3, 4, 6, 5
@@ -208,6 +210,8 @@ def tokenize(docs: DataFrame, model_path: str, text: str = "text", key: str = "d
                 ids = [table.encode(t) for t in part.column(1).to_pylist()]
                 texts = [table.decode(np.frombuffer(x, "<u4").tolist()) for x in ids]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.binary()), pa.array(texts, pa.string())], ["key", "ids", "decoded"])
+        table.clear()  # the worker lives on for other stages
+        give_back()
 
     kind = docs.schema[key].dataType.simpleString()
     out = docs.select(F.col(key), F.col(text).cast("string")).mapInArrow(run, f"key {kind}, ids binary, decoded string")
