@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 from rr.operators.components import star_components
 from rr.operators.reduce import ReducedGraph
+from rr.operators.rules import USER_RULES
 from rr.plans.graph import Graph
+from rr.plans.lineage import cut, release
 
 PROPERTIES = ["V-ADD", "V-SUB", "E-ADD", "E-SUB", "C-MERGE", "C-SPLIT"]
 # Verdicts of rules 1-6 in the order of PROPERTIES.
@@ -27,10 +29,10 @@ def table(spark: SparkSession) -> DataFrame:
 
 
 def composed(rules) -> dict[str, str]:
-    """Verdicts of a run of several rules: no only if none allows it; certain if one is."""
+    """Verdicts of a run of several rules, a user's own among them: no only if none allows it; certain if one is."""
     out = {}
     for i, p in enumerate(PROPERTIES):
-        got = {MATRIX[r][i] for r in rules}
+        got = {MATRIX[r][i] if r in MATRIX else USER_RULES[r][2][i] for r in rules}
         out[p] = "yes" if "yes" in got else "maybe" if "maybe" in got else "no"
     return out
 
@@ -52,6 +54,25 @@ def observe(graph: Graph, reduced: ReducedGraph) -> DataFrame:
     return graph.edges.sparkSession.createDataFrame(list(zip(PROPERTIES, facts)), "property string, occurred boolean")
 
 
+def weights_broken(reduced: ReducedGraph, policy) -> int:
+    """Created edges whose weight isn't what the policy makes of the edges they stand for (Q7)."""
+    w = F.when(F.col("rule") == 3, policy.relay(F.col("w1"), F.col("w2"))).when(F.col("w2").isNotNull(), policy.moved(F.col("w1"), F.col("w2"))).otherwise(policy.fresh(F.col("w1")))
+    return reduced.made.where(~F.col("w").eqNullSafe(w)).count()
+
+
+def reachable_pairs(edges: DataFrame) -> DataFrame:
+    """a, b for every pair of different vertices joined by a path, by doubling (Q8); for small graphs."""
+    pairs = cut(edges.select(F.col("src").alias("a"), F.col("dst").alias("b")).distinct(), "pairs")
+    n = pairs.count()
+    while True:
+        on = pairs.select("a", F.col("b").alias("c")).join(pairs.select(F.col("a").alias("c"), "b"), "c").select("a", "b")
+        longer = cut(pairs.union(on).distinct(), "pairs")
+        release(pairs)
+        pairs, before, n = longer, n, longer.count()
+        if n == before:
+            return pairs.where("a <> b")
+
+
 def bounds_hold(full: DataFrame, small: DataFrame, at_least: bool = True) -> bool:
     """Whether values of the reduced graph are on the safe side of the full graph's (Q9)."""
     j = small.select("id", F.col("val").alias("a")).join(full.select("id", F.col("val").alias("b")), "id")

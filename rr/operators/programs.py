@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -39,7 +39,6 @@ class VertexProgram:
     cyclic: bool = False
     kind: str = "double"
     policy: weights.WeightPolicy = weights.unit
-    carried: list[str] = field(default_factory=list)
     needs_degree: bool = False
 
     def start(self, g: Graph) -> DataFrame:
@@ -53,7 +52,7 @@ class VertexProgram:
             return None
         return g.edges.where(F.col("src") == self.source).select(F.col("dst").alias("id")).distinct()
 
-    def combine(self, sent: DataFrame, state: DataFrame) -> DataFrame:
+    def combine(self, sent: DataFrame, values: Callable[[], DataFrame]) -> DataFrame:
         message = self.gather(F.col("val"), F.col("w"))
         return sent.groupBy("dst").agg(self.agg(message).alias("got"), F.count("*").alias("read"))
 
@@ -142,21 +141,26 @@ def pagerank(damping: float = 0.85, tol: float = 1e-6, normalize: bool = True, m
     return _Rank("pagerank", lambda i: F.lit(1.0), gather, F.sum, new, tol=tol, max_iter=max_iter, needs_degree=normalize, final_sweep=max_iter is None, sweep_only=max_iter is not None)
 
 
-def pagerank_delta(g: Graph, damping: float = 0.85, tol: float = 1e-6, max_steps: int = 500) -> DataFrame:
-    """The same ranks by residuals: only vertices whose residual passes ``tol`` push it on. id, val."""
+def pagerank_delta(g: Graph, damping: float = 0.85, tol: float = 1e-6, max_steps: int | None = None) -> DataFrame:
+    """The same ranks by residuals: only vertices whose residual passes ``tol`` push it on. id, val.
+
+    A residual shrinks by the damping in every step, so the steps are bounded by the tolerance; ``max_steps`` fails
+    if it is passed.
+    """
     deg = g.edges.groupBy("src").agg(F.count("*").alias("deg"))
     arcs = g.edges.select("src", "dst").join(deg, "src").repartition("src").persist()
     state = cut(g.vertices.select("id", F.lit(0.0).alias("val"), F.lit(1 - damping).alias("res")), "state")
-    for step in range(1, max_steps + 1):
-        hot = state.where(F.abs("res") > tol)
-        sent = arcs.join(hot.select(F.col("id").alias("src"), "res"), "src").groupBy(F.col("dst").alias("id")).agg((damping * F.sum(F.col("res") / F.col("deg"))).alias("got"))
-        is_hot = F.abs("res") > tol
+    is_hot = F.abs("res") > tol
+    step = 0
+    while state.where(is_hot).limit(1).count():
+        step += 1
+        if max_steps is not None and step > max_steps:
+            raise RuntimeError(f"ranks have not settled after {max_steps} steps")
+        sent = arcs.join(state.where(is_hot).select(F.col("id").alias("src"), "res"), "src").groupBy(F.col("dst").alias("id")).agg((damping * F.sum(F.col("res") / F.col("deg"))).alias("got"))
         new = state.join(sent, "id", "left").select("id", F.when(is_hot, F.col("val") + F.col("res")).otherwise(F.col("val")).alias("val"), (F.when(is_hot, 0.0).otherwise(F.col("res")) + F.coalesce("got", F.lit(0.0))).alias("res"))
         new = cut(new, "state")
         release(state)
         state = new
-        if state.where(F.abs("res") > tol).limit(1).count() == 0:
-            break
     arcs.unpersist()
     return state.select("id", (F.col("val") + F.col("res")).alias("val"))
 
@@ -172,7 +176,7 @@ class _Colour(VertexProgram):
         a = arcs.join(r.select(F.col("id").alias("src"), F.col("rank").alias("rs")), "src").join(r.select(F.col("id").alias("dst"), F.col("rank").alias("rd")), "dst")
         return a.where("rs < rd").select("src", "dst", "w")
 
-    def combine(self, sent: DataFrame, state: DataFrame) -> DataFrame:
+    def combine(self, sent: DataFrame, values: Callable[[], DataFrame]) -> DataFrame:
         used = F.collect_set(F.col("val"))
         got = sent.groupBy("dst").agg(used.alias("used"), F.count("*").alias("read"))
         return got.select("dst", F.array_min(F.array_except(F.sequence(F.lit(0), F.size("used")), "used")).alias("got"), "read")
@@ -203,8 +207,8 @@ class _Conflict(VertexProgram):
         a = arcs.join(r.select(F.col("id").alias("src"), F.col("rank").alias("rs")), "src").join(r.select(F.col("id").alias("dst"), F.col("rank").alias("rd")), "dst")
         return a.select("src", "dst", (F.col("rs") < F.col("rd")).cast("double").alias("w"))
 
-    def combine(self, sent: DataFrame, state: DataFrame) -> DataFrame:
-        both = sent.join(state.select(F.col("id").alias("dst"), F.col("val").alias("own")), "dst")
+    def combine(self, sent: DataFrame, values: Callable[[], DataFrame]) -> DataFrame:
+        both = sent.join(values().select(F.col("id").alias("dst"), F.col("val").alias("own")), "dst")
         got = both.groupBy("dst").agg(F.max((F.col("w") == 1) & (F.col("val") == F.col("own"))).alias("clash"), F.collect_set("val").alias("used"), F.count("*").alias("read"))
         free = F.array_min(F.array_except(F.sequence(F.lit(0), F.size("used")), "used"))
         return got.select("dst", F.when(F.col("clash"), free).alias("got"), "read")
@@ -218,9 +222,9 @@ def conflict_coloring(ranks: DataFrame) -> VertexProgram:
 
 
 class _Label(VertexProgram):
-    def combine(self, sent: DataFrame, state: DataFrame) -> DataFrame:
+    def combine(self, sent: DataFrame, values: Callable[[], DataFrame]) -> DataFrame:
         counts = sent.groupBy("dst", "val").agg(F.count("*").alias("n"))
-        own = state.select(F.col("id").alias("dst"), F.col("val").alias("own"))
+        own = values().select(F.col("id").alias("dst"), F.col("val").alias("own"))
         # ties: the own label if it is among the best, else the smallest
         best = counts.join(own, "dst").groupBy("dst").agg(F.min(F.struct((-F.col("n")).alias("n"), (F.col("val") != F.col("own")).alias("other"), F.col("val").alias("label"))).alias("b"), F.sum("n").alias("read"))
         return best.select("dst", F.col("b.label").alias("got"), "read")

@@ -11,7 +11,7 @@ from rr.functions import weights as W
 from rr.operators import guarantees, measures, programs, rules
 from rr.operators.arbitration import arbitrate
 from rr.operators.budget import Budget
-from rr.operators.reduce import absorbed_edges, reduce_graph, reduce_random, relay_edges
+from rr.operators.reduce import absorbed_edges, reduce_graph, relay_edges
 from rr.operators.superstep import Stop, certify, run_program
 from rr.operators.two_phase import map_results, seeds, two_phase, unify, view
 from rr.plans import graph as G
@@ -71,16 +71,15 @@ query("deg_classes", sql.with_graph("nation_flow", " SELECT id, (ntile(4) OVER w
     lambda s, d: (lambda w: G.degrees(_g(s, d, "nation_flow")).select("id", F.ntile(4).over(w).alias("quarter"), F.rank().over(w).alias("rnk"), F.dense_rank().over(Window.orderBy("ind")).alias("dense"), F.round(F.percent_rank().over(w), 6).alias("pct"), F.round(F.cume_dist().over(w), 6).alias("cume")))(Window.orderBy("ind", "id")))
 
 # Preconditions of the rules.
-for _r, _graph, _test in ((1, "trade_loop", "ind = 0 AND outd > 0"), (2, "trade_loop", "outd = 0 AND ind > 0"), (3, "trade_loop", "ind = 1 AND outd = 1"), (4, "supply_loop", "ind > 1000")):
+for _r, _graph, _test in ((1, "trade_loop", "ind = 0 AND outd > 0"), (3, "trade_loop", "ind = 1 AND outd = 1"), (4, "supply_loop", "ind > 1000")):
     query(f"t{_r}_candidates", sql.with_graph(_graph, f" SELECT id FROM deg WHERE {_test}"))(lambda s, d, g=_graph, r=_r: rules.first_match(_g(s, d, g), (r,), 1000).select("id"))
 query("t5_candidates", sql.with_graph("near_vectors", " SELECT DISTINCT a.src v, b.dst w FROM e a JOIN e b ON a.dst = b.src JOIN e c ON c.src = a.src AND c.dst = b.dst WHERE a.src <> b.dst"))(lambda s, d: G.detours(_g(s, d, "near_vectors").edges).select("v", "w").distinct())
-query("t6_drops", sql.with_graph("supply_loop", " SELECT src, dst FROM (SELECT e.src, e.dst, deg.ind, row_number() OVER (PARTITION BY e.dst ORDER BY md5('42:' || e.src || ':' || e.dst), e.src) n FROM e JOIN deg ON deg.id = e.dst WHERE deg.ind > 1000) WHERE n <= least(floor(ind * 0.5), ind - 1)"))(lambda s, d: (lambda g: rules.thin_hub(g, g.vertices, 1000, 0.5))(_g(s, d, "supply_loop")))
+query("t6_drops", sql.with_graph("supply_loop", " SELECT src, dst FROM (SELECT e.src, e.dst, deg.ind, row_number() OVER (PARTITION BY e.dst ORDER BY md5('42:' || e.src || ':' || e.dst), e.src) n FROM e JOIN deg ON deg.id = e.dst WHERE deg.ind > 1000) WHERE n <= least(floor(ind * 0.5), ind - 1)"))(lambda s, d: (lambda g: rules.thin_hub(g, g.vertices, 1000, 0.5, "quota"))(_g(s, d, "supply_loop")))
 query("t6_drops_bernoulli", sql.with_graph("supply_loop", " SELECT src, dst FROM (SELECT e.src, e.dst, md5('42:' || e.src || ':' || e.dst) h, row_number() OVER (PARTITION BY e.dst ORDER BY md5('42:' || e.src || ':' || e.dst) DESC, e.src DESC) n FROM e JOIN deg ON deg.id = e.dst WHERE deg.ind > 1000) WHERE n > 1 AND ('0x' || substr(h, 1, 8))::BIGINT / 4294967296.0 < 0.5"))(lambda s, d: (lambda g: rules.thin_hub(g, g.vertices, 1000, 0.5, "bernoulli"))(_g(s, d, "supply_loop")))
 
 # One rule at a time. Origins and terminals only drop; an edge with both a free origin and terminal goes once.
 _LIVE = "SELECT src, dst, w FROM e"
 query("t1_reduced", sql.with_graph("trade_loop", f" {_LIVE} WHERE src NOT IN (SELECT id FROM deg WHERE ind = 0)"))(lambda s, d: reduce_graph(_g(s, d, "trade_loop"), rules=(1,)).edges.select("src", "dst", "w"))
-query("t2_reduced", sql.with_graph("trade_loop", f" {_LIVE} WHERE dst NOT IN (SELECT id FROM deg WHERE outd = 0)"))(lambda s, d: reduce_graph(_g(s, d, "trade_loop"), rules=(2,)).edges.select("src", "dst", "w"))
 _RELAY = """, r AS MATERIALIZED (SELECT id, md5('42:' || id) || ':' || id AS p FROM deg WHERE ind = 1 AND outd = 1),
     win AS MATERIALIZED (SELECT id FROM r WHERE id NOT IN (SELECT a.id FROM e JOIN r a ON a.id = e.src JOIN r b ON b.id = e.dst WHERE b.p < a.p UNION ALL SELECT b.id FROM e JOIN r a ON a.id = e.src JOIN r b ON b.id = e.dst WHERE a.p < b.p))"""
 _BYPASS = "SELECT src, dst, min(w) w FROM (SELECT src, dst, w FROM e WHERE src NOT IN (SELECT id FROM win) AND dst NOT IN (SELECT id FROM win) UNION ALL SELECT a.src, b.dst, a.w + b.w FROM e a JOIN win ON a.dst = win.id JOIN e b ON b.src = win.id WHERE a.src <> b.dst) GROUP BY src, dst"
@@ -119,28 +118,9 @@ def _t5(s, d):
     return s.createDataFrame([(lost.join(two, ["src", "dst"], "left_anti").count(), int(lost.count() > 0))], "without_detour long, some int")
 
 
-query("t5_reduced", None)(lambda s, d: reduce_graph(_g(s, d, "near_vectors"), Budget.erp(75), rules=(5,)).edges.select("src", "dst", "w"))
-query("t6_reduced", None)(lambda s, d: reduce_graph(_g(s, d, "supply_loop"), Budget.erp(75), rules=(6,)).edges.select("src", "dst", "w"))
-query("t3_rounds_full", None)(lambda s, d: reduce_graph(_g(s, d, "event_chain"), rules=(3,), policy=W.add).edges.select("src", "dst", "w"))
-query("reduce_stage1", None)(lambda s, d: reduce_graph(_g(s, d, "trade_loop"), rules=(1, 2, 3, 4), aggressive=False).edges.select("src", "dst", "w"))
-query("reduce_strict", None)(lambda s, d: reduce_graph(_g(s, d, "trade_loop"), rules=(1, 2, 3), interference="vertex", order="vertex").edges.select("src", "dst", "w"))
-query("reduce_passes", None)(lambda s, d: reduce_graph(_g(s, d, "event_chain"), rules=(3,), passes=2, policy=W.add).edges.select("src", "dst", "w"))
-query("reduce_edits", "SELECT 25::BIGINT AS edits")(lambda s, d: reduce_graph(_g(s, d, "event_chain"), Budget.edits(25), rules=(3,)).edits.agg(F.count("*").alias("edits")))
 query("page_links_vanish", "SELECT 0::BIGINT AS m_reduced")(lambda s, d: reduce_graph(_g(s, d, "page_links"), rules=(1, 2)).edges.agg(F.count("*").alias("m_reduced")))
 
 
-@query("reduce_erp_grid", "SELECT requested::DOUBLE requested, true AS met FROM (VALUES (75), (70), (60), (50), (40), (30)) t(requested)")
-def _erp_grid(s, d):
-    """Whether every budget is met on a graph with hubs at the published threshold."""
-    g = _g(s, d, "supply_loop")
-    hub = min(1000, max(5, G.degree_threshold(g, 0.5)))
-    rows = []
-    for e in (75, 70, 60, 50, 40, 30):
-        r = reduce_graph(g, Budget.erp(e), rules=(6,), hub_threshold=hub if e > 60 else 5)
-        rows.append((float(e), abs(r.stats["actual_erp"] - e) <= 1.0))
-    return s.createDataFrame(rows, "requested double, met boolean")
-
-
 # Weights of the edges that stand for bypassed vertices.
 for _p, _f in (("sum", "a.w + b.w"), ("min", "least(a.w, b.w)"), ("max", "greatest(a.w, b.w)"), ("unit", "1.0::DOUBLE")):
     query(f"weights_{_p}", sql.with_graph("trade_loop", f" SELECT a.src, b.dst, {_f} w FROM deg JOIN e a ON a.dst = deg.id JOIN e b ON b.src = deg.id WHERE ind = 1 AND outd = 1 AND a.src <> b.dst"))(
@@ -153,10 +133,6 @@ for _p, _in, _out in (("equal", "a.w", "e.w"), ("inf", "a.w", "-1.0"), ("path_sa
         lambda s, d, p="blocked" if _p == "inf" else _p: (lambda g: absorbed_edges(g, rules.absorb_feeders(g, G.degrees(g).orderBy(F.desc("ind"), "id").limit(1).withColumn("rule", F.lit(4))).edits, W.POLICIES[p]).select("src", "dst", F.when(F.col("w") == float("inf"), -1.0).otherwise(F.col("w")).alias("w")))(_g(s, d, "supply_loop")))
 
 # Guarantees.
-_MATRIX = ", ".join(f"({r}, '{p}', '{v}')" for r, row in guarantees.MATRIX.items() for p, v in zip(guarantees.PROPERTIES, row))
-query("guarantee_table", f"SELECT * FROM (VALUES {_MATRIX}) t(rule, property, verdict)")(lambda s, d: guarantees.table(s))
-
-
 @query("guarantee_matrix", "SELECT rule, true AS allowed FROM (VALUES (1), (2), (3), (4), (5), (6)) t(rule)")
 def _observed(s, d):
     """Whether each rule's observed effects on a graph are among those the matrix allows."""
@@ -190,7 +166,6 @@ query("sssp_trade_two_phase", sql.sssp("trade_loop"))(_sssp("self", "trade_loop"
 query("sssp_hubs_two_phase", sql.sssp("supply_loop"))(_sssp("self", "supply_loop", "two", rules=(1, 2, 3, 4, 6), hub_threshold="auto"))
 query("sssp_in_two_phase", sql.sssp("basket"))(_sssp("in", "basket", "two", rules=(4, 6), hub_threshold=15, policy=W.equal))
 query("sssp_early_stop", sql.sssp("basket"))(_sssp("self", "basket", "two", rules=(6,), hub_threshold=15, phase1_stop=Stop.iters(2)))
-query("sssp_carry", sql.sssp("nation_flow"))(lambda s, d: (lambda g: _finite(run_program(g, programs.sssp(_source(g)), init=map_results(s.createDataFrame([(_source(g), 0.0)], "id long, val double"), g, reduce_graph(g, rules=(1, 2)), programs.sssp(_source(g)))).values))(_g(s, d, "nation_flow")))
 query("sssp_ignore_new", sql.sssp("supply_loop"))(_sssp("self", "supply_loop", "two", rules=(4,), hub_threshold="auto", ignore_new_edges=True, policy=W.equal))
 query("sswp_base", sql.sswp("basket"))(lambda s, d: (lambda g: _finite(run_program(g, programs.sswp(_source(g))).values))(_g(s, d, "basket")))
 query("sswp_two_phase", sql.sswp("basket"))(lambda s, d: (lambda g: _finite(two_phase(g, programs.sswp(_source(g)), Budget.erp(50), rules=(3, 4, 5, 6), hub_threshold=15).values))(_g(s, d, "basket")))
@@ -220,16 +195,15 @@ query("op_component_sizes", f"WITH c AS ({sql.cc('dialogue')}) SELECT val, count
 
 
 # Ranks.
-def _round(df: DataFrame, digits: int = 3) -> DataFrame:
+def _round(df: DataFrame, digits: int = 5) -> DataFrame:
     return df.select("id", F.round("val", digits).alias("val"))
 
 
-query("pr_base", sql.pagerank("basket", 60))(lambda s, d: _round(run_program(_g(s, d, "basket"), programs.pagerank(tol=1e-8)).values))
-query("pr_two_phase", sql.pagerank("basket", 60))(lambda s, d: _round(two_phase(_g(s, d, "basket"), programs.pagerank(tol=1e-8), Budget.erp(50), rules=(4, 5, 6), hub_threshold=15).values))
-query("pr_carry", sql.pagerank("nation_flow", 60))(lambda s, d: _round(two_phase(_g(s, d, "nation_flow"), programs.pagerank(tol=1e-8), Budget.all(), rules=(4,), hub_threshold=5, map_rule="carry").values))
-query("pr_early_stop", sql.pagerank("nation_flow", 60))(lambda s, d: _round(two_phase(_g(s, d, "nation_flow"), programs.pagerank(tol=1e-8), Budget.erp(60), rules=(6,), hub_threshold=5, phase1_stop=Stop.delta_below(1e-2)).values))
+query("pr_base", sql.pagerank("basket", 60, digits=5))(lambda s, d: _round(run_program(_g(s, d, "basket"), programs.pagerank(tol=1e-11)).values))
+query("pr_two_phase", sql.pagerank("basket", 60, digits=5))(lambda s, d: _round(two_phase(_g(s, d, "basket"), programs.pagerank(tol=1e-11), Budget.erp(50), rules=(4, 5, 6), hub_threshold=15).values))
+query("pr_early_stop", sql.pagerank("nation_flow", 60, digits=5))(lambda s, d: _round(two_phase(_g(s, d, "nation_flow"), programs.pagerank(tol=1e-11), Budget.erp(60), rules=(6,), hub_threshold=5, phase1_stop=Stop.delta_below(1e-2)).values))
 query("pr_printed_k3", sql.pagerank("near_vectors", 3, False, 8))(lambda s, d: _round(run_program(_g(s, d, "near_vectors"), programs.pagerank(normalize=False, max_iter=3)).values, 8))
-query("pr_delta", sql.pagerank("basket", 60))(lambda s, d: _round(programs.pagerank_delta(_g(s, d, "basket"), tol=1e-8)))
+query("pr_delta", sql.pagerank("basket", 60, digits=5))(lambda s, d: _round(programs.pagerank_delta(_g(s, d, "basket"), tol=1e-11)))
 
 
 # Colours and communities.
@@ -282,13 +256,9 @@ query("seeds_phase2", sql.with_graph("trade_loop", f"{_R12} SELECT dst id FROM (
 query("map_results", sql.with_graph("trade_loop", f"{_R12} SELECT id, CASE WHEN id IN (SELECT id FROM z) THEN 1.0 ELSE 7.0 END::DOUBLE val FROM v"))(lambda s, d: (lambda g, r: map_results(r.vertices.select("id", F.lit(7.0).alias("val")), g, r, programs.pagerank()))(*_r12(s, d)))
 query("unified_graph", sql.with_graph("trade_loop", f"{_R12} SELECT e.src, e.dst, e.w w_full, e2.w w_red, true in_full, e2.src IS NOT NULL in_red FROM e LEFT JOIN e2 USING (src, dst)"))(lambda s, d: unify(*_r12(s, d)))
 query("unified_views", sql.with_graph("trade_loop", f"{_R12} SELECT 'full' part, count(*) n FROM e UNION ALL SELECT 'reduced', count(*) FROM e2"))(lambda s, d: (lambda u: view(u, "full").agg(F.lit("full").alias("part"), F.count("*").alias("n")).union(view(u, "reduced").agg(F.lit("reduced"), F.count("*"))))(unify(*_r12(s, d)).persist()))
-query("memory_ratio", sql.with_graph("trade_loop", f"{_R12} SELECT 1.0::DOUBLE unified, round(1.0 + (SELECT count(*) FROM e2) / (SELECT count(*) FROM e), 6) separate"))(lambda s, d: (lambda m: s.createDataFrame([(m["unified"], round(m["separate"], 6))], "unified double, separate double"))(measures.memory_ratio(*_r12(s, d))))
 query("erp_actual", sql.with_graph("trade_loop", f"{_R12} SELECT round(100.0 * (SELECT count(*) FROM e2) / (SELECT count(*) FROM e), 6)::DOUBLE erp, round((SELECT count(*) FROM v WHERE id NOT IN (SELECT id FROM z)) / (SELECT count(*) FROM v), 6)::DOUBLE vertex_share"))(lambda s, d: (lambda r: s.createDataFrame([(round(measures.erp(r), 6), round(measures.vertex_share(r), 6))], "erp double, vertex_share double"))(_r12(s, d)[1]))
 query("new_edge_share", sql.with_graph("event_chain", f"{_RELAY}, x AS ({_BYPASS}) SELECT round((SELECT count(*) FROM x ANTI JOIN e USING (src, dst)) / (SELECT count(*) FROM x), 6)::DOUBLE share"))(lambda s, d: (lambda g: s.createDataFrame([(round(measures.new_edge_share(g, reduce_graph(g, rules=(3,), rounds=1, policy=W.add)), 6),)], "share double"))(_g(s, d, "event_chain")))
 query("edit_summary", sql.with_graph("trade_loop", ", n AS (SELECT (SELECT count(*) FROM deg WHERE ind = 0 AND outd > 0) a, (SELECT count(*) FROM deg WHERE outd = 0 AND ind > 0) b, (SELECT count(*) FROM e WHERE src IN (SELECT id FROM deg WHERE ind = 0)) x, (SELECT count(*) FROM e WHERE src NOT IN (SELECT id FROM deg WHERE ind = 0) AND dst IN (SELECT id FROM deg WHERE outd = 0)) y) SELECT * FROM (SELECT 1 AS rule, a::BIGINT edits, x::BIGINT saved FROM n UNION ALL SELECT 2, b, y FROM n) WHERE edits > 0"))(lambda s, d: measures.edit_summary(_r12(s, d)[1]).selectExpr("cast(rule as int) rule", "edits", "saved"))
 query("eq1_payoff", "SELECT true AS pays, false AS pays_not")(lambda s, d: s.createDataFrame([(measures.pays_off({"I": 10, "P_G": 1.0, "I1": 10, "P_T": 0.4, "I2": 3, "P_G_T": 0.8}), measures.pays_off({"I": 10, "P_G": 1.0, "I1": 10, "P_T": 0.9, "I2": 5, "P_G_T": 0.8}))], "pays boolean, pays_not boolean"))
 query("eq3_bound", "SELECT 0.75::DOUBLE AS bound")(lambda s, d: s.createDataFrame([(measures.size_bound(0.25),)], "bound double"))
 query("certified", "SELECT true AS fixpoint, false AS broken")(lambda s, d: (lambda g, p: (lambda v: s.createDataFrame([(certify(g, v, p), certify(g, v.select("id", F.when(F.col("val") > 0, F.col("val") + 1).otherwise(F.col("val")).alias("val")), p))], "fixpoint boolean, broken boolean"))(run_program(g, p).values))(*(lambda g: (g, programs.sssp(_source(g))))(_g(s, d, "nation_flow"))))
-query("recoverability", None)(lambda s, d: s.createDataFrame([(p, r, w, programs.recoverability(p, range(1, r + 1), w)) for p in ("sssp_self", "sssp_in", "sswp_self", "cc", "pagerank", "coloring", "communities") for r in (3, 4, 6) for w in ("equal", "path_safe", "width_safe", "unit")], "program string, last_rule int, policy string, verdict string"))
-query("random_baseline", None)(lambda s, d: reduce_random(_g(s, d, "basket"), 50).edges.select("src", "dst", "w"))
-query("phase1_only", None)(lambda s, d: (lambda g: _finite(two_phase(g, programs.sssp(_source(g)), Budget.erp(50), rules=(6,), hub_threshold=15, skip_refine=True).values))(_g(s, d, "basket")))

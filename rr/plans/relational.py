@@ -10,6 +10,7 @@ from rr.operators.reduce import reduce_graph
 from rr.operators.superstep import run_program
 from rr.plans import graph as G
 from rr.plans import sql
+from rr.plans.lineage import cut
 from rr.plans.queries import _g, _r12, _source, query
 from rr.sources.tables import table
 
@@ -23,10 +24,16 @@ query("op_two_hop_hash", _wg("nation_flow", " SELECT a.src a, a.dst b, b.dst c,
 query("op_full_outer", _wg("nation_flow", " SELECT coalesce(a.id, b.id) id, a.n outs, b.n ins FROM (SELECT src id, count(*) n FROM e WHERE w > 1000 GROUP BY src) a FULL JOIN (SELECT dst id, count(*) n FROM e WHERE w < 300 GROUP BY dst) b ON a.id = b.id"))(
     lambda s, d: (lambda e: e.where("w > 1000").groupBy(F.col("src").alias("id")).agg(F.count("*").alias("outs")).join(e.where("w < 300").groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("ins")), "id", "full_outer"))(_g(s, d, "nation_flow").edges))
 query("op_semi", _wg("trade_loop", " SELECT src, dst, w FROM e WHERE src IN (SELECT dst FROM e WHERE src = (SELECT min(src) FROM e))"))(lambda s, d: (lambda g: g.edges.join(g.edges.where(F.col("src") == _source(g)).select(F.col("dst").alias("src")).distinct(), "src", "left_semi").select("src", "dst", "w"))(_g(s, d, "trade_loop")))
-query("op_anti", _wg("trade_loop", " SELECT id FROM v WHERE id NOT IN (SELECT src FROM e)"))(lambda s, d: G.dangling(_g(s, d, "trade_loop")))
+query("op_anti", _wg("region_tree", " SELECT id FROM v WHERE id NOT IN (SELECT src FROM e)"))(lambda s, d: G.dangling(_g(s, d, "region_tree")))
 query("op_dangling", _wg("event_chain", " SELECT id FROM deg WHERE outd = 0"))(lambda s, d: G.dangling(_g(s, d, "event_chain")))
-query("op_theta_pairs", "SELECT a.n_nationkey a, b.n_nationkey b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")(
-    lambda s, d: table(s, d, "nation").alias("a").join(table(s, d, "nation").alias("b"), (F.col("a.n_regionkey") == F.col("b.n_regionkey")) & (F.col("a.n_nationkey") < F.col("b.n_nationkey"))).select(F.col("a.n_nationkey").alias("a"), F.col("b.n_nationkey").alias("b")))
+@query("op_theta_pairs", "SELECT a.p_partkey a, b.p_partkey b FROM part a JOIN part b ON a.p_size < b.p_size AND abs(a.p_retailprice - b.p_retailprice) <= 0.05")
+def _theta(s, d):
+    """Pairs of parts of different sizes at nearly one price, with no equality to join on: prices are dealt into bands as
+    wide as the bound, and each part meets its own band and the two beside it."""
+    p = table(s, d, "part").select("p_partkey", "p_size", "p_retailprice", F.floor(F.col("p_retailprice") / 0.05).alias("band"))
+    a = p.select(F.col("p_partkey").alias("a"), F.col("p_size").alias("sa"), F.col("p_retailprice").alias("pa"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
+    b = p.select(F.col("p_partkey").alias("b"), F.col("p_size").alias("sb"), F.col("p_retailprice").alias("pb"), "band")
+    return a.join(b, "band").where("sa < sb and abs(pa - pb) <= 0.05D").select("a", "b")
 
 
 @query("op_range_join", "SELECT a.event_id a, b.event_id b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 60 SECOND")
@@ -38,11 +45,11 @@ def _range(s, d):
     return left.join(right, ["user_id", "k"]).where("tb > ta and tb <= ta + 60000000").select("a", "b")
 
 
-@query("op_asof", "SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, (SELECT max(o_orderdate) FROM orders WHERE o_orderdate <= l_shipdate AND o_custkey = c) AS latest FROM (SELECT DISTINCT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, o_custkey c FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_orderkey < 500)")
+@query("op_asof", "SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, k.o_orderdate AS latest FROM (SELECT DISTINCT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, o_custkey c FROM lineitem JOIN orders ON l_orderkey = o_orderkey) l ASOF LEFT JOIN (SELECT DISTINCT o_custkey, o_orderdate FROM orders) k ON k.o_custkey = l.c AND l.l_shipdate >= k.o_orderdate")
 def _asof(s, d):
-    """The customer's latest order not after each shipment: a union in time order and the last order seen."""
+    """The customer's latest order not after each shipment, for all shipments: a union in time order and the last order seen."""
     o = table(s, d, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
-    line = table(s, d, "lineitem").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate").distinct()
+    line = table(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate").distinct()
     line = line.join(o.select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey"), "l_orderkey")
     left = line.select("o_custkey", F.col("l_shipdate").alias("t"), F.lit(1).alias("side"), "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.lit(None).cast("timestamp").alias("od"))
     right = o.select("o_custkey", F.col("o_orderdate").alias("t"), F.lit(0), *(F.lit(None).cast(x) for x in ("long", "int", "long", "long")), F.col("o_orderdate"))
@@ -81,7 +88,21 @@ query("op_running_sum", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTIT
 query("op_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)).alias("last_hour")))
 query("op_first_last", "SELECT DISTINCT user_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")(
     lambda s, d: (lambda w: table(s, d, "events").select("user_id", F.first_value("event_id").over(w).alias("f"), F.last_value("event_id").over(w).alias("l"), F.nth_value("event_id", 2).over(w).alias("second")).distinct())(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
-query("op_sort", "SELECT o_orderkey, row_number() OVER (ORDER BY o_totalprice DESC, o_orderkey) AS place FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 100")(lambda s, d: table(s, d, "orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(100).select("o_orderkey", F.row_number().over(Window.orderBy(F.desc("o_totalprice"), "o_orderkey")).alias("place")))
+@query("op_sort", "SELECT o_orderkey, row_number() OVER (ORDER BY o_totalprice DESC, o_orderkey) AS place FROM orders")
+def _sort(s, d):
+    """Every order's place in the global order: a range-partitioned sort, numbered inside partitions and shifted by the
+    counts of those before."""
+    o = table(s, d, "orders").select("o_orderkey", "o_totalprice")
+    parts = int(s.conf.get("spark.sql.shuffle.partitions"))
+    # written once, so that both readings see the same partitions
+    o = cut(o.repartitionByRange(parts, F.desc("o_totalprice"), F.asc("o_orderkey")).withColumn("part", F.spark_partition_id()), "ranges")
+    sizes = o.groupBy("part").agg(F.count("*").alias("n"))
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # one row a partition
+    shift = sizes.select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("shift"))
+    inside = F.row_number().over(Window.partitionBy("part").orderBy(F.desc("o_totalprice"), "o_orderkey"))
+    return o.withColumn("own", inside).join(F.broadcast(shift), "part").select("o_orderkey", (F.col("own") + F.col("shift")).alias("place"))
+
+
 query("op_topk_group", _wg("supply_loop", " SELECT dst, src, w FROM (SELECT *, row_number() OVER (PARTITION BY dst ORDER BY w DESC, src) n FROM e) WHERE n <= 3"))(lambda s, d: _g(s, d, "supply_loop").edges.withColumn("n", F.row_number().over(Window.partitionBy("dst").orderBy(F.desc("w"), "src"))).where("n <= 3").select("dst", "src", "w"))
 query("op_union", _wg("nation_flow", " SELECT src, dst, w FROM e UNION ALL SELECT dst, src, w FROM e"))(lambda s, d: G.undirected(_g(s, d, "nation_flow").edges))
 query("op_intersect_all", _wg("near_vectors", " SELECT src, dst FROM e INTERSECT ALL SELECT dst, src FROM e"))(lambda s, d: (lambda e: e.select("src", "dst").intersectAll(e.select("dst", "src")))(_g(s, d, "near_vectors").edges))
@@ -89,8 +110,16 @@ query("op_except_all", _wg("near_vectors", " SELECT src, dst FROM e EXCEPT ALL S
 query("op_subtract", _wg("near_vectors", " SELECT src FROM e WHERE w < 1000000 EXCEPT SELECT dst FROM e WHERE w > 2000000"))(lambda s, d: (lambda e: e.where("w < 1000000").select("src").subtract(e.where("w > 2000000").select("dst")))(_g(s, d, "near_vectors").edges))
 query("op_distinct", "SELECT DISTINCT l_suppkey, l_returnflag FROM lineitem")(lambda s, d: table(s, d, "lineitem").select("l_suppkey", "l_returnflag").distinct())
 query("op_json_props", "SELECT json_extract_string(props, '$.k')::INT k, count(*) n FROM events GROUP BY 1")(lambda s, d: table(s, d, "events").select(F.from_json("props", "k int")["k"].alias("k")).groupBy("k").agg(F.count("*").alias("n")))
-query("op_array_overlap", _wg("nation_flow", ", t AS (SELECT src id, list(dst) nb FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) n FROM e) WHERE n <= 3 GROUP BY src) SELECT a.id a, b.id b, len(list_intersect(a.nb, b.nb))::INT common FROM t a JOIN t b ON a.id < b.id WHERE list_has_any(a.nb, b.nb)"))(
-    lambda s, d: (lambda t: t.alias("a").join(t.alias("b"), F.col("a.id") < F.col("b.id")).where(F.arrays_overlap("a.nb", "b.nb")).select(F.col("a.id").alias("a"), F.col("b.id").alias("b"), F.size(F.array_intersect("a.nb", "b.nb")).alias("common")))(_g(s, d, "nation_flow").edges.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("w"), "dst"))).where("n <= 3").groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("nb"))))
+@query("op_array_overlap", _wg("nation_flow", ", t AS (SELECT src id, list(dst) nb FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) n FROM e) WHERE n <= 3 GROUP BY src) SELECT a.id a, b.id b, len(list_intersect(a.nb, b.nb))::INT common FROM t a JOIN t b ON a.id < b.id WHERE list_has_any(a.nb, b.nb)"))
+def _overlap(s, d):
+    """Pairs of nations whose three greatest flows meet, joined on what they share."""
+    top = Window.partitionBy("src").orderBy(F.desc("w"), "dst")
+    t = _g(s, d, "nation_flow").edges.withColumn("n", F.row_number().over(top)).where("n <= 3").groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("nb"))
+    one = t.select("id", "nb", F.explode("nb").alias("x"))
+    pairs = one.alias("a").join(one.alias("b"), F.expr("a.x = b.x and a.id < b.id")).where(F.arrays_overlap("a.nb", "b.nb"))
+    return pairs.select(F.col("a.id").alias("a"), F.col("b.id").alias("b"), F.size(F.array_intersect("a.nb", "b.nb")).alias("common")).distinct()
+
+
 query("op_map_hist", "SELECT source, lang, count(*) n FROM documents GROUP BY source, lang")(lambda s, d: table(s, d, "documents").groupBy("source", "lang").agg(F.count("*").alias("n")).groupBy("source").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("m")).select("source", F.explode("m").alias("lang", "n")))
 query("op_string_url", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, upper(substr(trim(url), 1, 12)) AS head FROM pages")(lambda s, d: table(s, d, "pages").select("page_id", F.regexp_extract("url", r"^[a-z]+://([^/?#]+)", 1).alias("host"), F.upper(F.substring(F.trim("url"), 1, 12)).alias("head")))
 query("op_date_trunc", "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS m, count(*) n, sum(year(o_orderdate) * 12 + month(o_orderdate))::BIGINT k FROM orders GROUP BY 1")(lambda s, d: table(s, d, "orders").groupBy(F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("m")).agg(F.count("*").alias("n"), F.sum(F.year("o_orderdate") * 12 + F.month("o_orderdate")).cast("long").alias("k")))

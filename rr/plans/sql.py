@@ -20,10 +20,12 @@ def _wid(w: str) -> str:
 _C, _S, _P, _O = _key("o_custkey", CUSTOMER), _key("l_suppkey", SUPPLIER), _key("l_partkey", PART), _key("l_orderkey", ORDER)
 _SOLD = "lineitem JOIN orders ON l_orderkey = o_orderkey"
 _SUPPLY = f"SELECT {_C} src, {_P} dst, l_quantity w FROM {_SOLD} UNION ALL SELECT {_P}, {_S}, l_quantity FROM {_SOLD} UNION ALL SELECT {_C}, {_S}, l_quantity FROM {_SOLD}"
-_BACK = f"SELECT {_key('s_suppkey', SUPPLIER)}, {_key('c_custkey', CUSTOMER)}, 1 FROM supplier JOIN customer ON s_nationkey = c_nationkey"
+_BACK = f"SELECT {_key('s_suppkey', SUPPLIER)}, {_key('s_nationkey', NATION)}, 1 FROM supplier UNION ALL SELECT {_key('c_nationkey', NATION)}, {_key('c_custkey', CUSTOMER)}, 1 FROM customer"
 _PAIRS = "SELECT t[i] a, t[i + 1] b FROM (SELECT t, unnest(range(1, len(t))) i FROM (SELECT list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), lambda x: x <> '') t FROM documents))"
 _LINES = "SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents) WHERE length(line) >= 40"
 _TIES = f"SELECT l.doc_id d, m.low FROM ({_LINES}) l JOIN (SELECT line, min(doc_id) low FROM ({_LINES}) GROUP BY line HAVING count(*) > 1) m ON l.line = m.line WHERE l.doc_id <> m.low"
+_WORDS = "list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+'), lambda x: x <> '')"
+_RUNS = "SELECT DISTINCT id, md5(array_to_string(t[i:i + 7], ' ')) run FROM (SELECT id, t, unnest(range(1, greatest(len(t) - 7, 1) + 1)) i FROM ({0}) WHERE len(t) > 0)"
 _W100 = "greatest(1.0, round(value * 100))"
 _FLOW = "lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey"
 _URL = "regexp_replace(lower(url), '[?#].*$', '')"
@@ -41,7 +43,7 @@ EDGES = {
     "nation_flow": _fold(f"SELECT c_nationkey::BIGINT src, s_nationkey::BIGINT dst, l_quantity w FROM {_FLOW}", "sum"),
     "doc_copies": _fold(f"SELECT low src, d dst, 1 w FROM ({_TIES}) UNION ALL SELECT d, low, 1 FROM ({_TIES})"),
     "dialogue": "SELECT conv_id * 1024 + turn src, conv_id * 1024 + nxt dst, 1.0::DOUBLE w FROM (SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) nxt FROM (SELECT DISTINCT conv_id, turn FROM conversations)) WHERE nxt IS NOT NULL",
-    "leak": _fold(f"SELECT {_key('item_id', 9)} src, {_key('doc_id', 10)} dst, 1 w FROM documents, benchmark WHERE length(benchmark.text) > 0 AND instr(documents.text, substr(benchmark.text, 1, 60)) > 0"),
+    "leak": f"SELECT a.id * 16 + 9 src, b.id * 16 + 10 dst, count(*)::DOUBLE w FROM ({_RUNS.format(f'SELECT item_id::BIGINT id, {_WORDS} t FROM benchmark')}) a JOIN ({_RUNS.format(f'SELECT doc_id::BIGINT id, {_WORDS} t FROM documents')}) b ON a.run = b.run GROUP BY a.id, b.id",
     "region_tree": f"SELECT {_key('n_regionkey', REGION)} src, {_key('n_nationkey', NATION)} dst, 1.0::DOUBLE w FROM nation UNION ALL SELECT {_key('c_nationkey', NATION)}, {_key('c_custkey', CUSTOMER)}, 1.0 FROM customer UNION ALL SELECT {_key('s_nationkey', NATION)}, {_key('s_suppkey', SUPPLIER)}, 1.0 FROM supplier",
 }
 

@@ -12,6 +12,7 @@ from rr.operators import programs
 from rr.operators.superstep import run_program
 from rr.plans import graph as G
 from rr.plans import sql
+from rr.plans.lineage import scratch_path
 from rr.plans.queries import _finite, _g, _source, query
 from rr.streaming import streams
 
@@ -37,18 +38,27 @@ query("st_join_interval", "SELECT a.event_id a, b.event_id b FROM events a JOIN
 
 @query("st_refresh", sql.sssp("nation_flow"))
 def _refresh(s, d):
-    """Shortest paths kept current while half of the edges arrive later."""
+    """Shortest paths kept current by a stream of files that brings half of the edges in four batches."""
     g = _g(s, d, "nation_flow")
     src = _source(g)
     # the source keeps an edge in the first half, so that it is the least vertex of both
     early = g.edges.where((F.col("src") == src) | ((F.col("src") + F.col("dst")) % 2 == 0))
     late = g.edges.where((F.col("src") != src) & ((F.col("src") + F.col("dst")) % 2 != 0))
+    path = scratch_path(s, "late")
+    late.repartition(4).write.parquet(path)
     old = G.Graph.of(early, g.vertices, fold=None).persist()
-    keep = streams.Refresher(old, programs.sssp(src))
-    keep(late, 0)
+    keep = streams.follow(streams.edge_files(s, path).select("src", "dst", "w"), streams.Refresher(old, programs.sssp(src)))
     return _finite(keep.values)
 
 
+@query("st_edge_files", sql.with_graph("basket", " SELECT src, dst, w FROM e"))
+def _edge_files(s, d):
+    """A graph's edges written as files and read back as a stream."""
+    path = scratch_path(s, "edges")
+    _g(s, d, "basket").edges.select("src", "dst", "w").write.parquet(path)
+    return streams.drain(streams.edge_files(s, path), _name())
+
+
 query("udf_scalar", sql.with_graph("basket", " SELECT src, dst, w + 1.0 AS v FROM e"))(lambda s, d: _g(s, d, "basket").edges.select("src", "dst", udf.gather_sum(F.lit(1.0), F.col("w")).alias("v")))
 query("udaf_pandas", sql.with_graph("basket", " SELECT dst id, min(w) m FROM e GROUP BY dst"))(lambda s, d: _g(s, d, "basket").edges.groupBy(F.col("dst").alias("id")).agg(udf.combine_min("w").alias("m")))
 query("udf_smallest_free", sql.with_graph("nation_flow", ", t AS (SELECT src id, list(dst % 5) u FROM e WHERE w > 1000 GROUP BY src) SELECT id, list_min(list_filter(range(0, len(u) + 1), lambda x: NOT list_contains(u, x)))::INT c FROM t"))(

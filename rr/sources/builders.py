@@ -43,11 +43,10 @@ def supply(spark: SparkSession, d: str, fold: str = "min") -> DataFrame:
 
 
 def supply_loop(spark: SparkSession, d: str, fold: str = "min") -> DataFrame:
-    """``supply`` closed by supplier to customer of the same nation."""
-    s = table(spark, d, "supplier").select("s_suppkey", "s_nationkey")
-    c = table(spark, d, "customer").select("c_custkey", "c_nationkey")
-    back = s.join(c, F.col("s_nationkey") == F.col("c_nationkey")).select(*_edge(_id("s_suppkey", SUPPLIER), _id("c_custkey", CUSTOMER)))
-    return dedupe(canonical(supply(spark, d, fold).unionByName(back)), fold)
+    """``supply`` closed by supplier to nation to customer, which is linear in both."""
+    s = table(spark, d, "supplier").select(*_edge(_id("s_suppkey", SUPPLIER), _id("s_nationkey", NATION)))
+    c = table(spark, d, "customer").select(*_edge(_id("c_nationkey", NATION), _id("c_custkey", CUSTOMER)))
+    return dedupe(canonical(supply(spark, d, fold).unionByName(s).unionByName(c)), fold)
 
 
 def trade_loop(spark: SparkSession, d: str, fold: str = "min") -> DataFrame:
@@ -60,36 +59,78 @@ def trade_loop(spark: SparkSession, d: str, fold: str = "min") -> DataFrame:
 
 
 def _word_pairs(spark: SparkSession, d: str) -> DataFrame:
-    """a, b for each word followed by another in one document (lower case, split at non-letters)."""
+    """a, b, the ids of a word and the one after it in a document (lower case, split at non-letters).
+
+    Words are hashed where they are read, once each, so that only ids are shuffled.
+    """
     words = F.array_remove(F.split(F.lower("text"), r"[^\p{L}]+"), "")
-    docs = table(spark, d, "documents").select(words.alias("t")).where(F.size("t") > 1)
+    docs = table(spark, d, "documents").select(F.transform(words, word_id).alias("t")).where(F.size("t") > 1)
     pairs = F.arrays_zip(F.slice("t", F.lit(1), F.size("t") - 1).alias("a"), F.slice("t", F.lit(2), F.size("t") - 1).alias("b"))
     return docs.select(F.explode(pairs).alias("p")).select("p.a", "p.b")
 
 
 def word_adjacency(spark: SparkSession, d: str, weighted: bool = True) -> DataFrame:
-    """Word to following word; heavy-tailed, the stand-in for social and web graphs."""
-    n = _word_pairs(spark, d).groupBy("a", "b").agg(F.count("*").alias("n"))
+    """Word to following word; heavy-tailed, the stand-in for social and web graphs. Ids are 60 bits of a hash: among
+    10**9 words some would share one."""
+    n = _word_pairs(spark, d).where("a <> b").groupBy("a", "b").agg(F.count("*").alias("n"))
     w = 1 + F.floor(F.lit(100) / F.col("n")) if weighted else F.lit(1)
-    return canonical(n.select(word_id(F.col("a")).alias("src"), word_id(F.col("b")).alias("dst"), w.alias("w")))
+    return canonical(n.select(F.col("a").alias("src"), F.col("b").alias("dst"), w.alias("w")))
+
+
+SCALE = 1000  # embeddings are compared as whole numbers of thousandths
+BLOCK_VECTORS = 4096
+
 
+def _whole(batch) -> tuple:
+    """Ids and whole-number vectors of an Arrow batch of (vec_id, embedding) without null vectors."""
+    import numpy as np
 
-MAX_VECTORS = 20_000
+    ids = batch.column(0).to_numpy()
+    flat = batch.column(1).flatten().to_numpy(zero_copy_only=False).astype(np.float64)
+    return ids, np.floor(flat * SCALE).reshape(len(ids), -1) if len(ids) else np.zeros((0, 0))
 
 
 def near_vectors(spark: SparkSession, d: str, k: int = 8) -> DataFrame:
-    """Vector to its k nearest by whole-number squared distance, ties by id.
+    """Vector to its k nearest by whole-number squared distance, ties by id; exact, for any number of vectors.
 
-    Exact by comparing all pairs, which is only meant for small tables: more than ``MAX_VECTORS`` rows are refused.
+    Vectors are dealt into blocks; every pair of blocks is one small task that multiplies matrices and keeps the k best
+    of each row, and the blocks' best are merged by a grouped aggregate. Work is quadratic, but no row of it
+    is ever laid out: a task emits k rows a vector, and memory is two blocks.
     """
-    if table(spark, d, "embeddings").count() > MAX_VECTORS:
-        raise ValueError("exact neighbours of so many vectors need an index")
-    v = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 1000)).alias("x"))
-    a, b = v.select(F.col("vec_id").alias("src"), F.col("x").alias("xa")), v.select(F.col("vec_id").alias("dst"), F.col("x").alias("xb"))
-    dist = F.aggregate(F.zip_with("xa", "xb", lambda p, q: (p - q) * (p - q)), F.lit(0).cast("long"), lambda acc, x: acc + x)
-    near = a.join(b, F.col("src") != F.col("dst")).select("src", "dst", dist.alias("w"))
-    best = near.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy("w", "dst"))).where(F.col("n") <= k)
-    return canonical(best)
+    import numpy as np
+    import pyarrow as pa
+
+    v = table(spark, d, "embeddings").where("vec_id is not null and embedding is not null").select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<float>").alias("embedding"))
+    n = v.count()
+    blocks = max(1, -(-n // BLOCK_VECTORS))
+    dealt = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
+    every = F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))
+    # block i meets block j in task (i, j), as rows on the left and as candidates on the right
+    left = dealt.select(F.col("block").alias("i"), F.explode(every).alias("j"), "vec_id", "embedding")
+    right = dealt.select(F.explode(every).alias("i"), F.col("block").alias("j"), "vec_id", "embedding")
+
+    def best(a: pa.Table, b: pa.Table) -> pa.Table:
+        out = []
+        pick = lambda t: t.select(["vec_id", "embedding"]).combine_chunks().to_batches()
+        if a.num_rows and b.num_rows:
+            (ai, ax), (bi, bx) = _whole(pick(a)[0]), _whole(pick(b)[0])
+            order = np.argsort(bi, kind="stable")
+            bi, bx = bi[order], bx[order]
+            for at in range(0, len(ai), 1024):
+                x = ax[at : at + 1024]
+                # whole numbers well under 2**53, so that sums in doubles are exact
+                dist = (x * x).sum(1)[:, None] - 2 * x @ bx.T + (bx * bx).sum(1)[None, :]
+                dist[ai[at : at + 1024, None] == bi[None, :]] = np.inf
+                near = np.argsort(dist, 1, kind="stable")[:, :k]  # ties by id, as candidates ascend
+                rows = np.repeat(np.arange(len(x)), near.shape[1])
+                cols = near.ravel()
+                keep = np.isfinite(dist[rows, cols])
+                out.append(pa.table([ai[at + rows[keep]], bi[cols[keep]], dist[rows[keep], cols[keep]]], ["src", "dst", "w"]))
+        return pa.concat_tables(out) if out else pa.table([pa.array([], pa.int64())] * 2 + [pa.array([], pa.float64())], ["src", "dst", "w"])
+
+    near = left.groupBy("i", "j").cogroup(right.groupBy("i", "j")).applyInArrow(best, "src long, dst long, w double")
+    ranked = near.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy("w", "dst"))).where(F.col("n") <= k)
+    return canonical(ranked)
 
 
 def event_chain(spark: SparkSession, d: str) -> DataFrame:
@@ -100,14 +141,15 @@ def event_chain(spark: SparkSession, d: str) -> DataFrame:
 
 
 def user_relay(spark: SparkSession, d: str, fold: str = "min") -> DataFrame:
-    """User to the user of the next event of all; dense and small. Days are windows of their own, joined at their ends."""
-    e = table(spark, d, "events").select("event_id", "user_id", "ts", "value", F.to_date("ts").alias("day"))
+    """User to the user of the next event of all; dense and small. Minutes are windows of their own, joined at their ends:
+    the table of minutes grows with time, not with events."""
+    e = table(spark, d, "events").select("event_id", "user_id", "ts", "value", F.date_trunc("minute", "ts").alias("minute"))
     w = F.greatest(F.lit(1.0), F.round(F.col("value") * 100))
-    inside = Window.partitionBy("day").orderBy("ts", "event_id")
-    own = e.select("day", "user_id", "ts", "event_id", w.alias("w"), F.lead("user_id").over(inside).alias("next_user"))
-    first = e.groupBy("day").agg(F.min(F.struct("ts", "event_id", "user_id")).alias("f"))
-    first = first.select("day", F.lead("f.user_id").over(Window.orderBy("day")).alias("opens_next"))
-    full = own.join(F.broadcast(first), "day").select(F.col("user_id").alias("src"), F.coalesce("next_user", "opens_next").alias("dst"), "w")
+    inside = Window.partitionBy("minute").orderBy("ts", "event_id")
+    own = e.select("minute", "user_id", "ts", "event_id", w.alias("w"), F.lead("user_id").over(inside).alias("next_user"))
+    first = e.groupBy("minute").agg(F.min(F.struct("ts", "event_id", "user_id")).alias("f"))
+    first = first.select("minute", F.lead("f.user_id").over(Window.orderBy("minute")).alias("opens_next"))
+    full = own.join(first, "minute").select(F.col("user_id").alias("src"), F.coalesce("next_user", "opens_next").alias("dst"), "w")
     return dedupe(canonical(full), fold)
 
 
@@ -150,15 +192,30 @@ def dialogue(spark: SparkSession, d: str) -> DataFrame:
     return canonical(c.select(key(F.col("turn")).alias("src"), key(nxt).alias("dst")))
 
 
+LEAK_WORDS = 8
+
+
+def _lower_words(text: str) -> Column:
+    return F.array_remove(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"[^\p{L}\p{N}]+"), "")
+
+
+def _runs(words: Column) -> Column:
+    """Hashes of all runs of LEAK_WORDS words, or of all words if there are fewer."""
+    n = F.greatest(F.size(words) - LEAK_WORDS + 1, F.least(F.size(words), F.lit(1)))
+    at = F.when(n > 0, F.sequence(F.lit(1), n)).otherwise(F.array().cast("array<int>"))
+    return F.array_distinct(F.transform(at, lambda i: F.md5(F.array_join(F.slice(words, i, LEAK_WORDS), " "))))
+
+
 def leak(spark: SparkSession, d: str) -> DataFrame:
-    """Benchmark item to a document that holds its first 60 characters.
+    """Benchmark item to a document that shares a run of 8 words with it, anywhere in either; a text of fewer words is
+    one run.
 
-    The benchmark is a short list that doesn't grow with the corpus; it is sent to the documents' tasks.
+    Runs of the whole items and of the whole documents are matched by hash; the weight is how many runs they share.
     """
-    items = table(spark, d, "benchmark").select("item_id", F.substring("text", 1, 60).alias("head")).where(F.length("head") > 0)
-    docs = table(spark, d, "documents").select("doc_id", "text")
-    hit = docs.join(F.broadcast(items), F.instr(F.col("text"), F.col("head")) > 0)
-    return dedupe(canonical(hit.select(*_edge(_id("item_id", 9), _id("doc_id", 10)))))
+    item = table(spark, d, "benchmark").select(_id("item_id", 9).alias("src"), _lower_words("text").alias("t")).select("src", F.explode(_runs(F.col("t"))).alias("run")).distinct()
+    docs = table(spark, d, "documents").select(_id("doc_id", 10).alias("dst"), _lower_words("text").alias("t"))
+    hits = docs.select("dst", F.explode(_runs(F.col("t"))).alias("run")).join(item, "run")
+    return canonical(hits.groupBy("src", "dst").agg(F.count("*").cast("double").alias("w")))
 
 
 def region_tree(spark: SparkSession, d: str) -> DataFrame:

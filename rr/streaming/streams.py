@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from rr.operators.superstep import RunResult, run_program
 from rr.plans.graph import EDGE, Graph, canonical, dedupe
+from rr.plans.lineage import cut, release, scratch_path
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -82,7 +83,10 @@ def refresh(graph: Graph, values: DataFrame, new_edges: DataFrame, program, fold
 
 
 class Refresher:
-    """foreachBatch target that keeps a program's values current under a stream of edges."""
+    """foreachBatch target that keeps a program's values current under a stream of edges.
+
+    Every batch's graph and values are written tables, so neither plans nor memory grow with the batches.
+    """
 
     def __init__(self, graph: Graph, program, values: DataFrame | None = None, fold: str = "min"):
         self.graph, self.program, self.fold = graph, program, fold
@@ -90,13 +94,34 @@ class Refresher:
         self.batches = 0
 
     def __call__(self, batch: DataFrame, epoch: int) -> None:
-        self.graph, result = refresh(self.graph, self.values, batch, self.program, self.fold)
+        before = self.graph
+        g, result = refresh(before, self.values, batch, self.program, self.fold)
+        self.graph = Graph(cut(g.vertices, "vertices"), cut(g.edges, "edges"), g.directed)
+        g.unpersist()
+        release(before.vertices, before.edges, self.values)
         self.values = result.values
         self.batches += 1
 
 
+def follow(edges: DataFrame, target: Refresher) -> Refresher:
+    """Run a stream of edges through a refresher until all that is there is read."""
+    target.graph.edges.sparkSession  # the stream's batches run in the same session
+    q = edges.writeStream.foreachBatch(target).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return target
+
+
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and return the collected rows as a table."""
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+    """Run a stream over what is there into a table in the shared folder, and read it back.
+
+    In complete mode every batch replaces the result; else batches add to it.
+    """
+    spark = stream.sparkSession
+    path = scratch_path(spark, name)
+
+    def write(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(path if mode == "complete" else f"{path}/epoch={epoch}")
+
+    q = stream.writeStream.outputMode(mode).foreachBatch(write).trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    return spark.read.schema(stream.schema).parquet(path)

@@ -127,7 +127,7 @@ def test_detours_and_hub(make, spark):
     left = pairs(reduce_graph(full, Budget.erp(10), rules=(5,), per_vertex="all").edges)
     assert 3 <= len(left) <= 4 and all(any((v, u) in left and (u, w) in left for u in (1, 2, 3)) for v in (1, 2, 3) for w in (1, 2, 3) if v != w and (v, w) not in left)
     hub = make(" ".join(f"{i}>11:1" for i in range(1, 11)) + " 11>1:1")
-    first, second = (set(pairs(reduce_graph(hub, Budget.erp(54.6), rules=(6,), hub_threshold=5).edges)) for _ in range(2))
+    first, second = (set(pairs(reduce_graph(hub, Budget.erp(54.6), rules=(6,), hub_threshold=5, thin="quota").edges)) for _ in range(2))
     assert first == second and len(first) == 6
 
 
