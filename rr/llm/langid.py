@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import give_back, hash_spans
+from rr.llm.words import give_back, hash_spans, small_batches
 from rr.plans.lineage import cut, release
 
 MAX_GRAM = 5
@@ -217,6 +217,7 @@ def _sample(rows: DataFrame, sizes: dict[str, int], sample_docs: int) -> DataFra
 
 def train(labelled: DataFrame, sample_docs: int = 8000) -> Model:
     """Fit on about ``sample_docs`` rows of (doc_id, text, lang); see the module's text for the bounds."""
+    small_batches(labelled.sparkSession)
     rows = labelled.where("doc_id is not null and text is not null and lang is not null").select("doc_id", "text", F.col("lang").cast("string").alias("lang"))
     sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     langs = sorted(sizes)
@@ -239,7 +240,6 @@ def train(labelled: DataFrame, sample_docs: int = 8000) -> Model:
 
     tables = [table(k) for k in range(MAX_GRAM + 1)]
     release(counted)
-    pa.default_memory_pool().release_unused()
     give_back()
     return Model([langs[i] for i in seen.tolist()], *tables[0], [t[0] for t in tables], [t[1] for t in tables])
 
@@ -248,6 +248,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     """Every row of ``docs`` with lang_pred and score; columns of those names are replaced."""
     from pyspark.sql.types import DoubleType, StringType, StructType
 
+    small_batches(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
     keep = [c for c in docs.columns if c not in ("lang_pred", "score")]
     at_text = keep.index("text")

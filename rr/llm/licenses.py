@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rr.llm.words import small_batches
+
 # Fixed values of the contract: phrases that count as base detections, and their labels.
 BASE = [
     ("under the mit license", "mit"),
@@ -260,6 +262,7 @@ def base_places(words: str) -> list[tuple[int, str]]:
 def detect(docs: DataFrame, rules: list[Rule] | None = None) -> DataFrame:
     """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score and detections of each row."""
     rules = build_rules() if rules is None else rules
+    small_batches(docs.sparkSession)
 
     def one(scan, text):
         words = normalise(text)

@@ -28,8 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import batches, fold, give_back, mix, word_hashes
-from rr.plans.lineage import cut, shuffles_deleted
+from rr.llm.words import batches, fold, give_back, mix, small_batches, word_hashes
+from rr.plans.lineage import cut, scratch_path, shuffles_deleted
 
 END = int(mix(np.array([7], np.uint64), 9)[0])
 BEGIN = mix(np.array([8], np.uint64), 9)[0]
@@ -37,7 +37,7 @@ ADD = 0.1
 DISCOUNT = 0.5
 #: An n-gram of two words or more is an arc if it was seen so often.
 LEAST = 2
-BLOCK_BYTES = 6 << 20
+BLOCK_BYTES = 8 << 20
 LEAST_BUCKETS, BUCKET_TOKENS = 256, 2 << 20
 #: Symbols of one stretch of a walk.
 SEGMENT = 128
@@ -360,6 +360,15 @@ def _cut(df: DataFrame, name: str) -> DataFrame:
         return cut(df, name)
 
 
+def _dealt(blocks: DataFrame) -> DataFrame:
+    """``blocks`` as a table in buckets by block, so that they are shuffled once and not for every level."""
+    spark = blocks.sparkSession
+    n, name = int(spark.conf.get("spark.sql.shuffle.partitions")), f"rr_blocks_{uuid.uuid4().hex}"
+    with shuffles_deleted(spark):
+        blocks.repartition(n, "block").write.bucketBy(n, "block").option("path", scratch_path(spark, "blocks")).saveAsTable(name)
+    return spark.table(name)
+
+
 def score_texts(docs: DataFrame, held_out, order: int = 3) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row.
 
@@ -367,7 +376,8 @@ def score_texts(docs: DataFrame, held_out, order: int = 3) -> DataFrame:
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     docs = docs.withColumn("held_out", F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
-    blocks = cut(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA), "blocks")
+    small_batches(docs.sparkSession)
+    blocks = _dealt(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA))
     total, size = blocks.agg(F.coalesce(F.sum("known"), F.lit(0)), F.coalesce(F.sum("size"), F.lit(0))).first()
     buckets = max(LEAST_BUCKETS, size // BUCKET_TOKENS)
     least = LEAST

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import batches, fold, give_back, mix, shingle_sets
+from rr.llm.words import batches, fold, give_back, mix, shingle_sets, small_batches
 from rr.operators.components import star_components
 from rr.plans.lineage import cut, release
 
@@ -243,6 +243,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, max_di
     """
     if max_distance > MAX_DISTANCE:
         raise ValueError("the chunks don't guarantee so great a distance")
+    small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text")
     every = cut(sketches(docs, shingle), "sketches")
     several = _ids_of_several_sets(every)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import give_back
+from rr.llm.words import give_back, small_batches
 
 MARK = "▁"
 TABLE = 400_000
@@ -200,6 +200,7 @@ def tokenize(docs: DataFrame, model_path: str, text: str = "text", key: str = "d
     """key, ids (binary, little-endian 32-bit, with begin and end) and decoded (the text of those ids)."""
     import numpy as np
 
+    small_batches(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(load(model_path))
 
     def run(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

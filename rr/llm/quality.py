@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rr.llm.words import batches, plain, windows, word_hashes
+from rr.llm.words import batches, plain, small_batches, windows, word_hashes
 from rr.plans.lineage import cut
 
 WINDOW = 5
@@ -77,6 +77,7 @@ def _measure(source: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def document_rules(docs: DataFrame, host: str = "source") -> DataFrame:
     """Counts of every whole text and whether it fails the document rules."""
+    small_batches(docs.sparkSession)
     schema = "doc_id long, host string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean"
     picked = docs.select(F.col("doc_id").cast("long"), F.col(host).cast("string").alias("host"), F.col("text").cast("string"))
     return picked.mapInArrow(_measure, schema)

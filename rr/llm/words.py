@@ -165,13 +165,27 @@ def batches(column, weight: int = 1 << 21) -> Iterator[tuple[int, int]]:
         at = min(end, n)
 
 
+ARROW_BYTES = 8 << 20
+
+
+def small_batches(spark) -> None:
+    """Let Spark send texts to Python workers in batches of ``ARROW_BYTES``; the buffers of larger ones, several for
+    each task, lie outside the heap."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(key, None) is not None:
+        spark.conf.set(key, str(ARROW_BYTES))
+
+
 def give_back() -> None:
     """Return freed memory to the system at the end of a task, as Python workers live on for other stages."""
     import ctypes
     import gc
     import sys
 
+    import pyarrow as pa
+
     gc.collect()
+    pa.default_memory_pool().release_unused()
     if sys.platform == "linux":
         trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
         if trim is not None:
