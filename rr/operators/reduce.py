@@ -17,7 +17,7 @@ from rr.functions import weights as W
 from rr.operators import rules as R
 from rr.operators.arbitration import arbitrate, choose
 from rr.operators.budget import Budget, cut_edits
-from rr.plans.graph import Graph, canonical, dedupe, degrees
+from rr.plans.graph import Graph, degrees, ordered
 from rr.plans.lineage import cut, release
 
 ALL_RULES = (1, 2, 3, 4, 5, 6)
@@ -114,9 +114,8 @@ class _Reduction:
     def __init__(self, g: Graph, budget: Budget, rules, hub_threshold, order: str, protect, policy: W.WeightPolicy, seed: int, rounds: int | None):
         self.began = time.time()
         self.spark = g.edges.sparkSession
-        if not g.directed:  # each edge once, its lesser end first
-            a, b = _ordered(g, F.col("src"), F.col("dst"))
-            g = replace(g, edges=cut(dedupe(canonical(g.edges.select(a.alias("src"), b.alias("dst"), "w")), "max" if policy.fold == "max" else "min"), "edges"))
+        if not g.directed:
+            g = replace(g, edges=cut(ordered(g, policy.fold).edges, "edges"))
         self.g, self.budget, self.rules, self.order, self.policy, self.seed, self.rounds = g, budget, rules, order, policy, seed, rounds
         self.kept: list[DataFrame] = []
         self.deg = self.keep(degrees(g))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from rr.operators.budget import Budget
 from rr.operators.reduce import ALL_RULES, ReducedGraph, reduce_graph
 from rr.operators.superstep import Prepared, RunResult, Stop, run_program
-from rr.plans.graph import Graph, undirected
+from rr.plans.graph import Graph, ordered, undirected
 from rr.plans.lineage import cut
 
 
@@ -87,6 +87,8 @@ def two_phase(graph: Graph, program, budget: Budget, *, rules=ALL_RULES, map_rul
     unified: both phases read one stored table of both graphs. prepared: the full graph's arcs as laid out for the
     program, if they are. watch: called with the phase, the step and the values after each step.
     """
+    if not graph.directed:
+        graph = replace(graph, edges=cut(ordered(graph, (policy or program.policy).fold).edges, "edges"))
     protect = [program.source] if program.source is not None else []
     reduced = reduced or reduce_graph(graph, budget, rules=rules, policy=policy or program.policy, protect=protect, **reduce_options)
     began = time.time()

@@ -61,6 +61,14 @@ def dedupe(edges: DataFrame, fold: str = "min") -> DataFrame:
     return edges.groupBy("src", "dst").agg(FOLDS[fold]("w").alias("w"))
 
 
+def ordered(g: Graph, fold: str = "min") -> Graph:
+    """An undirected graph with every edge once, its lesser end first; a directed one as it is."""
+    if g.directed:
+        return g
+    e = g.edges.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "w")
+    return replace(g, edges=dedupe(canonical(e), fold))
+
+
 def reverse(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *[c for c in edges.columns if c not in ("src", "dst")])
 

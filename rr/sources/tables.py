@@ -13,10 +13,19 @@ def table(spark: SparkSession, folder: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{folder}/{name}.parquet")
 
 
-def edge_list(spark: SparkSession, path: str, sep: str = "\t", weighted: bool = False, comment: str = "%") -> DataFrame:
-    """Text edge lists of public repositories: two or three fields a line, comment lines left out."""
-    schema = "src long, dst long" + (", w double" if weighted else "")
-    return canonical(spark.read.schema(schema).option("sep", sep).option("comment", comment).option("mode", "DROPMALFORMED").csv(path))
+def edge_list(spark: SparkSession, path: str, sep: str = r"\s+", weighted: bool = False, strict: bool = True) -> DataFrame:
+    """Text edge lists of public repositories: two or three fields a line; empty lines and comments (# or %) are left out.
+
+    A line that isn't an edge fails the read; with ``strict=False`` such lines are left out.
+    """
+    lines = spark.read.text(path).select(F.trim("value").alias("line")).where(~F.col("line").rlike(r"^([#%]|$)"))
+    part = F.split("line", sep)
+    out = lines.select("line", F.try_element_at(part, F.lit(1)).try_cast("long").alias("src"), F.try_element_at(part, F.lit(2)).try_cast("long").alias("dst"), (F.try_element_at(part, F.lit(3)).try_cast("double") if weighted else F.lit(1.0)).alias("w"))
+    sound = F.col("src").isNotNull() & F.col("dst").isNotNull() & F.col("w").isNotNull()
+    if strict:
+        bad = F.raise_error(F.concat(F.lit("not an edge: "), F.col("line"))).cast("long")
+        return canonical(out.select(F.when(sound, F.col("src")).otherwise(bad).alias("src"), "dst", "w"))
+    return canonical(out.where(sound))
 
 
 def edges(spark: SparkSession, path: str, format: str = "parquet") -> DataFrame:
