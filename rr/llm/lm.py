@@ -37,7 +37,7 @@ ADD = 0.1
 DISCOUNT = 0.5
 #: An n-gram of two words or more is an arc if it was seen so often.
 LEAST = 2
-BLOCK_BYTES = 8 << 20
+BLOCK_BYTES = 6 << 20
 LEAST_BUCKETS, BUCKET_TOKENS = 256, 2 << 20
 #: Symbols of one stretch of a walk.
 SEGMENT = 128
@@ -119,29 +119,61 @@ class Automaton:
         cost[rest] += self.root[symbol[rest]]
         return target, cost
 
-    def walk(self, symbols: np.ndarray, width: int = SEGMENT) -> np.ndarray:
+    def walk(self, symbols: np.ndarray, tape: list[np.ndarray], width: int = SEGMENT) -> np.ndarray:
         """log10 probability of every symbol of many texts in a row, each opened by the begin symbol (which gets 0).
 
-        The row is cut into stretches that are walked together, left to right, each with its own state. A stretch first
-        takes the symbols before it, as many as the longest context has, which leaves it in the state that the whole row
-        would.
+        tape[k - 1] has, for every place in the row, the arc that the context of k symbols before it has for its symbol
+        (-1: none); see ``tape_of``. The row is cut into stretches that are walked together, left to right, each with its
+        own state, along arcs or failure arcs. A stretch first takes the symbols before it, as many as the longest context
+        has, which leaves it in the state that the whole row would.
         """
         lead, n = len(self.keys), len(symbols)
         rows = max(1, -(-n // width))
-        padded = np.full(lead + rows * width, self.begin, np.int64)
-        padded[lead : lead + n] = symbols
+
+        def by_step(x: np.ndarray, blank: int) -> np.ndarray:
+            padded = np.full(lead + rows * width, blank, np.int64)
+            padded[lead : lead + n] = x
+            return np.ascontiguousarray(np.lib.stride_tricks.as_strided(padded, (lead + width, rows), (8, 8 * width)))
+
+        sym, arcs = by_step(symbols, self.begin), [by_step(x, -1) for x in tape]
+        filled = lambda x, kind: x if len(x) else np.zeros(1, kind)
+        tables = [tuple(filled(x, kind) for x, kind in zip(t, (float, np.int64, float, np.int64))) for t in zip(self.arc, self.after, self.weight, self.fail)]
         out = np.zeros((width, rows))
-        start = np.arange(rows) * width
         state = np.zeros(rows, np.int64)
         for t in range(lead + width):
-            sym = padded[start + t]
-            state, cost = self.step(state, sym)
-            opening = sym == self.begin
-            state[opening] = 1 + self.begin
+            cost, target, open_ = np.zeros(rows), 1 + sym[t], np.ones(rows, bool)
+            for k in range(lead, 0, -1):  # failure arcs only lead to shorter contexts
+                arc, after, weight, fail = tables[k - 1]
+                here = open_ & (state >= self.base[k])
+                at = arcs[k - 1][t]
+                hit = here & (at >= 0)
+                target = np.where(hit, after[at], target)
+                cost += np.where(hit, arc[at], 0.0)
+                open_ &= ~hit
+                on = here & ~hit
+                ctx = np.where(on, state - self.base[k], 0)
+                cost += np.where(on, weight[ctx], 0.0)
+                state = np.where(on, fail[ctx], state)
+            opening = sym[t] == self.begin
+            cost += np.where(open_ & ~opening, self.root[sym[t]], 0.0)
+            state = np.where(opening, 1 + self.begin, target)
             if t >= lead:
                 out[t - lead] = np.where(opening, 0.0, cost)
         return out.T.ravel()[:n]
 
+    def tape_of(self, symbols: np.ndarray) -> list[np.ndarray]:
+        """The arcs at every place of a row of texts, by the length of their context."""
+        place = symbols
+        out = []
+        for keys in self.keys:
+            known = np.concatenate([[False], (place[:-1] >= 0) & (symbols[1:] != self.begin)])
+            at = np.full(len(symbols), -1, np.int64)
+            here = np.flatnonzero(known)
+            at[here] = _find(keys, place[here - 1] * self.size + symbols[here])
+            out.append(at)
+            place = at
+        return out
+
 
 def _pair(context: np.ndarray, symbol: np.ndarray, order: int) -> np.ndarray:
     """64-bit keys of n-grams of ``order`` symbols from their contexts' keys and last symbols."""
@@ -312,9 +344,10 @@ def _answer(k: int, least: int):
     return run
 
 
-def _block_automaton(block: _Block, total: int, distinct: int) -> tuple[Automaton, np.ndarray, np.ndarray]:
-    """The part of the whole model's automaton that a block's texts can reach; the block's symbols; their counts."""
-    m = None
+def _block_automaton(block: _Block, total: int, distinct: int) -> tuple[Automaton, np.ndarray, np.ndarray, list[np.ndarray]]:
+    """The part of the whole model's automaton that a block's texts can reach; the block's symbols, their counts, and the
+    arcs at every place."""
+    m, tape = None, []
     for k, live, arcs, asked, n, mass, _ in block.levels():
         if k == 1:
             size, sym = len(asked.keys), asked.of
@@ -337,17 +370,18 @@ def _block_automaton(block: _Block, total: int, distinct: int) -> tuple[Automato
         m.grow(keys, np.log10(p), after, np.log10(left), fail)
         place_k = np.full(len(sym), -1, np.int64)
         place_k[at] = of
+        tape.append(place_k)
         count, place, suffix = count_k, place_k, below
-    return m, sym, seen
+    return m, sym, seen, tape
 
 
 def _score(order: int, buckets: int, least: int, total: int, distinct: int):
     def run(blocks: pa.Table, answers: pa.Table) -> pa.Table:
         """Walk a block's texts through the automaton of the arcs that its n-grams were answered with."""
         block = _Block(blocks.to_pylist()[0], _given(answers), order, buckets, least)
-        m, sym, seen = _block_automaton(block, total, distinct)
+        m, sym, seen, tape = _block_automaton(block, total, distinct)
         known, base = (seen > 0) & ~block.begin, np.where(block.begin, 0.0, m.root[sym])
-        sums = [np.add.reduceat(x, block.starts) for x in (known.astype(np.int64), base, m.walk(sym))]
+        sums = [np.add.reduceat(x, block.starts) for x in (known.astype(np.int64), base, m.walk(sym, tape))]
         columns = [pa.array(block.ids, pa.int64()), pa.array(block.held), pa.array(np.diff(block.offsets)), *map(pa.array, sums)]
         return pa.table(columns, ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
@@ -376,7 +410,7 @@ def score_texts(docs: DataFrame, held_out, order: int = 3) -> DataFrame:
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     docs = docs.withColumn("held_out", F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
-    small_batches(docs.sparkSession)
+    small_batches(docs.sparkSession, BLOCK_BYTES)
     blocks = _dealt(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA))
     total, size = blocks.agg(F.coalesce(F.sum("known"), F.lit(0)), F.coalesce(F.sum("size"), F.lit(0))).first()
     buckets = max(LEAST_BUCKETS, size // BUCKET_TOKENS)

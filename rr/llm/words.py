@@ -168,12 +168,12 @@ def batches(column, weight: int = 1 << 21) -> Iterator[tuple[int, int]]:
 ARROW_BYTES = 8 << 20
 
 
-def small_batches(spark) -> None:
-    """Let Spark send texts to Python workers in batches of ``ARROW_BYTES``; the buffers of larger ones, several for
+def small_batches(spark, most: int = ARROW_BYTES) -> None:
+    """Let Spark send texts to Python workers in batches of so many bytes; the buffers of larger ones, several for
     each task, lie outside the heap."""
     key = "spark.sql.execution.arrow.maxBytesPerBatch"
     if spark.conf.get(key, None) is not None:
-        spark.conf.set(key, str(ARROW_BYTES))
+        spark.conf.set(key, str(most))
 
 
 def give_back() -> None:

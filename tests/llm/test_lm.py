@@ -62,7 +62,8 @@ def one_step(m, state, symbol):
 
 
 def walked(m, symbols):
-    return float(m.walk(np.array([m.begin, *symbols])).sum())
+    row = np.array([m.begin, *symbols])
+    return float(m.walk(row, m.tape_of(row)).sum())
 
 
 def test_automaton_is_a_distribution():
@@ -92,7 +93,7 @@ def test_walks_together_are_single_steps():
             state, p = one_step(m, state, w)
             want.append(p)
     for width in (1, 2, 7, 128, 10_000):
-        assert m.walk(flat, width) == pytest.approx(want)
+        assert m.walk(flat, m.tape_of(flat), width) == pytest.approx(want)
     assert walked(m, [0, 1, 2, 2, 4]) > walked(m, [2, 1, 0, 2, 4])
 
 
