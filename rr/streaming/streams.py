@@ -120,8 +120,9 @@ def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     path = scratch_path(spark, name)
 
     def write(batch: DataFrame, epoch: int) -> None:
-        batch.write.mode("overwrite").parquet(path if mode == "complete" else f"{path}/epoch={epoch}")
+        batch.write.mode("overwrite").parquet(f"{path}/{'all' if mode == 'complete' else f'batch{epoch}'}")
 
+    spark.createDataFrame([], stream.schema).write.parquet(f"{path}/{'all' if mode == 'complete' else 'none'}")
     q = stream.writeStream.outputMode(mode).foreachBatch(write).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(path)
+    return spark.read.schema(stream.schema).option("recursiveFileLookup", True).parquet(path)

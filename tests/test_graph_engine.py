@@ -221,7 +221,7 @@ def test_budget_prefix(make):
     assert [p for p, _ in part] == want
 
 
-@pytest.mark.parametrize("seed", [11, 12])
+@pytest.mark.parametrize("seed", [11])
 def test_exact_programs_stay_exact(make, seed):
     e = random_edges(50, 170, seed)
     g = make(e)

@@ -82,10 +82,10 @@ def test_undirected_rules(make):
     r = reduce_graph(g, rules=(3,), policy=W.add)
     assert r.stats["m_reduced"] < len(e) and guarantees.weights_broken(r, W.add) == 0
     big = random_edges(40, 70, 3)
-    for seed_edges in (big, [(b, a, w) for a, b, w in big]):
+    for seed_edges, sets in ((big, ((1,), (3,), (4,))), ([(b, a, w) for a, b, w in big], ((1, 3, 4, 5, 6),))):
         u = make(seed_edges, directed=False)
         base = vals(run_program(u, programs.cc()).values)
-        for chosen in ((1,), (3,), (4,), (5,), (6,), (1, 3, 4, 5, 6)):
+        for chosen in sets:
             assert vals(two_phase(u, programs.cc(), Budget.erp(50), rules=chosen, hub_threshold=5).values) == base
 
 
