@@ -38,7 +38,8 @@ DISCOUNT = 0.5
 #: An n-gram of two words or more is an arc if it was seen so often.
 LEAST = 2
 BLOCK_BYTES = 6 << 20
-LEAST_BUCKETS, BUCKET_TOKENS = 256, 2 << 20
+#: Buckets come in multiples of 256, about one for so many tokens.
+BUCKET_TOKENS = 2 << 20
 #: Symbols of one stretch of a walk.
 SEGMENT = 128
 
@@ -188,6 +189,18 @@ def _unpack(packed: bytes, n: int, kind: type) -> np.ndarray:
     return np.frombuffer(pa.decompress(packed, int(n) * np.dtype(kind).itemsize, codec="zstd") if n else b"", kind)
 
 
+def _seven(x: np.ndarray, drop_low: bool) -> bytes:
+    """64-bit hashes in seven bytes each, without the lowest or the highest byte."""
+    b = np.ascontiguousarray(x, "<u8").view(np.uint8).reshape(-1, 8)
+    return b[:, 1:].tobytes() if drop_low else b[:, :7].tobytes()
+
+
+def _from_seven(b: bytes) -> np.ndarray:
+    out = np.zeros((len(b) // 7, 8), np.uint8)
+    out[:, :7] = np.frombuffer(b, np.uint8).reshape(-1, 7)
+    return out.view("<u8").ravel()
+
+
 class _Asked:
     """What a block asks at one level: contexts by bucket, and the distinct n-grams that go on from each.
 
@@ -300,8 +313,9 @@ def _ask(level: int, buckets: int, least: int):
             for i, home in enumerate(asked.homes.tolist()):
                 own, to = slice(*asked.ctx_cuts[i : i + 2]), slice(*asked.arc_cuts[i : i + 2])
                 # words are their own contexts
-                named = (b"", b"") if k == 1 else (asked.contexts[own].tobytes(), _pack(runs[own]))
-                rows.append((row["block"], home, *named, asked.keys[to].tobytes(), _pack(counts[to])))
+                # the bucket tells the lowest byte of its contexts
+                named = (b"", b"") if k == 1 else (_seven(asked.contexts[own], True), _pack(runs[own]))
+                rows.append((row["block"], home, *named, _seven(asked.keys[to], k == 1), _pack(counts[to])))
         cells = zip(*rows) if rows else [()] * 6
         return pa.table([pa.array(x, t) for x, t in zip(cells, (pa.string(), pa.int32(), *[pa.binary()] * 4))], ["block", "bucket", "contexts", "runs", "keys", "counts"])
 
@@ -323,18 +337,21 @@ def _answer(k: int, least: int):
     def run(asked: pa.Table) -> pa.Table:
         """Counts of a bucket's n-grams over all blocks (0: too rare), and its contexts' discounted mass."""
         rows = asked.to_pylist()
-        keys = [np.frombuffer(r["keys"], np.uint64) for r in rows]
+        keys = [_from_seven(r["keys"]) for r in rows]
+        if k > 1:  # an n-gram is its context and 56 bits of its own
+            named = [_from_seven(r["contexts"]) for r in rows]
+            runs = [_unpack(r["runs"], len(x), np.int32) for r, x in zip(rows, named)]
+            keys = [x ^ mix(np.repeat(c, n), 3) for x, c, n in zip(keys, named, runs)]
         u, first, inverse = np.unique(np.concatenate(keys), return_index=True, return_inverse=True)
         # exact in doubles up to 2**53
         n = np.bincount(inverse, np.concatenate([_unpack(r["counts"], len(x), np.int32) for r, x in zip(rows, keys)]), len(u)).astype(np.int64)
         kinds, masses = 0, [b""] * len(rows)
         if k == 1:
-            kinds = int(np.count_nonzero(n[u != BEGIN]))
+            kinds = int(np.count_nonzero(n[u != BEGIN >> np.uint64(8)]))
         else:
             n[n < least] = 0
-            named = [np.frombuffer(r["contexts"], np.uint64) for r in rows]
             c, of = np.unique(np.concatenate(named), return_inverse=True)
-            own = np.repeat(of, np.concatenate([_unpack(r["runs"], len(x), np.int32) for r, x in zip(rows, named)]))[first]
+            own = np.repeat(of, np.concatenate(runs))[first]
             mass = np.bincount(own, np.where(n > 0, n - DISCOUNT, 0.0), len(c))
             masses = [_pack(x) for x in np.split(mass[of], np.cumsum([len(x) for x in named])[:-1])]
         counts = [_pack(x) for x in np.split(n[inverse], np.cumsum([len(x) for x in keys])[:-1])]
@@ -413,7 +430,7 @@ def score_texts(docs: DataFrame, held_out, order: int = 3) -> DataFrame:
     small_batches(docs.sparkSession, BLOCK_BYTES)
     blocks = _dealt(docs.mapInArrow(_to_blocks, BLOCK_SCHEMA))
     total, size = blocks.agg(F.coalesce(F.sum("known"), F.lit(0)), F.coalesce(F.sum("size"), F.lit(0))).first()
-    buckets = max(LEAST_BUCKETS, size // BUCKET_TOKENS)
+    buckets = 256 * max(1, -(-size // (256 * BUCKET_TOKENS)))
     least = LEAST
     asked = blocks.mapInArrow(_ask_first(buckets, least), ASK_SCHEMA)
     answers = _cut(asked.groupBy("bucket").applyInArrow(_answer(1, least), ANSWER_SCHEMA), "answers1")
