@@ -171,7 +171,8 @@ class _Reduction:
         """Rules 1-4 by the vertices they own."""
         g, policy = self.g, self.policy
         matched = self.keep(R.first_match(g, self.rules, self.hub, self.deg))
-        if not matched.count():
+        found = {r["rule"] for r in matched.select("rule").distinct().collect()}
+        if not found:
             return
         chains = None
         if chain == "whole" and 3 in self.rules:
@@ -180,7 +181,8 @@ class _Reduction:
             chains = self.keep(R.relay_runs(g, policy.relay))
         own = self.keep(R.owners(g, matched, self.seed, self.order, chains))
         own = own if self.guard is None else self.keep(self._guarded(own))
-        won = choose(g.edges, own, self.rounds)
+        # pure drops go together: without others there is nothing to choose
+        won = choose(g.edges, own, self.rounds) if found & {3, 4} else own.select("v", "rule").distinct()
         won = self.keep(won.select(R.priority_of(F.col("rule"), F.col("v"), self.seed, self.order).alias("prio"), "rule", "v"))
         if not won.count():
             return
@@ -194,7 +196,7 @@ class _Reduction:
                 one = edits.where("rule = 3").select("prio", "v").join(runs.withColumnsRenamed({"head": "src", "tail": "dst"}), "v").select(cols)
             return one.unionByName(absorbed_edges(g, edits, policy, True).select(cols))
 
-        made = self.keep(created(won)) if {3, 4} & set(self.rules) else self.made
+        made = self.keep(created(won)) if found & {3, 4} else self.made
         once = made.groupBy("prio", "src", "dst").agg(F.first("v").alias("v"))
         mine = own.join(won.select("v", "prio"), "v", "left_semi").join(won.select("v", "prio"), "v").select("x", "prio", "v", "rule")
         self.gone = self.keep(mine.select(F.col("x").alias("id")).distinct())
