@@ -5,10 +5,9 @@ source with share w has release floor(j / w) and deadline ceil((j + 1) / w); in
 with the earliest deadline goes out, so up to any slot each source is less than one block away from its share.
 Shares are the exact weights, as whole numbers over their sum, and the schedule runs over all blocks.
 
-The driver holds one number a block. By default a block has 65,536 characters or, if that is more, what
-makes about ``MAX_BLOCKS`` blocks of the corpus. Beyond ``MAX_SOURCES`` sources the schedule has two levels: sources
-are dealt by hash into groups, each scheduled by itself in a task, and the groups' slots are scheduled like sources;
-a source is then less than two blocks away from its share.
+The driver holds a few numbers a block and an entry a source, whatever their count: there is one schedule over
+all sources. By default a block has 65,536 characters or, if that is more, what makes about ``MAX_BLOCKS`` blocks of
+the corpus.
 
 A source that has run out leaves its slots empty and the others keep their proportions. All rows stay. Default
 targets are the sources' sizes to the power ``alpha``. Null sources are a source of their own; null or empty
@@ -20,8 +19,8 @@ from __future__ import annotations
 
 import heapq
 import math
-from collections.abc import Iterable
-from fractions import Fraction
+from array import array
+from collections.abc import Iterable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +30,7 @@ from pyspark.sql import functions as F
 from rr.plans.lineage import cut, release
 
 BLOCK_CHARS, MAX_BLOCKS = 65_536, 1 << 20
-MAX_SOURCES, GROUP_SOURCES = 100_000, 10_000
+MAX_SOURCES, GROUP_SOURCES = 100_000, 10_000  # bounds of an earlier schedule of two levels; nothing depends on them
 BUCKET_ROWS = 2_000
 
 
@@ -39,38 +38,44 @@ def exact_shares(weights: dict) -> tuple[dict, int]:
     """Weights as whole numbers and their sum, in exactly the given proportions."""
     if any(w <= 0 for w in weights.values()):
         raise ValueError("weights must be positive")
-    exact = {s: Fraction(w) for s, w in weights.items()}
-    scale = math.lcm(*(w.denominator for w in exact.values()))
-    whole = {s: int(w * scale) for s, w in exact.items()}
+    exact = {s: w.as_integer_ratio() for s, w in weights.items()}
+    scale = math.lcm(*{d for _, d in exact.values()})
+    whole = {s: n * (scale // d) for s, (n, d) in exact.items()}
     return whole, sum(whole.values())
 
 
-def schedule(shares: dict, total: int, blocks: dict[object, int | Iterable[int]]) -> dict[object, list[int]]:
-    """For each source, of share shares / total, the slots of its blocks; earliest deadline first among those released.
-
-    ``blocks`` are a source's count of blocks, or the ascending numbers of those that it has. Slots in which nothing
-    is released stay empty.
-    """
-    names = sorted(shares)
-    own = [range(b) if isinstance(b, int) else b for b in (blocks[s] for s in names)]
-    waiting = [(own[i][0] * total // shares[s], i, 0) for i, s in enumerate(names) if len(own[i])]  # release, source, block
+def _slots(shares: Sequence[int], total: int, own: Sequence[Sequence[int]]) -> Iterator[tuple[int, int, int]]:
+    """Slot, source and place in ``own[source]`` of every block, slot by slot; sources are in the order that breaks ties."""
+    waiting = [(own[i][0] * total // shares[i], i, 0) for i in range(len(shares)) if len(own[i])]  # release, source, place
     heapq.heapify(waiting)
     ready: list[tuple[int, int, int]] = []
-    out: list[list[int]] = [[] for _ in names]
     t = 0
     while waiting or ready:
         if not ready:
             t = max(t, waiting[0][0])
         while waiting and waiting[0][0] <= t:
             _, i, j = heapq.heappop(waiting)
-            heapq.heappush(ready, (-(-(int(own[i][j]) + 1) * total // shares[names[i]]), i, j))
+            heapq.heappush(ready, (-(-(int(own[i][j]) + 1) * total // shares[i]), i, j))
         deadline, i, j = heapq.heappop(ready)
         if t >= deadline:
             raise AssertionError("a block missed its deadline")
-        out[i].append(t)
+        yield t, i, j
         if j + 1 < len(own[i]):
-            heapq.heappush(waiting, (max(t + 1, int(own[i][j + 1]) * total // shares[names[i]]), i, j + 1))
+            heapq.heappush(waiting, (max(t + 1, int(own[i][j + 1]) * total // shares[i]), i, j + 1))
         t += 1
+
+
+def schedule(shares: dict, total: int, blocks: dict[object, int | Iterable[int]]) -> dict[object, list[int]]:
+    """For each source, of share shares / total, the slots of its blocks; earliest deadline first among those released.
+
+    ``blocks`` are a source's count of blocks, or the ascending numbers of those that it has. Slots in which nothing
+    is released stay empty.
+    """
+    names = sorted(shares)
+    own = [range(b) if isinstance(b, int) else b for b in (blocks[s] for s in names)]
+    out: list[list[int]] = [[] for _ in names]
+    for t, i, _ in _slots([shares[s] for s in names], total, own):
+        out[i].append(t)
     return dict(zip(names, out))
 
 
@@ -120,42 +125,23 @@ def blocks(docs: DataFrame, block_chars: int = BLOCK_CHARS, seed: int = 42) -> D
 PLAN = "__source string, __block long, slot long, release long, deadline long"
 
 
-def _rows(shares: dict, total: int, slots: dict, numbers=None) -> pa.Table:
-    """source, block, slot, release and deadline of scheduled blocks."""
-    parts = []
-    for s, at in slots.items():
-        own = range(len(at)) if numbers is None else numbers[s]
-        parts.append((s, np.fromiter(own, np.int64, len(at)), np.array(at, np.int64), np.array([int(j) * total // shares[s] for j in own], np.int64), np.array([-(-(int(j) + 1) * total // shares[s]) for j in own], np.int64)))
-    columns = [np.concatenate([p[i] for p in parts]) for i in range(1, 5)]
-    names = pa.array([p[0] for p in parts]).take(pa.array(np.repeat(np.arange(len(parts)), [len(p[1]) for p in parts])))
-    return pa.table([names, *map(pa.array, columns)], ["__source", "__block", "slot", "release", "deadline"])
-
-
-def _in_group(group: pa.Table) -> pa.Table:
-    """A group's own schedule: which of the group's slots each block of its sources takes."""
-    rows = group.to_pylist()
-    shares, total = exact_shares({r["__source"]: r["weight"] for r in rows})
-    out = _rows(shares, total, schedule(shares, total, {r["__source"]: r["blocks"] for r in rows}))
-    own = [pa.array([rows[0]["__group"]] * len(out), pa.int64()), pa.array([sum(r["weight"] for r in rows)] * len(out))]
-    return pa.table([*own, *(out.column(c) for c in ("__source", "__block", "slot"))], ["__group", "weight", "__source", "__block", "place"])
-
-
-def plan(counts: DataFrame, sources: int) -> DataFrame:
+def plan(counts: DataFrame) -> DataFrame:
     """__source, __block, slot, release and deadline of every block; counts(__source, blocks, weight)."""
-    spark = counts.sparkSession
-    if sources <= MAX_SOURCES:
-        rows = counts.collect()
-        shares, total = exact_shares({r["__source"]: r["weight"] for r in rows})
-        return spark.createDataFrame(_rows(shares, total, schedule(shares, total, {r["__source"]: r["blocks"] for r in rows})), PLAN)
-    groups = -(-sources // GROUP_SOURCES)
-    dealt = counts.withColumn("__group", F.pmod(F.xxhash64("__source"), F.lit(groups)))
-    inner = cut(dealt.groupBy("__group").applyInArrow(_in_group, "__group long, weight double, __source string, __block long, place long"), "inner")
-    own = {r["__group"]: r for r in inner.groupBy("__group").agg(F.first("weight").alias("weight"), F.array_sort(F.collect_list("place")).alias("places")).collect()}
-    shares, total = exact_shares({g: r["weight"] for g, r in own.items()})
-    places = {g: r["places"] for g, r in own.items()}
-    outer = _rows(shares, total, schedule(shares, total, places), places).rename_columns(["__group", "place", "slot", "release", "deadline"])
-    outer = spark.createDataFrame(outer, "__group long, place long, slot long, release long, deadline long")
-    return inner.join(outer, ["__group", "place"]).select("__source", "__block", "slot", "release", "deadline")
+    got = counts.select("__source", "blocks", "weight").toArrow()
+    names, n = got.column("__source").to_pylist(), got.column("blocks").to_pylist()
+    shares, total = exact_shares(dict(zip(names, got.column("weight").to_pylist())))
+    order = sorted(range(len(names)), key=names.__getitem__)
+    whole = [shares[names[i]] for i in order]
+    source, block, slot, release, deadline = array("q"), array("q"), array("q"), array("q"), array("q")
+    for t, i, j in _slots(whole, total, [range(n[i]) for i in order]):
+        source.append(order[i])
+        block.append(j)
+        slot.append(t)
+        release.append(j * total // whole[i])
+        deadline.append(-(-(j + 1) * total // whole[i]))
+    named = got.column("__source").combine_chunks().cast(pa.large_string()).take(pa.array(np.frombuffer(source, np.int64)))
+    columns = [pa.array(np.frombuffer(x, np.int64)) for x in (block, slot, release, deadline)]
+    return counts.sparkSession.createDataFrame(pa.table([named, *columns], ["__source", "__block", "slot", "release", "deadline"]), PLAN)
 
 
 def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, alpha: float = 0.5, block_chars: int | None = None, seed: int = 42) -> DataFrame:
@@ -181,7 +167,7 @@ def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, alpha:
         counts = counts.join(spark.createDataFrame(given, "__source string, weight double"), "__source", "left")
         if counts.where("weight is null").limit(1).count():
             raise ValueError("a source has no weight")
-    placed = rows.join(plan(counts, sources), ["__source", "__block"])
+    placed = rows.join(plan(counts), ["__source", "__block"])
     return placed.select("doc_id", "source", F.col("__block").alias("block"), "slot", "release", "deadline", "__order")
 
 
