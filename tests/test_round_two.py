@@ -47,3 +47,10 @@ def test_payoff_is_that_of_a_given_graph(spark, tmp_path):
     # nothing is an origin or a terminal, so the reduced graph is the full one and no reduction pays
     whole = trade_tables(spark, tmp_path, (1, 2))
     assert not any(r.pays for r in QUERIES["eq1_payoff"](spark, whole).collect())
+
+
+def test_bound_is_held_against_a_given_graph(spark, tmp_path):
+    got = sorted(map(tuple, QUERIES["eq3_bound"](spark, SF).collect()))
+    assert got == oracle("eq3_bound", SF) and (0.25, 0.75) in {r[:2] for r in got}
+    whole = trade_tables(spark, tmp_path, (1, 2))
+    assert not any(r.met for r in QUERIES["eq3_bound"](spark, whole).collect())
