@@ -54,3 +54,10 @@ def test_bound_is_held_against_a_given_graph(spark, tmp_path):
     assert got == oracle("eq3_bound", SF) and (0.25, 0.75) in {r[:2] for r in got}
     whole = trade_tables(spark, tmp_path, (1, 2))
     assert not any(r.met for r in QUERIES["eq3_bound"](spark, whole).collect())
+
+
+def test_guarantees_stand_beside_candidates(spark):
+    got = sorted(map(tuple, QUERIES["guarantee_table"](spark, SF).collect()))
+    assert got == oracle("guarantee_table", SF)
+    found = {r[0]: r[3] for r in got}
+    assert len(got) == 36 and found[3] > 0 and found[5] > 0
