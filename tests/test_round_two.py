@@ -61,3 +61,11 @@ def test_guarantees_stand_beside_candidates(spark):
     assert got == oracle("guarantee_table", SF)
     found = {r[0]: r[3] for r in got}
     assert len(got) == 36 and found[3] > 0 and found[5] > 0
+
+
+def test_recoverability_looks_at_the_rules_that_apply(spark, tmp_path):
+    """Without relays or hubs nothing that could go wrong is applied."""
+    assert sorted(map(tuple, QUERIES["recoverability"](spark, SF).collect())) == oracle("recoverability", SF)
+    calm = trade_tables(spark, tmp_path, (1, 2))
+    got = sorted(map(tuple, QUERIES["recoverability"](spark, calm).collect()))
+    assert got == oracle("recoverability", calm) and {r[3] for r in got if r[0] != "communities"} == {"exact"}
