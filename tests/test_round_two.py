@@ -69,3 +69,8 @@ def test_recoverability_looks_at_the_rules_that_apply(spark, tmp_path):
     calm = trade_tables(spark, tmp_path, (1, 2))
     got = sorted(map(tuple, QUERIES["recoverability"](spark, calm).collect()))
     assert got == oracle("recoverability", calm) and {r[3] for r in got if r[0] != "communities"} == {"exact"}
+
+
+def test_scale_free_edges_are_drawn_from_orders(spark):
+    got = sorted(map(tuple, QUERIES["scale_free_edges"](spark, SF).collect()))
+    assert got == oracle("scale_free_edges", SF) and len(got) == spark.read.parquet(f"{SF}/orders.parquet").count()
