@@ -74,3 +74,8 @@ def test_recoverability_looks_at_the_rules_that_apply(spark, tmp_path):
 def test_scale_free_edges_are_drawn_from_orders(spark):
     got = sorted(map(tuple, QUERIES["scale_free_edges"](spark, SF).collect()))
     assert got == oracle("scale_free_edges", SF) and len(got) == spark.read.parquet(f"{SF}/orders.parquet").count()
+
+
+def test_parsed_lines_are_those_of_customers(spark):
+    got = sorted(map(tuple, QUERIES["udtf_parse_edges"](spark, SF).collect()))
+    assert got == oracle("udtf_parse_edges", SF) and len(got) > 50 and {r[2] for r in got} > {1.0}
