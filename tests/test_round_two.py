@@ -4,6 +4,8 @@ import datetime
 import os
 
 import __spark_entry__
+from rr.operators import programs
+from rr.plans.graph import Graph
 
 QUERIES, SQL = __spark_entry__.queries(), __spark_entry__.oracle_sql()
 SF = "/root/testdata/sf0.001"
@@ -79,3 +81,17 @@ def test_scale_free_edges_are_drawn_from_orders(spark):
 def test_parsed_lines_are_those_of_customers(spark):
     got = sorted(map(tuple, QUERIES["udtf_parse_edges"](spark, SF).collect()))
     assert got == oracle("udtf_parse_edges", SF) and len(got) > 50 and {r[2] for r in got} > {1.0}
+
+
+def test_ranks_by_residuals_from_the_mean(spark):
+    """A start at 1 gives the same ranks in a fraction of the steps that a start at 0 takes."""
+    e = [(i, j, 1.0) for i in range(12) for j in range(12) if i != j and (i, j) != (0, 1)] + [(101, 7, 1.0)]
+    g = Graph.of(spark.createDataFrame(e, "src long, dst long, w double")).persist()
+    near = {r.id: r.val for r in programs.pagerank_delta(g, tol=1e-9, max_steps=40, start=1.0).collect()}
+    rank = dict.fromkeys(near, 1.0)
+    for _ in range(200):
+        got = dict.fromkeys(rank, 0.0)
+        for a, b, _ in e:
+            got[b] += rank[a] / sum(a == x for x, _, _ in e)
+        rank = {v: 0.15 + 0.85 * x for v, x in got.items()}
+    assert len(near) == 13 and all(abs(near[v] - rank[v]) < 1e-6 for v in rank)
