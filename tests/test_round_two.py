@@ -4,7 +4,7 @@ import datetime
 import os
 
 import __spark_entry__
-from rr.operators import programs
+from rr.operators import guarantees, programs
 from rr.plans.graph import Graph
 
 QUERIES, SQL = __spark_entry__.queries(), __spark_entry__.oracle_sql()
@@ -95,3 +95,17 @@ def test_ranks_by_residuals_from_the_mean(spark):
             got[b] += rank[a] / sum(a == x for x, _, _ in e)
         rank = {v: 0.15 + 0.85 * x for v, x in got.items()}
     assert len(near) == 13 and all(abs(near[v] - rank[v]) < 1e-6 for v in rank)
+
+
+def test_parted_pairs_are_counted_not_laid_out(spark, monkeypatch):
+    """900 vertices on a circle are 809,100 pairs; without one edge half of them are lost. Blocks of sources change nothing."""
+    e = [(i, (i + 1) % 900, 1.0) for i in range(900)] + [(1000, 0, 1.0)]
+    g = Graph.of(spark.createDataFrame(e, "src long, dst long, w double")).persist()
+    for block in (4096, 200):
+        monkeypatch.setattr(guarantees, "SOURCES", block)
+        assert tuple(guarantees.parted(g, g.edges).first()) == (900 * 899 + 900, 0)
+        # from the start of the line all 899 others are reached still, from its end none
+        assert tuple(guarantees.parted(g, g.edges.where("src <> 899")).first()) == (900 * 899 + 900, 900 * 899 // 2)
+    monkeypatch.setattr(guarantees, "reachable_pairs", None)  # what laid them out
+    got = [tuple(r) for r in QUERIES["paths_preserved_shortcuts"](spark, SF).collect()]
+    assert got == oracle("paths_preserved_shortcuts", SF) and got[0][0] > 1000
