@@ -2,9 +2,11 @@
 
 import datetime
 import os
+import threading
 
 import __spark_entry__
 from rr.operators import guarantees, programs
+from rr.plans import queries as core
 from rr.plans.graph import Graph
 
 QUERIES, SQL = __spark_entry__.queries(), __spark_entry__.oracle_sql()
@@ -109,3 +111,17 @@ def test_parted_pairs_are_counted_not_laid_out(spark, monkeypatch):
     monkeypatch.setattr(guarantees, "reachable_pairs", None)  # what laid them out
     got = [tuple(r) for r in QUERIES["paths_preserved_shortcuts"](spark, SF).collect()]
     assert got == oracle("paths_preserved_shortcuts", SF) and got[0][0] > 1000
+
+
+def test_community_budgets_run_side_by_side(spark, monkeypatch):
+    """The three budgets meet before any of them begins, which one after another they never would."""
+    meet, real = threading.Barrier(3, timeout=60), core.two_phase
+
+    def met(g, p, budget, **options):
+        meet.wait()
+        return real(g, programs.communities(max_iter=1), budget, **{**options, "rules": (6,)})
+
+    monkeypatch.setattr(core, "two_phase", met)
+    monkeypatch.setattr(core.measures, "comembership_error", lambda *_: 0.0)
+    got = sorted(r.requested for r in QUERIES["cd_two_phase_error"](spark, SF).collect())
+    assert got == [30.0, 50.0, 75.0]
